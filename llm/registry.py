@@ -8,11 +8,21 @@ from pyspark.sql import DataFrame, SparkSession
 
 from llm.common import table
 from llm.exact_dedup import exact_groups
+from llm.langid import identify
+from llm.simhash import near_duplicates
 from llm.url_filter import judge_urls, query_rules
 
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
+def op1_simhash_neardup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_duplicates(table(spark, sf_dir, "documents"))
+
+
+def op2_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return identify(table(spark, sf_dir, "documents"))
+
+
 def op6_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_groups(table(spark, sf_dir, "documents"))
 
@@ -23,6 +33,8 @@ def op8_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op1_simhash_neardup": op1_simhash_neardup,
+        "op2_language_id": op2_language_id,
         "op6_exact_dedup": op6_exact_dedup,
         "op8_url_filter": op8_url_filter,
     }
