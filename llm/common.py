@@ -69,3 +69,24 @@ def ascii_lower(column):
 
 def rows_per_task(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
+
+
+class Scratch:
+    """Parquet tables in the shared folder that go when the block ends."""
+
+    def __init__(self, spark: SparkSession, label: str):
+        self.spark, self.root = spark, fresh_dir(spark, label)
+
+    def __enter__(self) -> Scratch:
+        return self
+
+    def put(self, df: DataFrame, name: str) -> DataFrame:
+        df.write.parquet(f"{self.root}/{name}")
+        return self.spark.read.schema(df.schema).parquet(f"{self.root}/{name}")
+
+    def drop(self, name: str = "") -> None:
+        path = self.spark._jvm.org.apache.hadoop.fs.Path(f"{self.root}/{name}" if name else self.root)
+        path.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(path, True)
+
+    def __exit__(self, *_) -> None:
+        self.drop()
