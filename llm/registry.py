@@ -10,6 +10,7 @@ from llm.bpe import encode_digests
 from llm.common import table
 from llm.exact_dedup import exact_groups
 from llm.langid import identify
+from llm.packing import pack_documents
 from llm.simhash import near_duplicates
 from llm.substring_dedup import remove_repeats
 from llm.url_filter import judge_urls, query_rules
@@ -41,6 +42,10 @@ def op8_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judge_urls(table(spark, sf_dir, "pages"), query_rules(spark))
 
 
+def op9_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pack_documents(table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_simhash_neardup": op1_simhash_neardup,
@@ -49,6 +54,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op5_byte_bpe": op5_byte_bpe,
         "op6_exact_dedup": op6_exact_dedup,
         "op8_url_filter": op8_url_filter,
+        "op9_best_fit_packing": op9_best_fit_packing,
     }
 
 
