@@ -9,6 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from llm.bpe import encode_digests
 from llm.common import table
 from llm.exact_dedup import exact_groups
+from llm.jpeg import text_media
 from llm.langid import identify
 from llm.packing import pack_documents
 from llm.simhash import near_duplicates
@@ -46,6 +47,10 @@ def op9_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack_documents(table(spark, sf_dir, "documents"))
 
 
+def op10_media_jpeg(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return text_media(table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_simhash_neardup": op1_simhash_neardup,
@@ -55,6 +60,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op6_exact_dedup": op6_exact_dedup,
         "op8_url_filter": op8_url_filter,
         "op9_best_fit_packing": op9_best_fit_packing,
+        "op10_media_jpeg": op10_media_jpeg,
     }
 
 
