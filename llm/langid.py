@@ -31,6 +31,7 @@ SMOOTHING = 0.01
 #: Words held at once by a task before it works them off.
 MOST_WORDS = 200_000
 _STEP = np.uint64(0x9E3779B97F4A7C15)
+_ALL = (1 << 64) - 1
 
 
 def default_vocabulary() -> str:
@@ -45,12 +46,13 @@ def _mix(codes: np.ndarray) -> np.ndarray:
 
 
 class Pieces:
-    """Pieces by rolling hash: look-ups for whole arrays of substrings."""
+    """Pieces and their beginnings by rolling hash: look-ups for whole arrays
+    of substrings."""
 
     def __init__(self, texts: list[str]):
-        self.texts, self.longest = texts, max(map(len, texts))
-        hashes = np.array([self._hash(t) for t in texts], dtype=np.uint64)
-        self.order = np.argsort(hashes)
+        self.texts = texts
+        known = {t[:n]: -2 for t in texts for n in range(1, len(t))} | {t: i for i, t in enumerate(texts)}
+        hashes = np.array([self._hash(t) for t in known], dtype=np.uint64)
         self.bits = 20
         self.spread = np.uint64(0xD6E8FEB86659FD93)
         slots = (hashes * self.spread) >> np.uint64(64 - self.bits)
@@ -58,36 +60,45 @@ class Pieces:
         self.keys = np.zeros((self.depth, 1 << self.bits), dtype=np.uint64)
         self.values = np.full((self.depth, 1 << self.bits), -1, dtype=np.int32)
         used = Counter()
-        for i, (slot, h) in enumerate(zip(slots.tolist(), hashes, strict=True)):
+        for slot, h, i in zip(slots.tolist(), hashes, known.values(), strict=True):
             self.keys[used[slot], slot], self.values[used[slot], slot] = h, i
             used[slot] += 1
 
     @staticmethod
     def _hash(text: str) -> int:
-        h = np.zeros(1, dtype=np.uint64)
+        h = 0
         for c in text:
-            h = h * _STEP + _mix(np.array([ord(c)]))
-        return h[0]
+            x = ord(c) * 0xBF58476D1CE4E5B9 & _ALL
+            h = (h * int(_STEP) + (x ^ x >> 29)) & _ALL
+        return h
 
     def find(self, hashes: np.ndarray) -> np.ndarray:
+        """Piece number, -2 for what only begins a piece, -1 for neither."""
         slots = ((hashes * self.spread) >> np.uint64(64 - self.bits)).astype(np.int64)
         found = np.where(self.keys[0][slots] == hashes, self.values[0][slots], -1)
         for level in range(1, self.depth):
-            found = np.where(self.keys[level][slots] == hashes, self.values[level][slots], found)
+            rest = np.flatnonzero(found == -1)
+            at = slots[rest]
+            found[rest] = np.where(self.keys[level][at] == hashes[rest], self.values[level][at], -1)
         return found
 
     def lattice(self, codes: np.ndarray) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
-        """(end, length, rows, pieces) over equally long words, by end."""
+        """(start, length, rows, pieces) over equally long words, by start;
+        a substring grows only while some piece still begins with it."""
         n, length = codes.shape
-        mixed, hashes = _mix(codes), {}
-        for end in range(1, length + 1):
-            for size in range(min(self.longest, end), 0, -1):
-                start = end - size
-                hashes[start] = hashes.get(start, np.zeros(n, dtype=np.uint64)) * _STEP + mixed[:, end - 1]
-                found = self.find(hashes[start])
-                rows = np.flatnonzero(found >= 0)
-                if len(rows):
-                    yield end, size, rows, found[rows]
+        mixed = np.ascontiguousarray(_mix(codes).T)
+        for start in range(length):
+            rows, hashes = np.arange(n), np.zeros(n, dtype=np.uint64)
+            for end in range(start + 1, length + 1):
+                hashes = hashes * _STEP + mixed[end - 1][rows]
+                found = self.find(hashes)
+                whole = np.flatnonzero(found >= 0)
+                if len(whole):
+                    yield start, end - start, rows[whole], found[whole]
+                live = np.flatnonzero(found != -1)
+                if not len(live):
+                    break
+                rows, hashes = rows[live], hashes[live]
 
 
 @cache
@@ -120,29 +131,29 @@ def word_likelihoods(words: list[str], table: Pieces, chances: np.ndarray) -> np
         n, length = codes.shape
         forward = np.zeros((length + 1, n, chances.shape[1]))
         forward[0] = 1
-        scale, last = np.zeros((n, chances.shape[1])), 0
-        for end, size, rows, found in table.lattice(codes):
-            while last < end:
-                _close(forward, last, scale, table.longest)
-                last += 1
-                forward[last] += forward[last - 1] * UNKNOWN
-            forward[end, rows] += forward[end - size, rows] * chances[found]
-        while last < length:
-            _close(forward, last, scale, table.longest)
-            last += 1
-            forward[last] += forward[last - 1] * UNKNOWN
+        scale, ready = np.zeros((n, chances.shape[1])), -1
+
+        def settle(upto: int) -> None:
+            """Bring the places up to ``upto`` to their final sums; now and
+            then bring all that still count back to a normal size."""
+            nonlocal ready
+            while ready < upto:
+                ready += 1
+                if ready and ready % 16 == 0:
+                    peak = np.maximum(forward[ready], 1e-290)
+                    forward[ready:] /= peak
+                    np.add(scale, np.log(peak), out=scale)
+                if ready < length:
+                    forward[ready + 1] += forward[ready] * UNKNOWN
+
+        for start, size, rows, found in table.lattice(codes):
+            settle(start)
+            forward[start + size, rows] += forward[start, rows] * chances[found]
+        settle(length)
         out[part] = np.log(forward[length]) + scale
     return out
 
 
-def _close(forward: np.ndarray, at: int, scale: np.ndarray, reach: int) -> None:
-    """Now and then bring the places still in reach back to a normal size."""
-    if at and at % 16 == 0:
-        peak = forward[max(0, at - reach) : at + 1].max(axis=0)
-        forward[max(0, at - reach) : at + 1] /= peak
-        scale += np.log(peak)
-
-
 def expected_counts(words: list[str], weights: np.ndarray, table: Pieces, chances: np.ndarray) -> np.ndarray:
     """Expected uses of each piece over all segmentations of weighted words."""
     total = np.zeros(len(table.texts))
@@ -152,25 +163,27 @@ def expected_counts(words: list[str], weights: np.ndarray, table: Pieces, chance
         lift = np.full(n, 1e3)  # keeps the products of long words away from zero
         if length > 40:
             lift = np.exp(-word_likelihoods([words[i] for i in part], table, chances[:, None])[:, 0] / length)
+        powers = lift[None, :] ** np.arange(max([1, *(e[1] for e in edges)]) + 1)[:, None]
         forward, back = np.zeros((length + 1, n)), np.zeros((length + 1, n))
         forward[0] = back[length] = 1
+        uses = [chances[found] * powers[size, rows] for _, size, rows, found in edges]
         at = 0
-        for end in range(1, length + 1):
-            forward[end] += forward[end - 1] * UNKNOWN * lift
-            while at < len(edges) and edges[at][0] == end:
-                _, size, rows, found = edges[at]
-                forward[end, rows] += forward[end - size, rows] * chances[found] * lift[rows] ** size
+        for start in range(length):
+            forward[start + 1] += forward[start] * UNKNOWN * lift
+            while at < len(edges) and edges[at][0] == start:
+                _, size, rows, _ = edges[at]
+                forward[start + size, rows] += forward[start, rows] * uses[at]
                 at += 1
+        share = weights[part] / np.maximum(forward[length], 1e-300)
         at = len(edges) - 1
-        for end in range(length, 0, -1):
-            back[end - 1] += back[end] * UNKNOWN * lift
-            while at >= 0 and edges[at][0] == end:
+        for start in range(length - 1, -1, -1):
+            back[start] += back[start + 1] * UNKNOWN * lift
+            while at >= 0 and edges[at][0] == start:
                 _, size, rows, found = edges[at]
-                back[end - size, rows] += back[end, rows] * chances[found] * lift[rows] ** size
+                onward = back[start + size, rows] * uses[at]
+                back[start, rows] += onward
+                total += np.bincount(found, weights=share[rows] * forward[start, rows] * onward, minlength=len(total))
                 at -= 1
-        share = weights[part] / np.maximum(forward[length], 1e-300)
-        for end, size, rows, found in edges:
-            total += np.bincount(found, weights=share[rows] * forward[end - size, rows] * chances[found] * lift[rows] ** size * back[end, rows], minlength=len(total))
     return total
 
 
