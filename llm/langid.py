@@ -187,6 +187,12 @@ def expected_counts(words: list[str], weights: np.ndarray, table: Pieces, chance
     return total
 
 
+def letter_runs(parts: list[str]) -> tuple[list[str], np.ndarray]:
+    """All letter runs of text parts, and which part each stands in."""
+    runs = [WORD.findall(p) for p in parts]
+    return [w for own in runs for w in own], np.repeat(np.arange(len(runs)), [len(own) for own in runs])
+
+
 def _expectation(path: str, langs: list[str], chances: np.ndarray):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = pieces_of(path)
@@ -194,13 +200,14 @@ def _expectation(path: str, langs: list[str], chances: np.ndarray):
         totals = np.zeros((len(table.texts), len(langs)))
 
         def work_off(k: int) -> None:
-            words = seen[langs[k]]
-            totals[:, k] += expected_counts(list(words), np.fromiter(words.values(), dtype=float, count=len(words)), table, chances[:, k])
-            words.clear()
+            parts = seen[langs[k]]
+            words, owner = letter_runs(list(parts))
+            totals[:, k] += expected_counts(words, np.fromiter(parts.values(), dtype=float, count=len(parts))[owner], table, chances[:, k])
+            parts.clear()
 
         for part in slices(batches, 64):
             for text, lang in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
-                seen[lang].update(WORD.findall(text.lower()))
+                seen[lang].update(text.lower().split())
             for k, lang in enumerate(langs):
                 if len(seen[lang]) > MOST_WORDS:
                     work_off(k)
@@ -234,34 +241,39 @@ def learn(docs: DataFrame, rounds: int = 2, vocabulary: str | None = None) -> tu
 
 def _predict(path: str, langs: list[str], chances: np.ndarray):
     class Rows(dict):
-        """Row of each word; new words queue up to be scored."""
+        """Row of each part between white space; new parts queue up."""
 
         def __init__(self):
             super().__init__()
             self.new: list[str] = []
+            self.known = np.zeros((0, len(langs) + 1))  # likelihoods, then whether it has a letter
 
-        def __missing__(self, word: str) -> int:
-            self[word] = at = len(self)
-            self.new.append(word)
+        def __missing__(self, part: str) -> int:
+            self[part] = at = len(self)
+            self.new.append(part)
             return at
 
+        def score(self, table: Pieces) -> None:
+            words, owner = letter_runs(self.new)
+            rows = np.zeros((len(self.new), len(langs) + 1))
+            values = np.column_stack([word_likelihoods(words, table, chances), [any(map(str.isalpha, w)) for w in words]])
+            for k in range(values.shape[1]):
+                rows[:, k] = np.bincount(owner, weights=values[:, k], minlength=len(rows))
+            self.known = np.vstack([self.known, rows])
+            self.new = []
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = pieces_of(path)
-        index, known = Rows(), np.zeros((0, len(langs)))
+        index = Rows()
         for part in slices(batches, 256):
-            texts = [WORD.findall(t.lower()) if t else [] for t in part.column(1).to_pylist()]
             if len(index) > MOST_WORDS:
-                index, known = Rows(), np.zeros((0, len(langs)))
-            sums = np.zeros((len(texts), len(langs)))
-            ids = [np.fromiter(map(index.__getitem__, words), dtype=np.int64, count=len(words)) for words in texts]
-            if langs:
-                known = np.vstack([known, word_likelihoods(index.new, table, chances)])
-                index.new = []
-                for i, own in enumerate(ids):
-                    sums[i] = known[own].sum(axis=0)
-            lettered = np.array([bool(langs) and any(c.isalpha() for w in words for c in w) for words in texts], dtype=bool)
-            best = sums.argmax(axis=1) if langs else np.zeros(len(texts), dtype=int)
-            posterior = 1 / np.exp(sums - sums.max(axis=1, keepdims=True)).sum(axis=1) if langs else np.zeros(len(texts))
+                index = Rows()
+            ids = [np.fromiter(map(index.__getitem__, t.lower().split() if t else ()), dtype=np.int64) for t in part.column(1).to_pylist()]
+            index.score(table)
+            sums = np.stack([index.known[own].sum(axis=0) for own in ids]) if ids else np.zeros((0, len(langs) + 1))
+            sums, lettered = sums[:, :-1], (sums[:, -1] > 0) & bool(langs)
+            best = sums.argmax(axis=1) if langs else np.zeros(len(ids), dtype=int)
+            posterior = 1 / np.exp(sums - sums.max(axis=1, keepdims=True)).sum(axis=1) if langs else np.zeros(len(ids))
             yield pa.RecordBatch.from_arrays(
                 [part.column(0), pa.array([langs[b] if ok else "und" for b, ok in zip(best, lettered, strict=True)], pa.string()), pa.array(np.where(lettered, posterior, 0.0))],
                 ["doc_id", "lang_pred", "score"],
