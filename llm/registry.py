@@ -15,6 +15,7 @@ from llm.packing import pack_documents
 from llm.simhash import near_duplicates
 from llm.substring_dedup import remove_repeats
 from llm.url_filter import judge_urls, query_rules
+from llm.warc import archive_and_read
 
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
@@ -31,6 +32,10 @@ def op3_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return remove_repeats(table(spark, sf_dir, "documents")).drop("new_text")
 
 
+def op4_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return archive_and_read(table(spark, sf_dir, "pages"))
+
+
 def op5_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return encode_digests(table(spark, sf_dir, "documents"))
 
@@ -56,6 +61,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op1_simhash_neardup": op1_simhash_neardup,
         "op2_language_id": op2_language_id,
         "op3_substring_dedup": op3_substring_dedup,
+        "op4_warc": op4_warc,
         "op5_byte_bpe": op5_byte_bpe,
         "op6_exact_dedup": op6_exact_dedup,
         "op8_url_filter": op8_url_filter,
@@ -64,6 +70,20 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     }
 
 
+OP4_SQL = """
+WITH p AS (
+  SELECT page_id, coalesce(html, '') AS h FROM pages
+), d AS (
+  SELECT page_id, CAST(strlen(h) AS BIGINT) AS payload_bytes, sha256(h) AS payload_digest FROM p
+), g AS (
+  SELECT payload_digest, min(page_id) AS first FROM d WHERE payload_bytes >= 100 GROUP BY 1
+)
+SELECT d.page_id, d.payload_bytes, d.payload_digest,
+       CASE WHEN g.first IS NULL OR g.first = d.page_id THEN 'response' ELSE 'revisit' END AS record_type,
+       CASE WHEN g.first <> d.page_id THEN g.first END AS refers_to
+FROM d LEFT JOIN g ON d.payload_digest = g.payload_digest AND d.payload_bytes >= 100
+"""
+
 OP6_SQL = f"""
 WITH d AS (
   SELECT doc_id, sha256(translate(coalesce(text, ''), '{UPPER}', '{LOWER}')) AS h FROM documents
@@ -93,4 +113,4 @@ SELECT u.page_id, host, path, rule, coalesce(rv, 'allow') AS verdict FROM u LEFT
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op6_exact_dedup": OP6_SQL, "op8_url_filter": OP8_SQL}
+    return {"op4_warc": OP4_SQL, "op6_exact_dedup": OP6_SQL, "op8_url_filter": OP8_SQL}
