@@ -11,6 +11,7 @@ from llm.common import table
 from llm.exact_dedup import exact_groups
 from llm.jpeg import text_media
 from llm.langid import identify
+from llm.ngram import score_texts
 from llm.packing import pack_documents
 from llm.simhash import near_duplicates
 from llm.substring_dedup import remove_repeats
@@ -44,6 +45,10 @@ def op6_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_groups(table(spark, sf_dir, "documents"))
 
 
+def op7_lm_score(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return score_texts(table(spark, sf_dir, "documents"))
+
+
 def op8_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judge_urls(table(spark, sf_dir, "pages"), query_rules(spark))
 
@@ -56,6 +61,12 @@ def op10_media_jpeg(spark: SparkSession, sf_dir: str) -> DataFrame:
     return text_media(table(spark, sf_dir, "documents"))
 
 
+def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_simhash_neardup": op1_simhash_neardup,
@@ -64,9 +75,11 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op4_warc": op4_warc,
         "op5_byte_bpe": op5_byte_bpe,
         "op6_exact_dedup": op6_exact_dedup,
+        "op7_lm_score": op7_lm_score,
         "op8_url_filter": op8_url_filter,
         "op9_best_fit_packing": op9_best_fit_packing,
         "op10_media_jpeg": op10_media_jpeg,
+        "pipeline": pipeline,
     }
 
 
