@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from llm.common import docs_of, slices
 
 #: Pre-tokens whose codes a worker remembers; beyond it the older half goes.
-MOST_REMEMBERED = 500_000
+MOST_REMEMBERED = 1_000_000
 
 
 def default_ranks() -> str:
@@ -40,17 +40,22 @@ def load_ranks(path: str) -> dict[bytes, int]:
 class RankQueue:
     """Bitmap and buckets, empty between pre-tokens so that they are reused.
 
-    ``words[w]`` has a bit for each non-empty bucket of ranks 256w..256w+255,
-    ``top`` a bit for each non-zero word."""
+    ``words[w]`` has a bit for each non-empty bucket of ranks 256w..256w+255;
+    a bucket is None, one position, or a heap of several."""
 
     __slots__ = ("words", "buckets")
 
     def __init__(self, ranks: int):
         self.words = [0] * ((ranks >> 8) + 1)
-        self.buckets: list[list[int] | None] = [None] * (ranks + 1)
+        self.buckets: list[int | list[int] | None] = [None] * (ranks + 1)
 
-
-_BITS = [1 << i for i in range(256)]
+    def add(self, rank: int, position: int) -> None:
+        """Put a position into a bucket that holds one already."""
+        held = self.buckets[rank]
+        if type(held) is list:
+            heappush(held, position)
+        else:
+            self.buckets[rank] = [held, position] if held < position else [position, held]
 
 
 def merge(token: bytes, ranks: dict[bytes, int], queue: RankQueue) -> list[int]:
@@ -62,31 +67,29 @@ def merge(token: bytes, ranks: dict[bytes, int], queue: RankQueue) -> list[int]:
     find, words, buckets, top = ranks.get, queue.words, queue.buckets, 0
     ends = list(range(1, n + 1))  # where the part that begins here ends; 0 once swallowed
     before = list(range(-1, n - 1))
-    waiting = [(find(token[i : i + 2]), i) for i in range(n - 1)]
-    while True:
-        for rank, i in waiting:
-            if rank is not None:
-                if buckets[rank]:
-                    heappush(buckets[rank], i)
-                else:
-                    buckets[rank] = [i]
-                    words[rank >> 8] |= _BITS[rank & 255]
-                    top |= 1 << (rank >> 8)
-        if not top:
-            break
+    for i in range(n - 1):
+        if (rank := find(token[i : i + 2])) is not None:
+            if buckets[rank] is None:
+                buckets[rank] = i
+                words[rank >> 8] |= 1 << (rank & 255)
+                top |= 1 << (rank >> 8)
+            else:
+                queue.add(rank, i)
+    while top:
         at = (top & -top).bit_length() - 1
         word = words[at]
         low = word & -word
         rank = (at << 8) + low.bit_length() - 1
-        bucket = buckets[rank]
-        if len(bucket) > 1:
-            i = heappop(bucket)
-        else:
-            i, buckets[rank] = bucket[0], None
+        i = buckets[rank]
+        if type(i) is int:
+            buckets[rank] = None
             words[at] = word = word ^ low
             if not word:
                 top &= top - 1
-        waiting = ()
+        else:
+            held, i = i, heappop(i)
+            if len(held) == 1:
+                buckets[rank] = held[0]
         middle = ends[i]
         if not middle or middle == n:
             continue
@@ -97,12 +100,20 @@ def merge(token: bytes, ranks: dict[bytes, int], queue: RankQueue) -> list[int]:
         left = before[i]
         if end < n:
             before[end] = i
-            if left >= 0:
-                waiting = ((find(token[i : ends[end]]), i), (find(token[left:end]), left))
+            if (rank := find(token[i : ends[end]])) is not None:
+                if buckets[rank] is None:
+                    buckets[rank] = i
+                    words[rank >> 8] |= 1 << (rank & 255)
+                    top |= 1 << (rank >> 8)
+                else:
+                    queue.add(rank, i)
+        if left >= 0 and (rank := find(token[left:end])) is not None:
+            if buckets[rank] is None:
+                buckets[rank] = left
+                words[rank >> 8] |= 1 << (rank & 255)
+                top |= 1 << (rank >> 8)
             else:
-                waiting = ((find(token[i : ends[end]]), i),)
-        elif left >= 0:
-            waiting = ((find(token[left:end]), left),)
+                queue.add(rank, left)
     ids, i = [], 0
     while i < n:
         ids.append(ranks[token[i : ends[i]]])
