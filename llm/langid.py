@@ -29,7 +29,7 @@ UNKNOWN = 1e-8
 #: Added to each expected count.
 SMOOTHING = 0.01
 #: Words held at once by a task before it works them off.
-MOST_WORDS = 200_000
+MOST_WORDS = 400_000
 _STEP = np.uint64(0x9E3779B97F4A7C15)
 _ALL = (1 << 64) - 1
 
@@ -201,8 +201,11 @@ def _expectation(path: str, langs: list[str], chances: np.ndarray):
 
         def work_off(k: int) -> None:
             parts = seen[langs[k]]
-            words, owner = letter_runs(list(parts))
-            totals[:, k] += expected_counts(words, np.fromiter(parts.values(), dtype=float, count=len(parts))[owner], table, chances[:, k])
+            words: Counter[str] = Counter()
+            for part, n in parts.items():
+                for word in WORD.findall(part):
+                    words[word] += n
+            totals[:, k] += expected_counts(list(words), np.fromiter(words.values(), dtype=float, count=len(words)), table, chances[:, k])
             parts.clear()
 
         for part in slices(batches, 64):
@@ -241,12 +244,15 @@ def learn(docs: DataFrame, rounds: int = 2, vocabulary: str | None = None) -> tu
 
 def _predict(path: str, langs: list[str], chances: np.ndarray):
     class Rows(dict):
-        """Row of each part between white space; new parts queue up."""
+        """Row of each part between white space; new parts queue up. Rows are
+        sums over a part's letter runs, each of which is scored once."""
 
         def __init__(self):
             super().__init__()
             self.new: list[str] = []
             self.known = np.zeros((0, len(langs) + 1))  # likelihoods, then whether it has a letter
+            self.words: dict[str, int] = {}
+            self.values = np.zeros((0, len(langs) + 1))
 
         def __missing__(self, part: str) -> int:
             self[part] = at = len(self)
@@ -255,11 +261,12 @@ def _predict(path: str, langs: list[str], chances: np.ndarray):
 
         def score(self, table: Pieces) -> None:
             words, owner = letter_runs(self.new)
-            rows = np.zeros((len(self.new), len(langs) + 1))
-            values = np.column_stack([word_likelihoods(words, table, chances), [any(map(str.isalpha, w)) for w in words]])
-            for k in range(values.shape[1]):
-                rows[:, k] = np.bincount(owner, weights=values[:, k], minlength=len(rows))
-            self.known = np.vstack([self.known, rows])
+            before = len(self.words)
+            place = np.fromiter((self.words.setdefault(w, len(self.words)) for w in words), dtype=np.int64, count=len(words))
+            fresh = list(self.words)[before:]
+            self.values = np.vstack([self.values, np.column_stack([word_likelihoods(fresh, table, chances), [any(map(str.isalpha, w)) for w in fresh]])])
+            values = self.values[place]
+            self.known = np.vstack([self.known, np.column_stack([np.bincount(owner, weights=values[:, k], minlength=len(self.new)) for k in range(values.shape[1])])])
             self.new = []
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
