@@ -9,7 +9,7 @@ from the estimates meanwhile.
 Documents are dealt to blocks of bounded size. A block states each different
 word and bigram it holds once, with its own counts, as sorted byte-planed
 hashes; the statements meet by hash range, and a block hears back only about
-those whose totals differ from its own. It then turns its tokens into codes
+those whose totals differ from its own, by their place in its statement. It then turns its tokens into codes
 (context bucket, quantised estimates: six steps to an octave), from which the
 weights and, once these are known, the scores follow without the counts.
 """
@@ -28,7 +28,7 @@ from llm.common import Scratch, as_bytes, cut, docs_of, slices
 from llm.substring_dedup import _mix, word_hashes
 
 #: Text of a block, in bytes.
-BLOCK_BYTES = 8 << 20
+BLOCK_BYTES = 6 << 20
 #: Hashes of the end of a text and of the context before its first token.
 END, BEGIN = np.uint64(0x51ED270B2A5C63F1), np.uint64(0xA24BAED4963EE407)
 _PAIR = np.uint64(0x9FB21C651E98DF25)
@@ -85,20 +85,26 @@ class Block:
                     own[place[-1]] += int(weight[first].sum())
                 own_counts.append(own)
             self.kinds.append((unique, place, *own_counts))
+        self.edges: list[dict[int, tuple[int, int]]] = []
 
-    def statements(self, ranges: int) -> Iterator[tuple[int, int, bytes]]:
-        """(range, kind, statement): keys split evenly by their high bits."""
-        for kind, (keys, _, counts, deleted) in enumerate(self.kinds):
+    def split(self, ranges: int) -> None:
+        """Where each range begins and ends: keys split by their high bits."""
+        for keys, *_ in self.kinds:
             home = ((keys >> np.uint64(32)) * np.uint64(ranges)) >> np.uint64(32)
-            edges = np.flatnonzero(np.diff(home, prepend=np.uint64(ranges)))
-            for lo, hi in zip(edges, np.append(edges[1:], len(keys)), strict=True):
-                yield int(home[lo]), kind, statement(keys[lo:hi], counts[lo:hi], deleted[lo:hi])
+            first = np.flatnonzero(np.diff(home, prepend=np.uint64(ranges)))
+            self.edges.append({int(home[lo]): (int(lo), int(hi)) for lo, hi in zip(first, np.append(first[1:], len(keys)), strict=True)})
+
+    def statements(self) -> Iterator[tuple[int, int, bytes]]:
+        """(range, kind, statement)."""
+        for kind, (keys, _, counts, deleted) in enumerate(self.kinds):
+            for home, (lo, hi) in self.edges[kind].items():
+                yield home, kind, statement(keys[lo:hi], counts[lo:hi], deleted[lo:hi])
 
-    def hear(self, kind: int, data: bytes) -> None:
-        keys, counts, deleted = read_statement(data)
-        unique, _, own, own_deleted = self.kinds[kind]
-        at = np.searchsorted(unique, keys)
-        own[at], own_deleted[at] = counts, deleted
+    def hear(self, kind: int, home: int, data: bytes) -> None:
+        """Take over totals; they come by place in the range, not by key."""
+        places, counts, deleted = read_statement(data)
+        at = self.edges[kind][home][0] + places.astype(np.int64)
+        self.kinds[kind][2][at], self.kinds[kind][3][at] = counts, deleted
 
     def seen(self, without_deleted: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Counts of each token's context, bigram and word."""
@@ -154,10 +160,12 @@ def _block_of(table: pa.Table) -> Block:
 
 def _state(ranges: int):
     def run(table: pa.Table) -> pa.Table:
-        rows = list(_block_of(table).statements(ranges))
-        block = table.column("block")[0].as_py()
+        block = _block_of(table)
+        block.split(ranges)
+        rows = list(block.statements())
+        number = table.column("block")[0].as_py()
         home, kind, data = zip(*rows, strict=True)
-        return pa.table({"home": pa.array(home, pa.int64()), "block": pa.array([block] * len(rows), pa.int64()), "kind": pa.array(kind, pa.int64()), "data": pa.array(data, pa.binary())})
+        return pa.table({"home": pa.array(home, pa.int64()), "block": pa.array([number] * len(rows), pa.int64()), "kind": pa.array(kind, pa.int64()), "data": pa.array(data, pa.binary())})
 
     return run
 
@@ -165,7 +173,7 @@ def _state(ranges: int):
 def _answer(blocks: int):
     def run(table: pa.Table) -> pa.Table:
         home = table.column("home")[0].as_py()
-        out: list[tuple[int, int, bytes]] = []
+        out: list[tuple[int, int, int, bytes]] = []
         kinds, owners, data = (table.column(c).to_pylist() for c in ("kind", "block", "data"))
         begin = _mix(np.array([BEGIN]))[0]
         for kind in (0, 1):
@@ -181,12 +189,12 @@ def _answer(blocks: int):
                 at += len(keys)
                 news = np.flatnonzero((totals[0][mine] != counts) | (totals[1][mine] != deleted))
                 if len(news):
-                    out.append((owners[i], kind, statement(keys[news], totals[0][mine[news]], totals[1][mine[news]])))
+                    out.append((owners[i], kind, home, statement(news.astype(np.uint64), totals[0][mine[news]], totals[1][mine[news]])))
             if kind == 0:  # how many different words were learned here, to some block
                 types = int(((totals[0] > 0) & (unique != begin)).sum())
-                out.append((home % blocks, 2, types.to_bytes(8, "little")))
-        block, kind, answer = zip(*out, strict=True)
-        return pa.table({"block": pa.array(block, pa.int64()), "kind": pa.array(kind, pa.int64()), "data": pa.array(answer, pa.binary())})
+                out.append((home % blocks, 2, home, types.to_bytes(8, "little")))
+        block, kind, place, answer = zip(*out, strict=True)
+        return pa.table({"block": pa.array(block, pa.int64()), "kind": pa.array(kind, pa.int64()), "home": pa.array(place, pa.int64()), "data": pa.array(answer, pa.binary())})
 
     return run
 
@@ -202,14 +210,24 @@ def _unpacked(data: bytes) -> np.ndarray:
     return np.cumsum(np.frombuffer(zlib.decompress(data), dtype="<u4").astype(np.int64))
 
 
-def _code(docs: pa.Table, answers: pa.Table) -> pa.Table:
+def _code(ranges: int):
+    def run(docs: pa.Table, answers: pa.Table) -> pa.Table:
+        return _coded(docs, answers, ranges)
+
+    return run
+
+
+def _coded(docs: pa.Table, answers: pa.Table, ranges: int) -> pa.Table:
     types = 0
-    block = _block_of(docs) if docs.num_rows else None
-    for kind, data in zip(answers.column("kind").to_pylist(), answers.column("data").to_pylist(), strict=True):
+    block = None
+    if docs.num_rows:
+        block = _block_of(docs)
+        block.split(ranges)
+    for kind, home, data in zip(*(answers.column(c).to_pylist() for c in ("kind", "home", "data")), strict=True):
         if kind == 2:
             types += int.from_bytes(data, "little")
         else:
-            block.hear(kind, data)
+            block.hear(kind, home, data)
     rows: list[list] = [[] for _ in range(8)]
     if block is not None:
         context, pair, word = block.seen(False)
@@ -265,9 +283,9 @@ def score_texts(docs: DataFrame, block_bytes: int = BLOCK_BYTES) -> DataFrame:
     blocks = max(1, -(-size // block_bytes))
     dealt = rows.withColumn("block", F.pmod(F.xxhash64("doc_id"), F.lit(blocks)).cast("long"))
     stated = dealt.groupBy("block").applyInArrow(_state(blocks), "home long, block long, kind long, data binary")
-    answers = stated.groupBy("home").applyInArrow(_answer(blocks), "block long, kind long, data binary")
+    answers = stated.groupBy("home").applyInArrow(_answer(blocks), "block long, kind long, home long, data binary")
     with Scratch(docs.sparkSession, "ngrams") as scratch:
-        coded = scratch.put(dealt.groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(_code, CODED), "coded")
+        coded = scratch.put(dealt.groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(_code(blocks), CODED), "coded")
         sums = coded.agg(F.sum("types").alias("types"), F.sum(F.when(F.col("fold") > HELD_OUT, F.col("n_tokens"))).alias("tokens"), F.sum(F.when(F.col("fold") == DELETED, F.col("n_tokens"))).alias("deleted")).first()
         types, tokens, deleted = (int(v or 0) for v in sums)
         # At most one row a code, of which there are 2^22 whatever the input.
