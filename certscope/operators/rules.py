@@ -42,7 +42,7 @@ def rules(sets: DataFrame, by: list[str] = ()) -> DataFrame:
     four measures. A rule that always holds has no conviction (null) and is
     marked exact_implication."""
     size = F.size("items")
-    larger = sets.filter(size > 1).withColumn("mask", F.explode(F.sequence(F.lit(1), F.shiftleft(F.lit(1), size) - 2)))
+    larger = sets.filter(size > 1).withColumn("mask", F.explode(F.expr("sequence(1, shiftleft(1, size(items)) - 2)")))
 
     def side(bit: int):
         return F.filter("items", lambda x, i: F.call_function("getbit", F.col("mask").cast("long"), i) == bit)
@@ -66,7 +66,8 @@ def with_template(found: DataFrame, template: RuleTemplate) -> DataFrame:
     out = found
     for column, allowed in (("ant", template.antecedent), ("con", template.consequent)):
         if allowed is not None:
-            out = out.filter(F.forall(column, lambda i, ok=allowed: F.split(i, "=")[0].isin(*ok)))
+            names = F.transform(column, lambda i: F.split(i, "=")[0])
+            out = out.filter(F.size(F.array_except(names, F.array(*map(F.lit, allowed)))) == 0)
     return out
 
 
