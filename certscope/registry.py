@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 Runner = Callable[[SparkSession, str], DataFrame]
 _RUNNERS: dict[str, Runner] = {}
 _SQL: dict[str, str] = {}
-_MODULES = ("geo", "outliers", "analytics")
+_MODULES = ("geo", "outliers", "analytics", "selection", "dashboard", "relational")
 
 
 def query(name: str, sql: str | None = None) -> Callable[[Runner], Runner]:
