@@ -14,6 +14,11 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
+from llm.common import cut
+
+#: Zones with rules up to which their table of sweeps is broadcast.
+MOST_BROADCAST = 10_000
+
 #: The rules of the query, as (host, path, verdict).
 QUERY_RULES = [
     ("org", "/", "allow"),
@@ -77,8 +82,10 @@ def judge_urls(pages: DataFrame, rules: DataFrame, otherwise: str = "allow", row
     labels = F.split("host", r"\.")
     known = urls.withColumn("zone", F.element_at(labels, -1))
     sizes = known.groupBy("zone").agg(F.count(F.lit(1)).alias("n"))
-    dealt = starts.join(sizes, "zone").withColumn("sweeps", F.ceil(F.col("n") / rows_per_sweep).cast("int"))
-    counts = dealt.groupBy("zone").agg(F.max("sweeps").alias("sweeps"))
+    dealt = cut(starts.join(sizes, "zone").withColumn("sweeps", F.ceil(F.col("n") / rows_per_sweep).cast("int")))
+    counts = cut(dealt.groupBy("zone").agg(F.max("sweeps").alias("sweeps")))
+    if counts.count() <= MOST_BROADCAST:
+        counts = F.broadcast(counts)
     events = dealt.select("zone", F.explode(F.sequence(F.lit(0), F.col("sweeps") - 1)).alias("sweep"), F.encode("key", "utf-8").alias("key"), F.lit(0).alias("turn"), "stack", F.lit(None).cast("struct<page_id:long,host:string,path:string,uid:long>").alias("row"))
     # Rows whose zone holds no rule meet none; they leave before the sweep.
     numbered = known.withColumn("uid", F.monotonically_increasing_id())
