@@ -229,8 +229,9 @@ def without_repeats(docs: DataFrame) -> DataFrame:
     ``n_chars`` following it; untouched texts stay as they are."""
     new = remove_repeats(docs).filter("n_removed > 0").select(F.col("doc_id").alias("_id"), "new_text")
     out = docs.join(new, docs["doc_id"] == new["_id"], "left")
-    text = F.when(F.col("_id").isNotNull(), F.col("new_text")).otherwise(docs["text"])
+    changed, cut_text = new["_id"].isNotNull(), new["new_text"]
+    text = F.when(changed, cut_text).otherwise(docs["text"])
     columns = {"text": text}
     if "n_chars" in docs.columns:
-        columns["n_chars"] = F.when(F.col("_id").isNotNull(), F.length("new_text").cast("long")).otherwise(docs["n_chars"])
+        columns["n_chars"] = F.when(changed, F.length(cut_text).cast("long")).otherwise(docs["n_chars"])
     return out.select([columns[c].alias(c) if c in columns else docs[c] for c in docs.columns])
