@@ -53,7 +53,7 @@ class Pieces:
         self.texts = texts
         known = {t[:n]: -2 for t in texts for n in range(1, len(t))} | {t: i for i, t in enumerate(texts)}
         hashes = np.array([self._hash(t) for t in known], dtype=np.uint64)
-        self.bits = 20
+        self.bits = 18
         self.spread = np.uint64(0xD6E8FEB86659FD93)
         slots = (hashes * self.spread) >> np.uint64(64 - self.bits)
         self.depth = int(np.bincount(slots.astype(np.int64)).max())
@@ -75,11 +75,15 @@ class Pieces:
     def find(self, hashes: np.ndarray) -> np.ndarray:
         """Piece number, -2 for what only begins a piece, -1 for neither."""
         slots = ((hashes * self.spread) >> np.uint64(64 - self.bits)).astype(np.int64)
-        found = np.where(self.keys[0][slots] == hashes, self.values[0][slots], -1)
-        for level in range(1, self.depth):
-            rest = np.flatnonzero(found == -1)
+        stored = self.keys[0][slots]
+        found = np.where(stored == hashes, self.values[0][slots], -1)
+        for level in range(1, self.depth):  # only where the slot was taken by another
+            rest = np.flatnonzero((found == -1) & (stored != 0))
+            if not len(rest):
+                break
             at = slots[rest]
             found[rest] = np.where(self.keys[level][at] == hashes[rest], self.values[level][at], -1)
+            stored[rest] = self.keys[level][at]
         return found
 
     def lattice(self, codes: np.ndarray) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
