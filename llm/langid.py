@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from llm.common import docs_of, slices
+from llm.common import Scratch, docs_of, slices
 
 WORD = re.compile(r"[^\W\d_]+")
 START = "▁"
@@ -197,31 +197,39 @@ def letter_runs(parts: list[str]) -> tuple[list[str], np.ndarray]:
     return [w for own in runs for w in own], np.repeat(np.arange(len(runs)), [len(own) for own in runs])
 
 
+def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Letter runs of each language with their numbers, a lot at a time."""
+    seen: dict[str, Counter] = {}
+
+    def work_off(lang: str) -> pa.RecordBatch:
+        words: Counter[str] = Counter()
+        for part, n in seen.pop(lang).items():
+            for word in WORD.findall(part):
+                words[word] += n
+        return pa.RecordBatch.from_arrays([pa.array([lang] * len(words), pa.string()), pa.array(words.keys(), pa.string()), pa.array(words.values(), pa.int64())], ["lang", "word", "n"])
+
+    for part in slices(batches, 64):
+        for text, lang in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
+            seen.setdefault(lang, Counter()).update(text.lower().split())
+        for lang in [x for x, own in seen.items() if len(own) > MOST_WORDS]:
+            yield work_off(lang)
+    for lang in list(seen):
+        yield work_off(lang)
+
+
 def _expectation(path: str, langs: list[str], chances: np.ndarray):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = pieces_of(path)
-        seen = {x: Counter() for x in langs}
         totals = np.zeros((len(table.texts), len(langs)))
-
-        def work_off(k: int) -> None:
-            parts = seen[langs[k]]
-            words: Counter[str] = Counter()
-            for part, n in parts.items():
-                for word in WORD.findall(part):
-                    words[word] += n
-            totals[:, k] += expected_counts(list(words), np.fromiter(words.values(), dtype=float, count=len(words)), table, chances[:, k])
-            parts.clear()
-
-        for part in slices(batches, 64):
-            for text, lang in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
-                seen[lang].update(text.lower().split())
-            for k, lang in enumerate(langs):
-                if len(seen[lang]) > MOST_WORDS:
-                    work_off(k)
-        for k in range(len(langs)):
-            work_off(k)
+        for batch in batches:
+            lang, words, n = np.array(batch.column(0).to_pylist()), np.array(batch.column(1).to_pylist(), dtype=object), batch.column(2).to_numpy()
+            for k, own in enumerate(langs):
+                rows = np.flatnonzero(lang == own)
+                if len(rows):
+                    totals[:, k] += expected_counts(words[rows].tolist(), n[rows].astype(float), table, chances[:, k])
+        for k, own in enumerate(langs):
             used = np.flatnonzero(totals[:, k])
-            yield pa.RecordBatch.from_arrays([pa.array([langs[k]] * len(used), pa.string()), pa.array(used), pa.array(totals[used, k])], ["lang", "piece", "n"])
+            yield pa.RecordBatch.from_arrays([pa.array([own] * len(used), pa.string()), pa.array(used), pa.array(totals[used, k])], ["lang", "piece", "n"])
 
     return run
 
@@ -229,20 +237,23 @@ def _expectation(path: str, langs: list[str], chances: np.ndarray):
 def learn(docs: DataFrame, rounds: int = 2, vocabulary: str | None = None) -> tuple[list[str], np.ndarray]:
     """(languages, probabilities: pieces x languages) from (text, lang) rows.
 
-    Every labelled row is used in every round; what returns to the driver is
-    one number per piece and language, bounded by the fixed vocabulary."""
+    Every labelled row counts: its words are summed up once by language and
+    word, and each round runs over these sums. What returns to the driver is one
+    number per piece and language, bounded by the fixed vocabulary."""
     path = vocabulary or default_vocabulary()
     size = len(pieces_of(path).texts)
     rows = docs.select("text", "lang").filter("text IS NOT NULL AND lang IS NOT NULL")
-    langs = sorted(r["lang"] for r in rows.select("lang").distinct().collect())
-    chances = np.full((size, len(langs)), 1 / size)
-    for _ in range(rounds if langs else 0):
-        sums = rows.mapInArrow(_expectation(path, langs, chances), "lang string, piece long, n double").groupBy("lang", "piece").agg(F.sum("n").alias("n")).toPandas()
-        counts = np.full((size, len(langs)), SMOOTHING)
-        for k, lang in enumerate(langs):
-            own = sums[sums["lang"] == lang]
-            counts[own["piece"].to_numpy(), k] += own["n"].to_numpy()
-        chances = counts / counts.sum(axis=0)
+    with Scratch(docs.sparkSession, "langid") as scratch:
+        words = scratch.put(rows.mapInArrow(_count, "lang string, word string, n long").groupBy("lang", "word").agg(F.sum("n").alias("n")), "words")
+        langs = sorted(r["lang"] for r in words.select("lang").distinct().collect())
+        chances = np.full((size, len(langs)), 1 / size)
+        for _ in range(rounds if langs else 0):
+            sums = words.mapInArrow(_expectation(path, langs, chances), "lang string, piece long, n double").groupBy("lang", "piece").agg(F.sum("n").alias("n")).toPandas()
+            counts = np.full((size, len(langs)), SMOOTHING)
+            for k, lang in enumerate(langs):
+                own = sums[sums["lang"] == lang]
+                counts[own["piece"].to_numpy(), k] += own["n"].to_numpy()
+            chances = counts / counts.sum(axis=0)
     return langs, chances
 
 
