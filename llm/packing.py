@@ -83,11 +83,19 @@ def _pieces(path: str, capacity: int):
 
 
 def pack(lengths: np.ndarray, capacity: int) -> tuple[np.ndarray, np.ndarray]:
+    """(bin, offset) of each length: the better of the plain rule, which may
+    open a bin while others would do, and the one that then never opens one."""
+    plain, thrifty = (pack_by_squares(lengths, capacity, t) for t in (False, True))
+    return plain if plain[0].max(initial=-1) < thrifty[0].max(initial=-1) else thrifty
+
+
+def pack_by_squares(lengths: np.ndarray, capacity: int, thrifty: bool) -> tuple[np.ndarray, np.ndarray]:
     """(bin, offset) of each length by the sum-of-squares rule, longest first.
 
     A move from gap g to gap g - s changes the sum of squares by
     2 (N[g - s] - N[g]) + 2; a new bin has no first term, a full bin no
-    second. Equal changes take the tightest gap."""
+    second. Equal changes take the tightest gap. ``thrifty`` opens a bin only
+    for what fits in no open one."""
     open_bins = np.zeros(capacity + 1, dtype=np.int64)
     stacks: dict[int, list[int]] = {}
     used: list[int] = []
@@ -98,8 +106,8 @@ def pack(lengths: np.ndarray, capacity: int) -> tuple[np.ndarray, np.ndarray]:
         after = gaps - size
         change = 2 * np.where(after > 0, open_bins[after], 0) - 2 * open_bins[gaps] + np.where(after > 0, 2, 1)
         fresh = 2 * open_bins[capacity - size] + 1 if size < capacity else 0
-        if len(gaps) and (best := int(change.argmin())) >= 0 and change[best] <= fresh:
-            gap = int(gaps[best])
+        if len(gaps) and (thrifty or change.min() <= fresh):
+            gap = int(gaps[change.argmin()])
             bin_ = stacks[gap].pop()
             open_bins[gap] -= 1
         else:
@@ -114,7 +122,7 @@ def pack(lengths: np.ndarray, capacity: int) -> tuple[np.ndarray, np.ndarray]:
 
 
 def _pack_group(capacity: int):
-    def run(key, frame: pd.DataFrame) -> pd.DataFrame:
+    def run(frame: pd.DataFrame) -> pd.DataFrame:
         frame = frame.sort_values(["length", "doc_id", "piece"], ascending=[False, True, True], kind="stable", na_position="first")
         which, offset = pack(frame["length"].to_numpy(), capacity)
         filled = np.bincount(which, weights=frame["length"].to_numpy()).astype(np.int64)
