@@ -39,35 +39,43 @@ def grams(text: Column | str, q: int) -> Column:
     return F.transform(raw, lambda g, i: F.concat(g, F.lit("#"), F.size(F.filter(F.slice(raw, F.lit(1), i + 1), lambda h: h == g)).cast("string")))
 
 
-def blocked_match(dirty: DataFrame, register: DataFrame, phi: float = Cleaning.phi, q: int = 2) -> DataFrame:
-    """``best_match`` for similarities of at least phi, without comparing all.
+def blocked_pairs(left: DataFrame, right: DataFrame, phi: float, q: int = 2, within: str | None = None) -> DataFrame:
+    """(a, b, similarity) of all pairs of strings (column text) from two tables
+    that are at least phi alike, without comparing all.
 
     With d edits allowed, two strings share all but q*d of the longer one's
     padded grams, so among the q*d + 1 rarest grams of each at least one is
     common. Only strings that meet in such a gram, and whose lengths differ by
     no more than d, are compared; a string so short that all its grams may go
-    meets by its length class. The result is that of the full comparison."""
-    left = _strings(dirty).withColumnRenamed("raw_norm", "text").withColumn("side", F.lit(0))
-    right = _streets(register).select(F.col("ref_norm").alias("text"), F.lit(1).alias("side"))
-    tokens = left.unionByName(right).withColumn("gram", F.explode(grams("text", q)))
+    also meets others like it. ``within`` names a column in both tables that
+    must agree, and which the result then has too."""
+    keys = [within] if within else []
+    sides = left.select("text", *keys, F.lit(0).alias("side")).unionByName(right.select("text", *keys, F.lit(1).alias("side"))).distinct()
+    tokens = sides.withColumn("gram", F.explode(grams("text", q)))
     rarity = tokens.groupBy("gram").agg(F.count(F.lit(1)).alias("n"))
     # The longer of a matching pair has at most length / phi characters.
     ranked = (
         tokens.join(rarity, "gram")
-        .groupBy("side", "text")
+        .groupBy("side", "text", *keys)
         .agg(F.sort_array(F.collect_list(F.struct("n", "gram"))).alias("ordered"))
-        .withColumn("edits", F.floor((1 - F.lit(phi)) * (F.length("text") / F.lit(phi)) + 1e-9).cast("int"))
-        .withColumn("keep", F.col("edits") * q + 1)
+        .withColumn("keep", F.floor((1 - F.lit(phi)) * (F.length("text") / F.lit(phi)) + 1e-9).cast("int") * q + 1)
     )
+    all_grams, few = F.transform("ordered", lambda o: o["gram"]), F.transform(F.slice("ordered", F.lit(1), F.col("keep")), lambda o: o["gram"])
     short = F.col("keep") >= F.size("ordered")
-    keyed = ranked.select("side", "text", F.explode(F.when(short, F.array_union(F.transform("ordered", lambda o: o["gram"]), F.array(F.lit("\u0003short")))).otherwise(F.transform(F.slice("ordered", F.lit(1), F.col("keep")), lambda o: o["gram"]))).alias("gram"), short.alias("short"))
-    a = keyed.filter("side = 0").select(F.col("text").alias("raw_norm"), "gram")
-    b = keyed.filter("side = 1").select(F.col("text").alias("ref_norm"), "gram")
-    pairs = a.join(b, "gram").select("raw_norm", "ref_norm").distinct()
-    longer = F.when(F.length("raw_norm") >= F.length("ref_norm"), F.col("raw_norm")).otherwise(F.col("ref_norm"))
-    near = pairs.filter(F.abs(F.length("raw_norm") - F.length("ref_norm")) <= most_edits(longer, phi))
-    kept = near.withColumn("similarity", levenshtein_similarity("raw_norm", "ref_norm")).filter(F.col("similarity") >= phi)
-    named = kept.join(_streets(register), "ref_norm")
+    keyed = ranked.select("side", "text", *keys, F.explode(F.when(short, F.array_append(all_grams, F.lit("\u0003short"))).otherwise(few)).alias("gram"))
+    a = keyed.filter("side = 0").select(F.col("text").alias("a"), "gram", *keys)
+    b = keyed.filter("side = 1").select(F.col("text").alias("b"), "gram", *keys)
+    longer = F.when(F.length("a") >= F.length("b"), F.col("a")).otherwise(F.col("b"))
+    near = a.join(b, ["gram", *keys]).filter(F.abs(F.length("a") - F.length("b")) <= most_edits(longer, phi)).select("a", "b", *keys).distinct()
+    return near.withColumn("similarity", levenshtein_similarity("a", "b")).filter(F.col("similarity") >= phi)
+
+
+def blocked_match(dirty: DataFrame, register: DataFrame, phi: float = Cleaning.phi, q: int = 2) -> DataFrame:
+    """``best_match`` for similarities of at least phi through
+    ``blocked_pairs``; the result is that of the full comparison."""
+    streets = _streets(register)
+    kept = blocked_pairs(_strings(dirty).withColumnRenamed("raw_norm", "text"), streets.select(F.col("ref_norm").alias("text")), phi, q)
+    named = kept.select(F.col("a").alias("raw_norm"), F.col("b").alias("ref_norm"), "similarity").join(streets, "ref_norm")
     return named.groupBy("raw_norm").agg(F.min(F.struct((-F.col("similarity")).alias("s"), "ref_street")).alias("best")).select("raw_norm", F.col("best.ref_street").alias("ref_street"), (-F.col("best.s")).alias("similarity"))
 
 

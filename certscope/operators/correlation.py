@@ -7,7 +7,7 @@ from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from certscope.config import CORRELATION_LIMIT
@@ -17,14 +17,21 @@ from certscope.functions.numbers import grey
 MOST_EXPRESSIONS = 12
 
 
+def pearson(x: str, y: str) -> Column:
+    """Covariance over both deviations, each over the rows that have both; the
+    built-in correlation fails on a constant column under strict arithmetic."""
+    sx, sy = F.stddev_pop(F.when(F.col(y).isNotNull(), F.col(x))), F.stddev_pop(F.when(F.col(x).isNotNull(), F.col(y)))
+    return F.try_divide(F.covar_pop(x, y), sx * sy)
+
+
 def matrix(df: DataFrame, cols: list[str]) -> DataFrame:
     """x, y, rho, grey for every pair once (x before y in ``cols``). Pairs with
     a null on either side are left out of it; a constant column has no rho."""
     if len(cols) > MOST_EXPRESSIONS:
         return gram_matrix(df, cols)
     pairs = list(combinations(cols, 2))
-    row = df.agg(*[F.corr(x, y).alias(f"r{i}") for i, (x, y) in enumerate(pairs)])
-    cells = F.explode(F.array(*[F.struct(F.lit(x).alias("x"), F.lit(y).alias("y"), F.when(~F.isnan(f"r{i}"), F.col(f"r{i}")).alias("rho")) for i, (x, y) in enumerate(pairs)]))
+    row = df.agg(*[pearson(x, y).alias(f"r{i}") for i, (x, y) in enumerate(pairs)])
+    cells = F.explode(F.array(*[F.struct(F.lit(x).alias("x"), F.lit(y).alias("y"), F.col(f"r{i}").alias("rho")) for i, (x, y) in enumerate(pairs)]))
     return row.select(cells.alias("c")).select("c.x", "c.y", "c.rho", grey("c.rho").alias("grey"))
 
 
@@ -53,9 +60,9 @@ def gram_matrix(df: DataFrame, cols: list[str]) -> DataFrame:
 
     parts = df.select(*[F.col(c).cast("double").alias(c) for c in cols]).mapInArrow(sums, "i int, j int, n double, sx double, sy double, xx double, yy double, xy double")
     total = parts.groupBy("i", "j").agg(*[F.sum(c).alias(c) for c in ("n", "sx", "sy", "xx", "yy", "xy")])
-    cov = F.col("xy") - F.col("sx") * F.col("sy") / F.col("n")
-    vx, vy = F.col("xx") - F.col("sx") ** 2 / F.col("n"), F.col("yy") - F.col("sy") ** 2 / F.col("n")
-    rho = F.when((F.col("n") > 1) & (vx > 0) & (vy > 0), cov / F.sqrt(vx * vy))
+    cov = F.col("xy") - F.try_divide(F.col("sx") * F.col("sy"), "n")
+    vx, vy = F.col("xx") - F.try_divide(F.col("sx") ** 2, "n"), F.col("yy") - F.try_divide(F.col("sy") ** 2, "n")
+    rho = F.when((F.col("n") > 1) & (vx > 0) & (vy > 0), F.try_divide(cov, F.sqrt(F.abs(vx * vy))))
     name = lambda k: F.get(F.array(*map(F.lit, cols)), F.col(k))
     return total.select(name("i").alias("x"), name("j").alias("y"), rho.alias("rho")).withColumn("grey", grey("rho"))
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 from functools import reduce
 from itertools import product
@@ -78,28 +79,96 @@ def _distance(cols: list[str], a: str, b: str) -> Column:
     return reduce(lambda x, y: x + y, [(F.col(f"{a}.{c}") - F.col(f"{b}.{c}")) ** 2 for c in cols])
 
 
-def neighbours(points: DataFrame, cols: list[str], eps: float) -> DataFrame:
-    """(a, b) of all pairs, each point with itself, at most eps apart: points
-    meet in the grid cells of side eps around them."""
-    cell = [F.floor(F.col(c) / eps).cast("long") for c in cols]
-    offsets = F.array(*[F.array(*map(F.lit, o)) for o in product((-1, 0, 1), repeat=len(cols))])
-    own = points.select(F.col("id").alias("a"), F.struct(*cols).alias("pa"), F.array(*cell).alias("cell"))
-    around = points.select(F.col("id").alias("b"), F.struct(*cols).alias("pb"), F.explode(F.transform(offsets, lambda o: F.zip_with(F.array(*cell), o, lambda x, y: x + y))).alias("cell"))
-    return own.join(around, "cell").filter(_distance(cols, "pa", "pb") <= eps * eps).select("a", "b")
+#: Halvings of a pair of dense cells before its last points are compared.
+HALVINGS = 5
+
+
+def _box(cols: list[str], side: float) -> Column:
+    return F.array(*[F.floor(F.col(c) / side).cast("long") for c in cols])
+
+
+def _gridded(df: DataFrame, cols: list[str], eps: float, min_points: int) -> tuple[DataFrame, DataFrame]:
+    """(points, near). Points carry their cell and whether it is dense: a cell
+    has side eps / sqrt(m), so its points are all neighbours, and one with
+    min_points makes them all core. ``near`` (a, b) has every neighbour b of
+    every point a of the other cells; such a cell has less than min_points
+    points, so near is linear in the input however dense the rest is."""
+    side = eps / len(cols) ** 0.5
+    base = cut(df.select("id", *[F.col(c).cast("double").alias(c) for c in cols]).na.drop().withColumn("cell", _box(cols, side)))
+    dense = base.groupBy("cell").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") >= min_points).select("cell", F.lit(True).alias("dense"))
+    points = cut(base.join(dense, "cell", "left").withColumn("dense", F.coalesce("dense", F.lit(False))))
+    reach = math.ceil(len(cols) ** 0.5)
+    steps = F.array(*[F.array(*map(F.lit, o)) for o in product(range(-reach, reach + 1), repeat=len(cols)) if sum(max(0, abs(x) - 1) ** 2 for x in o) < len(cols) + 1e-9])
+    around = points.filter("NOT dense").select(F.col("id").alias("a"), F.struct(*cols).alias("pa"), F.explode(F.transform(steps, lambda o: F.zip_with("cell", o, lambda x, y: x + y))).alias("cell"))
+    others = points.select(F.col("id").alias("b"), F.struct(*cols).alias("pb"), "cell")
+    return points, cut(around.join(others, "cell").filter(_distance(cols, "pa", "pb") <= eps * eps).select("a", "b"))
+
+
+def _core(points: DataFrame, near: DataFrame, min_points: int) -> DataFrame:
+    """id, cell of the core points."""
+    found = near.groupBy(F.col("a").alias("id")).agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") >= min_points)
+    return points.filter("dense").select("id", "cell").unionByName(points.filter("NOT dense").join(found, "id", "left_semi").select("id", "cell"))
+
+
+def _dense_links(points: DataFrame, cols: list[str], eps: float) -> DataFrame:
+    """(ca, cb): pairs of dense cells with two points at most eps apart.
+
+    Boxes around the points are halved again and again: two boxes that are
+    close at their farthest corners decide a pair, two that are far at their
+    nearest are left out. Only points of boxes still open after the last
+    halving are compared."""
+    side, m = eps / len(cols) ** 0.5, len(cols)
+    own = points.filter("dense").select(*cols, "cell")
+    cells = own.select("cell").distinct()
+    reach = math.ceil(m**0.5)
+    steps = F.array(*[F.array(*map(F.lit, o)) for o in product(range(-reach, reach + 1), repeat=m) if o > (0,) * m and sum(max(0, abs(x) - 1) ** 2 for x in o) < m + 1e-9])
+    pairs = cells.select(F.col("cell").alias("ca"), F.explode(F.transform(steps, lambda o: F.zip_with("cell", o, lambda x, y: x + y))).alias("cb")).join(cells.withColumnRenamed("cell", "cb"), "cb", "left_semi")
+    open_ = cut(pairs.select("ca", "cb", F.col("ca").alias("a"), F.col("cb").alias("b")))
+    links = open_.limit(0).select("ca", "cb")
+    gaps = F.zip_with("a", "b", lambda x, y: F.abs(x - y))
+
+    def squared(extra: int, size: float) -> Column:
+        return F.aggregate(gaps, F.lit(0.0), lambda total, g: total + F.pow(F.greatest(g + extra, F.lit(0)) * size, 2))
+
+    for level in range(1, HALVINGS + 1):
+        size, before = side / 2**level, side / 2 ** (level - 1)
+        boxes = own.select("cell", _box(cols, before).alias("old"), _box(cols, size).alias("new")).distinct()
+        left = boxes.select(F.col("cell").alias("ca"), F.col("old").alias("a"), F.col("new").alias("na"))
+        right = boxes.select(F.col("cell").alias("cb"), F.col("old").alias("b"), F.col("new").alias("nb"))
+        halved = open_.join(left, ["ca", "a"]).join(right, ["cb", "b"]).select("ca", "cb", F.col("na").alias("a"), F.col("nb").alias("b"))
+        halved = cut(halved.filter(squared(-1, size) <= eps * eps))
+        decided = cut(halved.filter(squared(1, size) <= eps * eps).select("ca", "cb").distinct())
+        links = links.unionByName(decided)
+        open_ = cut(halved.join(decided, ["ca", "cb"], "left_anti"))
+        if open_.isEmpty():
+            return links
+    size = side / 2**HALVINGS
+    placed = own.select("cell", _box(cols, size).alias("box"), F.struct(*cols).alias("p"))
+    left = placed.select(F.col("cell").alias("ca"), F.col("box").alias("a"), F.col("p").alias("pa"))
+    right = placed.select(F.col("cell").alias("cb"), F.col("box").alias("b"), F.col("p").alias("pb"))
+    last = open_.join(left, ["ca", "a"]).join(right, ["cb", "b"]).filter(_distance(cols, "pa", "pb") <= eps * eps)
+    return links.unionByName(last.select("ca", "cb").distinct())
 
 
 def fit(df: DataFrame, cols: list[str], eps: float, min_points: int) -> DataFrame:
     """id, kind (core, border, noise), cluster_id (least core id; null for
     noise). A point counts among its own neighbours; a border point within
-    reach of several clusters joins the one with the least id."""
-    points = df.select("id", *[F.col(c).cast("double").alias(c) for c in cols]).na.drop()
-    near = cut(neighbours(points, cols, eps))
-    core = cut(near.groupBy("a").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") >= min_points).select(F.col("a").alias("id")))
-    core_a, core_b = core.withColumnRenamed("id", "a"), core.withColumnRenamed("id", "b")
-    links = near.join(core_b, "b", "left_semi")
-    roots = components(links.join(core_a, "a", "left_semi"), core)
-    reach = links.join(roots.select(F.col("id").alias("b"), "root"), "b").groupBy("a").agg(F.min("root").alias("reached"))
-    out = points.select("id").join(roots, "id", "left").join(reach.withColumnRenamed("a", "id"), "id", "left")
+    reach of several clusters joins the one with the least id.
+
+    Core points of one cell belong together, so components are found over
+    cells; pairs of points are made only around sparse cells."""
+    points, near = _gridded(df, cols, eps, min_points)
+    core = cut(_core(points, near, min_points))
+    least = cut(core.groupBy("cell").agg(F.min("id").alias("first")))
+    homes = cut(core.join(least, "cell").select("id", "first"))
+    a, b = homes.select(F.col("id").alias("a"), F.col("first").alias("ha")), homes.select(F.col("id").alias("b"), F.col("first").alias("hb"))
+    loose = near.join(a, "a").join(b, "b").select(F.col("ha").alias("a"), F.col("hb").alias("b"))
+    named = least.select(F.col("cell").alias("ca"), F.col("first").alias("a")), least.select(F.col("cell").alias("cb"), F.col("first").alias("b"))
+    tight = _dense_links(points, cols, eps).join(named[0], "ca").join(named[1], "cb").select("a", "b")
+    roots = components(loose.unionByName(tight), least.select(F.col("first").alias("id")))
+    labelled = cut(homes.join(roots.select(F.col("id").alias("first"), "root"), "first").select("id", "root"))
+    reach = near.join(labelled.select(F.col("id").alias("b"), "root"), "b").groupBy(F.col("a").alias("id")).agg(F.min("root").alias("reached"))
+    out = points.select("id").join(labelled, "id", "left").join(reach, "id", "left")
     kind = F.when(F.col("root").isNotNull(), "core").when(F.col("reached").isNotNull(), "border").otherwise("noise")
     return out.select("id", kind.alias("kind"), F.coalesce("root", "reached").alias("cluster_id"))
 
@@ -107,11 +176,10 @@ def fit(df: DataFrame, cols: list[str], eps: float, min_points: int) -> DataFram
 def noise(df: DataFrame, cols: list[str], eps: float, min_points: int) -> DataFrame:
     """id of the points that are neither core nor next to one; needs no
     components."""
-    points = df.select("id", *[F.col(c).cast("double").alias(c) for c in cols]).na.drop()
-    near = cut(neighbours(points, cols, eps))
-    core = near.groupBy("a").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") >= min_points).select(F.col("a").alias("b"))
+    points, near = _gridded(df, cols, eps, min_points)
+    core = _core(points, near, min_points).select(F.col("id").alias("b"))
     covered = near.join(core, "b", "left_semi").select(F.col("a").alias("id")).distinct()
-    return points.select("id").join(covered, "id", "left_anti")
+    return points.filter("NOT dense").select("id").join(covered, "id", "left_anti")
 
 
 def noise_high_dimensional(df: DataFrame, vector: str, eps: float, min_points: int, pivots: int = 4) -> DataFrame:

@@ -6,7 +6,6 @@ so k tests need the k smallest and k largest values and three sums."""
 from __future__ import annotations
 
 import math
-from collections.abc import Iterator
 from dataclasses import dataclass
 
 import pandas as pd
@@ -94,7 +93,7 @@ def run_by(df: DataFrame, col: str, identity: str, by: str, k: int = Outliers.ge
         out.insert(0, "grp", first["grp"])
         return out
 
-    return ends.join(F.broadcast(moments), "grp").groupBy("grp").applyInPandas(one, f"grp string, {STEPS}")
+    return ends.join(moments, "grp").groupBy("grp").applyInPandas(one, f"grp string, {STEPS}")
 
 
 def flag(df: DataFrame, col: str, identity: str, k: int = Outliers.gesd_k, alpha: float = Outliers.gesd_alpha) -> DataFrame:

@@ -33,7 +33,7 @@ def itemsets(df: DataFrame, attrs: list[str], min_support: float, max_len: int =
     named = sorted(attrs)
     subsets = [F.array(*[F.concat(F.lit(f"{a}="), F.col(a).cast("string")) for a in c]) for size in range(1, max_len + 1) for c in combinations(named, size)]
     counted = patterns.select(*by, "n", F.explode(F.array(*subsets)).alias("items")).filter(F.forall("items", lambda i: i.isNotNull())).groupBy(*by, "items").agg(F.sum("n").alias("n"))
-    joined = counted.join(F.broadcast(totals), list(by)) if by else counted.join(F.broadcast(totals))
+    joined = counted.join(totals, list(by)) if by else counted.join(F.broadcast(totals))
     return joined.withColumn("support", F.col("n") / F.col("total")).filter(F.col("support") >= min_support)
 
 
@@ -86,12 +86,12 @@ def basket_sets(baskets: DataFrame, key: str, item: str, min_support: float, siz
     rows = baskets.select(F.col(key).alias("k"), F.col(item).alias("i")).distinct()
     least = min_support * rows.select("k").distinct().count()
     frequent = rows.groupBy("i").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") >= least).select("i")
-    kept = rows.join(F.broadcast(frequent), "i")
+    kept = rows.join(frequent, "i")
     level = kept.select("k", F.array("i").alias("items"))
     for _ in range(size - 1):
         grown = level.join(kept, "k").filter(F.col("i") > F.element_at("items", -1)).select("k", F.concat("items", F.array("i")).alias("items"))
         good = grown.groupBy("items").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") >= least)
-        level = grown.join(F.broadcast(good.select("items")), "items", "left_semi")
+        level = grown.join(good.select("items"), "items", "left_semi")
     return level.groupBy("items").agg(F.count(F.lit(1)).alias("n"))
 
 

@@ -34,7 +34,7 @@ def boxplot_summary(df: DataFrame, cols: list[str], whisker: float = Outliers.wh
     """``boxplot_bounds`` with the number of points beyond the fences."""
     bounds = boxplot_bounds(df, cols, whisker, by, exact)
     keys = ["attribute", *by]
-    beyond = long_form(df, cols, list(by)).join(F.broadcast(bounds), keys).filter("value < lower_fence OR value > upper_fence").groupBy(*keys).agg(F.count(F.lit(1)).alias("n_outliers"))
+    beyond = long_form(df, cols, list(by)).join(bounds, keys).filter("value < lower_fence OR value > upper_fence").groupBy(*keys).agg(F.count(F.lit(1)).alias("n_outliers"))
     return bounds.join(beyond, keys, "left").withColumn("n_outliers", F.coalesce("n_outliers", F.lit(0).cast("long")))
 
 
@@ -57,9 +57,9 @@ def mad_stats(df: DataFrame, cols: list[str], cutoff: float = Outliers.mad_cutof
     keys = ["attribute", *by]
     rows = long_form(df, cols, list(by)).filter("value IS NOT NULL")
     medians = rows.groupBy(*keys).agg(_middle("value", exact, 0.5).alias("median"))
-    deviations = rows.join(F.broadcast(medians), keys).withColumn("off", F.abs(F.col("value") - F.col("median")))
+    deviations = rows.join(medians, keys).withColumn("off", F.abs(F.col("value") - F.col("median")))
     mads = deviations.groupBy(*keys).agg(F.first("median").alias("median"), _middle("off", exact, 0.5).alias("mad"))
-    beyond = deviations.join(F.broadcast(mads.select(*keys, "mad")), keys).filter((F.col("mad") > 0) & (scale * F.col("off") / F.col("mad") > cutoff)).groupBy(*keys).agg(F.count(F.lit(1)).alias("n_outliers"))
+    beyond = deviations.join(mads.select(*keys, "mad"), keys).filter((F.col("mad") > 0) & (scale * F.col("off") / F.col("mad") > cutoff)).groupBy(*keys).agg(F.count(F.lit(1)).alias("n_outliers"))
     return mads.join(beyond, keys, "left").withColumn("n_outliers", F.coalesce("n_outliers", F.lit(0).cast("long")))
 
 

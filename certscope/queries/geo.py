@@ -185,14 +185,10 @@ def geo_repair_accuracy(spark, sf_dir):
     WHERE 1 - levenshtein(a.t, b.t) / CAST(greatest(length(a.t), length(b.t)) AS DOUBLE) >= 0.8""",
 )
 def geo_doc_near_copies(spark, sf_dir):
-    """Pairs of prefixes, 80 % alike, of one language (the length band is an
-    equi-join on classes of length, then bounded edit distance)."""
-    d = table(spark, sf_dir, "documents").select("doc_id", "lang", F.substring(F.regexp_replace("text", "[^ -~]", ""), 1, 60).alias("t")).filter(F.length("t") > 0)
-    band = F.floor(F.log(F.length("t")) / F.log(F.lit(1.25))).cast("int")  # lengths 80 % alike are at most one class apart
-    a = d.select(F.col("doc_id").alias("a"), "lang", F.col("t").alias("ta"), F.explode(F.array(band - 1, band, band + 1)).alias("band"))
-    b = d.select(F.col("doc_id").alias("b"), "lang", F.col("t").alias("tb"), band.alias("band"))
-    pairs = a.join(b, ["lang", "band"]).filter("a < b")
-    longer = F.greatest(F.length("ta"), F.length("tb"))
-    most = F.floor(0.2 * longer + 1e-9).cast("int")
-    close = pairs.withColumn("d", F.expr("levenshtein(ta, tb, 12)")).filter((F.col("d") >= 0) & (F.col("d") <= most))
-    return close.select("a", "b", r4(1 - F.col("d") / longer).alias("similarity"))
+    """Pairs of documents of one language whose prefixes are 80 % alike:
+    different prefixes are matched, then equal ones join in."""
+    d = table(spark, sf_dir, "documents").select("doc_id", "lang", F.substring(F.regexp_replace("text", "[^ -~]", ""), 1, 60).alias("text")).filter(F.length("text") > 0)
+    pairs = address.blocked_pairs(d, d, 0.8, within="lang")
+    left, right = d.select(F.col("doc_id").alias("id_a"), "lang", F.col("text").alias("a")), d.select(F.col("doc_id").alias("id_b"), "lang", F.col("text").alias("b"))
+    met = pairs.join(left, ["lang", "a"]).join(right, ["lang", "b"]).filter("id_a < id_b")
+    return met.select(F.col("id_a").alias("a"), F.col("id_b").alias("b"), r4("similarity").alias("similarity"))
