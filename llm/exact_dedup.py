@@ -56,7 +56,7 @@ def exact_groups(docs: DataFrame, keep: str = "max", fan_in_bits: int = 3) -> Da
     and is kept only when its whole group has none; rows that repeat the kept
     doc_id are all marked kept; an empty table gives no rows."""
     rows = cut(digests(docs))
-    runs = docs.rdd.getNumPartitions()
+    runs = (rows.agg(F.max("run").alias("last")).first()["last"] or 0) + 1
     groups = cut(merge_runs(rows, runs, keep, fan_in_bits).filter("group_size > 1"))
     joined = rows.join(groups, ["digest", "n_bytes"], "left")
     keep_id = F.when(F.col("group_size").isNull(), F.col("doc_id")).otherwise(F.col("keep_id"))
