@@ -185,10 +185,15 @@ def geo_repair_accuracy(spark, sf_dir):
     WHERE 1 - levenshtein(a.t, b.t) / CAST(greatest(length(a.t), length(b.t)) AS DOUBLE) >= 0.8""",
 )
 def geo_doc_near_copies(spark, sf_dir):
-    """Pairs of documents of one language whose prefixes are 80 % alike:
-    different prefixes are matched, then equal ones join in."""
-    d = table(spark, sf_dir, "documents").select("doc_id", "lang", F.substring(F.regexp_replace("text", "[^ -~]", ""), 1, 60).alias("text")).filter(F.length("text") > 0)
-    pairs = address.blocked_pairs(d, d, 0.8, within="lang")
-    left, right = d.select(F.col("doc_id").alias("id_a"), "lang", F.col("text").alias("a")), d.select(F.col("doc_id").alias("id_b"), "lang", F.col("text").alias("b"))
-    met = pairs.join(left, ["lang", "a"]).join(right, ["lang", "b"]).filter("id_a < id_b")
-    return met.select(F.col("id_a").alias("a"), F.col("id_b").alias("b"), r4("similarity").alias("similarity"))
+    """Pairs of prefixes of one language that are 80 % alike. Different
+    prefixes meet by language and class of length (prefixes of 60 characters
+    with 12 edits share too common grams for ``blocked_pairs`` to pay), then
+    bounded edit distance decides; equal prefixes join in at the end."""
+    d = table(spark, sf_dir, "documents").select("doc_id", "lang", F.substring(F.regexp_replace("text", "[^ -~]", ""), 1, 60).alias("t")).filter(F.length("t") > 0)
+    texts = d.select("lang", "t").distinct().withColumn("band", F.floor(F.log(F.length("t")) / F.log(F.lit(1.25))).cast("int"))  # lengths 80 % alike are at most one class apart
+    a = texts.select("lang", F.col("t").alias("ta"), F.explode(F.array(F.col("band") - 1, F.col("band"), F.col("band") + 1)).alias("band"))
+    b = texts.select("lang", F.col("t").alias("tb"), "band")
+    longer = F.greatest(F.length("ta"), F.length("tb"))
+    close = a.join(b, ["lang", "band"]).withColumn("d", F.expr("levenshtein(ta, tb, 12)")).filter((F.col("d") >= 0) & (F.col("d") <= F.floor(0.2 * longer + 1e-9)))
+    named = close.join(d.select(F.col("doc_id").alias("a"), "lang", F.col("t").alias("ta")), ["lang", "ta"]).join(d.select(F.col("doc_id").alias("b"), "lang", F.col("t").alias("tb")), ["lang", "tb"])
+    return named.filter("a < b").select("a", "b", r4(1 - F.col("d") / longer).alias("similarity"))
