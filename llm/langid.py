@@ -28,8 +28,8 @@ START = "▁"
 UNKNOWN = 1e-8
 #: Added to each expected count.
 SMOOTHING = 0.01
-#: Words held at once by a task before it works them off.
-MOST_WORDS = 400_000
+#: Words held at once by a task, of all languages, before it works them off.
+MOST_WORDS = 250_000
 _STEP = np.uint64(0x9E3779B97F4A7C15)
 _ALL = (1 << 64) - 1
 
@@ -211,8 +211,8 @@ def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for part in slices(batches, 64):
         for text, lang in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
             seen.setdefault(lang, Counter()).update(text.lower().split())
-        for lang in [x for x, own in seen.items() if len(own) > MOST_WORDS]:
-            yield work_off(lang)
+        if sum(map(len, seen.values())) > MOST_WORDS:
+            yield work_off(max(seen, key=lambda x: len(seen[x])))
     for lang in list(seen):
         yield work_off(lang)
 
