@@ -150,13 +150,15 @@ def _dense_links(points: DataFrame, cols: list[str], eps: float) -> DataFrame:
     return links.unionByName(last.select("ca", "cb").distinct())
 
 
-def fit(df: DataFrame, cols: list[str], eps: float, min_points: int) -> DataFrame:
+def fit(df: DataFrame, cols: list[str], eps: float, min_points: int, count_self: bool = True) -> DataFrame:
     """id, kind (core, border, noise), cluster_id (least core id; null for
-    noise). A point counts among its own neighbours; a border point within
-    reach of several clusters joins the one with the least id.
+    noise). A point counts among its own neighbours unless ``count_self`` is
+    off; a border point within reach of several clusters joins the one with the
+    least id.
 
     Core points of one cell belong together, so components are found over
     cells; pairs of points are made only around sparse cells."""
+    min_points += not count_self
     points, near = _gridded(df, cols, eps, min_points)
     core = cut(_core(points, near, min_points))
     least = cut(core.groupBy("cell").agg(F.min("id").alias("first")))

@@ -28,9 +28,10 @@ class Step:
     critical: float
 
 
-def tests(low: list[tuple[float, str]], high: list[tuple[float, str]], n: int, mean: float, squares: float, k: int, alpha: float) -> list[Step]:
+def tests(low: list[tuple[float, str]], high: list[tuple[float, str]], n: int, mean: float, squares: float, k: int, alpha: float, side: str = "both") -> list[Step]:
     """The k tests from both ends (each sorted outwards in) and the moments.
 
+    ``side`` limits the test to the high or the low end (then one-sided).
     Ends that are equally far: the high one goes. At most n - 2 tests are made;
     they stop when the deviation is zero."""
     out: list[Step] = []
@@ -45,10 +46,11 @@ def tests(low: list[tuple[float, str]], high: list[tuple[float, str]], n: int, m
             hi += 1
         left = n - i + 1
         (a, a_id), (b, b_id) = low[lo], high[hi]
-        x, who = (b, b_id) if b - mean >= mean - a else (a, a_id)
+        up = b - mean >= mean - a if side == "both" else side == "high"
+        x, who = (b, b_id) if up else (a, a_id)
         used.add(who)
-        statistic = abs(x - mean) / math.sqrt(squares / (left - 1))
-        t = student_quantile(1 - alpha / (2 * left), left - 2)
+        statistic = (x - mean if up else mean - x) / math.sqrt(squares / (left - 1))
+        t = student_quantile(1 - alpha / (left * (2 if side == "both" else 1)), left - 2)
         out.append(Step(i, who, x, statistic, (left - 1) * t / math.sqrt((left - 2 + t * t) * left)))
         after = (left * mean - x) / (left - 1)
         squares -= (x - mean) * (x - after)
@@ -66,14 +68,14 @@ def _rows(steps: list[Step]) -> list[tuple]:
     return [(s.step, s.removed_id, s.removed_value, s.statistic, s.critical, s.statistic > s.critical, found) for s in steps]
 
 
-def run(df: DataFrame, col: str, identity: str, k: int = Outliers.gesd_k, alpha: float = Outliers.gesd_alpha) -> DataFrame:
+def run(df: DataFrame, col: str, identity: str, k: int = Outliers.gesd_k, alpha: float = Outliers.gesd_alpha, side: str = "both") -> DataFrame:
     """The steps of the test over a whole column (``STEPS``). The driver sees
     2k values and one row of moments, whatever the input's size."""
     values = df.select(F.col(col).cast("double").alias("v"), F.col(identity).cast("string").alias("id")).filter("v IS NOT NULL AND NOT isnan(v)")
     m = values.agg(F.count("v").alias("n"), F.avg("v").alias("mean"), F.var_pop("v").alias("var")).first()
     low = [(r["v"], r["id"]) for r in values.orderBy("v", "id").limit(k).collect()]
     high = [(r["v"], r["id"]) for r in values.orderBy(F.desc("v"), "id").limit(k).collect()]
-    steps = tests(low, high, m["n"], m["mean"] or 0.0, (m["var"] or 0.0) * m["n"], k, alpha)
+    steps = tests(low, high, m["n"], m["mean"] or 0.0, (m["var"] or 0.0) * m["n"], k, alpha, side)
     return df.sparkSession.createDataFrame(_rows(steps), STEPS)
 
 
@@ -96,7 +98,7 @@ def run_by(df: DataFrame, col: str, identity: str, by: str, k: int = Outliers.ge
     return ends.join(moments, "grp").groupBy("grp").applyInPandas(one, f"grp string, {STEPS}")
 
 
-def flag(df: DataFrame, col: str, identity: str, k: int = Outliers.gesd_k, alpha: float = Outliers.gesd_alpha) -> DataFrame:
+def flag(df: DataFrame, col: str, identity: str, k: int = Outliers.gesd_k, alpha: float = Outliers.gesd_alpha, side: str = "both") -> DataFrame:
     """``df`` with is_outlier, by identity, so that ties stay apart."""
-    found = run(df, col, identity, k, alpha).filter("step <= n_outliers").select(F.col("removed_id").alias("_id"))
+    found = run(df, col, identity, k, alpha, side).filter("step <= n_outliers").select(F.col("removed_id").alias("_id"))
     return df.join(F.broadcast(found), F.col(identity).cast("string") == F.col("_id"), "left").withColumn("is_outlier", F.col("_id").isNotNull()).drop("_id")
