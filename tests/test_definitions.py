@@ -287,3 +287,15 @@ def test_dense_cells_give_the_same_clusters(spark, eps, least):
     want = {i: ("core", root[i]) if i in core else ("border", min(root[j] for j in near[i] if j in core)) if core & set(near[i]) else ("noise", None) for i in near}
     assert {r["id"]: (r["kind"], r["cluster_id"]) for r in dbscan.fit(df, ["x", "y"], eps, least).collect()} == want
     assert {r["id"] for r in dbscan.noise(df, ["x", "y"], eps, least).collect()} == {i for i, v in want.items() if v[0] == "noise"}
+
+
+def test_readings_that_are_switches_differ(spark):
+    df = values(spark, [-9.0, *[0.1 * i for i in range(30)], 12.0])
+    found = {side: {r["id"] for r in gesd.flag(df, "v", "id", 3, side=side).filter("is_outlier").collect()} for side in ("both", "high", "low")}
+    assert found == {"both": {0, 31}, "high": {31}, "low": {0}}
+    triple = spark.createDataFrame([(i, float(i), 0.0) for i in range(3)], "id long, x double, y double")
+    kinds = {s: {r["kind"] for r in dbscan.fit(triple, ["x", "y"], 1.1, 3, s).collect()} for s in (True, False)}
+    assert kinds == {True: {"core", "border"}, False: {"noise"}}
+    pair = spark.createDataFrame([("abc", "abd")], "a string, b string")
+    assert pair.select(levenshtein_similarity("a", "b")).first()[0] != pair.select(levenshtein_similarity("a", "b", "sum_len")).first()[0]
+    assert uni.mad_flag(values(spark, [1, 2, 3, 4, 5, 9]), "v").filter("is_outlier").count() != uni.mad_flag(values(spark, [1, 2, 3, 4, 5, 9]), "v", scale=1.0).filter("is_outlier").count()
