@@ -71,6 +71,19 @@ def rows_per_task(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
+#: Identifiers (of 8 bytes) that may be broadcast.
+MOST_BROADCAST_IDS = 500_000
+
+
+def without_ids(docs: DataFrame, gone: DataFrame) -> DataFrame:
+    """``docs`` without the rows whose doc_id is in ``gone`` (doc_id). A table
+    of checked size is broadcast; a larger one is joined by shuffling."""
+    ids = cut(gone.select(F.col("doc_id").alias("_gone")))
+    if ids.limit(MOST_BROADCAST_IDS + 1).count() <= MOST_BROADCAST_IDS:
+        ids = F.broadcast(ids)
+    return docs.join(ids, docs["doc_id"] == ids["_gone"], "left_anti")
+
+
 class Scratch:
     """Parquet tables in the shared folder that go when the block ends."""
 

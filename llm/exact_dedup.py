@@ -16,7 +16,7 @@ import math
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from llm.common import ascii_lower, cut, docs_of
+from llm.common import ascii_lower, cut, docs_of, without_ids
 
 
 def digests(docs: DataFrame) -> DataFrame:
@@ -71,5 +71,4 @@ def exact_groups(docs: DataFrame, keep: str = "max", fan_in_bits: int = 3) -> Da
 
 def drop_exact_copies(docs: DataFrame, keep: str = "max") -> DataFrame:
     """The rows of ``docs``, all columns, that stay; copies go."""
-    gone = exact_groups(docs, keep).filter(~F.col("kept")).select(F.col("doc_id").alias("_gone"))
-    return docs.join(gone, docs["doc_id"] == gone["_gone"], "left_anti")
+    return without_ids(docs, exact_groups(docs, keep).filter(~F.col("kept")))

@@ -257,49 +257,62 @@ def learn(docs: DataFrame, rounds: int = 2, vocabulary: str | None = None) -> tu
     return langs, chances
 
 
-def _predict(path: str, langs: list[str], chances: np.ndarray):
+class Predictor:
+    """Scores texts a batch at a time. Parts between white space are looked up;
+    a new part's row is the sum over its letter runs, each scored once."""
+
+    def __init__(self, path: str, langs: list[str], chances: np.ndarray):
+        self.table, self.langs, self.chances = pieces_of(path), langs, chances
+        self.forget()
+
+    def forget(self) -> None:
+        width = len(self.langs) + 1  # likelihoods, then whether it has a letter
+        self.rows, self.known = self.Rows(), np.zeros((0, width))
+        self.words: dict[str, int] = {}
+        self.values = np.zeros((0, width))
+
     class Rows(dict):
-        """Row of each part between white space; new parts queue up. Rows are
-        sums over a part's letter runs, each of which is scored once."""
+        """Row of each part; new parts queue up."""
 
         def __init__(self):
             super().__init__()
             self.new: list[str] = []
-            self.known = np.zeros((0, len(langs) + 1))  # likelihoods, then whether it has a letter
-            self.words: dict[str, int] = {}
-            self.values = np.zeros((0, len(langs) + 1))
 
         def __missing__(self, part: str) -> int:
             self[part] = at = len(self)
             self.new.append(part)
             return at
 
-        def score(self, table: Pieces) -> None:
-            words, owner = letter_runs(self.new)
-            before = len(self.words)
-            place = np.fromiter((self.words.setdefault(w, len(self.words)) for w in words), dtype=np.int64, count=len(words))
-            fresh = list(self.words)[before:]
-            self.values = np.vstack([self.values, np.column_stack([word_likelihoods(fresh, table, chances), [any(map(str.isalpha, w)) for w in fresh]])])
-            values = self.values[place]
-            self.known = np.vstack([self.known, np.column_stack([np.bincount(owner, weights=values[:, k], minlength=len(self.new)) for k in range(values.shape[1])])])
-            self.new = []
+    def _learn_new_parts(self) -> None:
+        words, owner = letter_runs(self.rows.new)
+        before = len(self.words)
+        place = np.fromiter((self.words.setdefault(w, len(self.words)) for w in words), dtype=np.int64, count=len(words))
+        fresh = list(self.words)[before:]
+        self.values = np.vstack([self.values, np.column_stack([word_likelihoods(fresh, self.table, self.chances), [any(map(str.isalpha, w)) for w in fresh]])])
+        values = self.values[place]
+        self.known = np.vstack([self.known, np.column_stack([np.bincount(owner, weights=values[:, k], minlength=len(self.rows.new)) for k in range(values.shape[1])])])
+        self.rows.new = []
+
+    def __call__(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(best language's number, its posterior, whether there is one)."""
+        if len(self.rows) > MOST_WORDS:
+            self.forget()
+        ids = [np.fromiter(map(self.rows.__getitem__, t.lower().split() if t else ()), dtype=np.int64) for t in texts]
+        self._learn_new_parts()
+        sums = np.stack([self.known[own].sum(axis=0) for own in ids]) if ids else np.zeros((0, len(self.langs) + 1))
+        sums, sure = sums[:, :-1], (sums[:, -1] > 0) & bool(self.langs)
+        if not self.langs:
+            return np.zeros(len(ids), dtype=int), np.zeros(len(ids)), sure
+        posterior = 1 / np.exp(sums - sums.max(axis=1, keepdims=True)).sum(axis=1)
+        return sums.argmax(axis=1), np.where(sure, posterior, 0.0), sure
+
 
+def _predict(path: str, langs: list[str], chances: np.ndarray):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table = pieces_of(path)
-        index = Rows()
+        predictor = Predictor(path, langs, chances)
         for part in slices(batches, 256):
-            if len(index) > MOST_WORDS:
-                index = Rows()
-            ids = [np.fromiter(map(index.__getitem__, t.lower().split() if t else ()), dtype=np.int64) for t in part.column(1).to_pylist()]
-            index.score(table)
-            sums = np.stack([index.known[own].sum(axis=0) for own in ids]) if ids else np.zeros((0, len(langs) + 1))
-            sums, lettered = sums[:, :-1], (sums[:, -1] > 0) & bool(langs)
-            best = sums.argmax(axis=1) if langs else np.zeros(len(ids), dtype=int)
-            posterior = 1 / np.exp(sums - sums.max(axis=1, keepdims=True)).sum(axis=1) if langs else np.zeros(len(ids))
-            yield pa.RecordBatch.from_arrays(
-                [part.column(0), pa.array([langs[b] if ok else "und" for b, ok in zip(best, lettered, strict=True)], pa.string()), pa.array(np.where(lettered, posterior, 0.0))],
-                ["doc_id", "lang_pred", "score"],
-            )
+            best, posterior, sure = predictor(part.column(1).to_pylist())
+            yield pa.RecordBatch.from_arrays([part.column(0), pa.array([langs[b] if ok else "und" for b, ok in zip(best, sure, strict=True)], pa.string()), pa.array(posterior)], ["doc_id", "lang_pred", "score"])
 
     return run
 
@@ -326,6 +339,16 @@ def identify(docs: DataFrame, rounds: int = 2) -> DataFrame:
 
 def keep_identified(docs: DataFrame, least: float = 0.5) -> DataFrame:
     """The rows of ``docs``, all columns, whose language is found with a
-    posterior of at least ``least``."""
-    gone = identify(docs).filter((F.col("lang_pred") == "und") | (F.col("score") < least)).select(F.col("doc_id").alias("_gone"))
-    return docs.join(gone, docs["doc_id"].cast("long") == gone["_gone"], "left_anti")
+    posterior of at least ``least``. Rows are judged where they are read, so
+    nothing is shuffled for it."""
+    path = default_vocabulary()
+    model = learn(docs.filter(~held_out()))
+    text = docs.columns.index("text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        predictor = Predictor(path, *model)
+        for part in slices(batches, 256):
+            _, posterior, sure = predictor(part.column(text).to_pylist())
+            yield part.filter(pa.array(sure & (posterior >= least)))
+
+    return docs.mapInArrow(run, docs.schema)

@@ -27,7 +27,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from llm.common import as_bytes, cut, docs_of, slices
+from llm.common import as_bytes, cut, docs_of, slices, without_ids
 from llm.graph import components
 
 SEED = 42
@@ -157,5 +157,4 @@ def near_duplicates(docs: DataFrame, shingle: int = 3, most_in_key: int = 32) ->
 
 def drop_near_copies(docs: DataFrame) -> DataFrame:
     """The rows of ``docs``, all columns, with one document of each group."""
-    gone = near_duplicates(docs).filter("doc_id <> component_id").select(F.col("doc_id").alias("_gone"))
-    return docs.join(gone, docs["doc_id"] == gone["_gone"], "left_anti")
+    return without_ids(docs, near_duplicates(docs).filter("doc_id <> component_id"))
