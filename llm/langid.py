@@ -127,9 +127,77 @@ def _by_length(words: list[str]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
                 yield part, np.hstack([np.full((len(part), 1), ord(START), dtype=np.uint32), codes])
 
 
+#: Words up to this length (with the word start) share the work of their prefixes.
+SHARED_LENGTH = 33
+
+
 def word_likelihoods(words: list[str], table: Pieces, chances: np.ndarray) -> np.ndarray:
-    """Natural log likelihood of each word under each column of ``chances``
-    (pieces x languages), summed over all segmentations."""
+    """Natural log likelihood of each different word under each column of
+    ``chances`` (pieces x languages), summed over all segmentations."""
+    out = np.zeros((len(words), chances.shape[1]))
+    usual = [i for i, w in enumerate(words) if len(w) < SHARED_LENGTH]
+    if usual:
+        out[usual] = _shared_likelihoods([words[i] for i in usual], table, chances)
+    if len(usual) < len(words):
+        long = [i for i, w in enumerate(words) if len(w) >= SHARED_LENGTH]
+        out[long] = _long_likelihoods([words[i] for i in long], table, chances)
+    return out
+
+
+def _shared_likelihoods(words: list[str], table: Pieces, chances: np.ndarray) -> np.ndarray:
+    """Forward sums over the prefixes of sorted words: what words have in
+    common at their beginning is computed once."""
+    n, width = len(words), chances.shape[1]
+    order = sorted(range(n), key=words.__getitem__)
+    lengths = np.fromiter((len(words[i]) for i in order), dtype=np.int64, count=n) + 1
+    longest = int(lengths.max())
+    text = "".join((START + words[i]).ljust(longest, "\0") for i in order)
+    codes = np.frombuffer(text.encode("utf-32-le"), dtype=np.uint32).reshape(n, longest)
+    mixed = np.ascontiguousarray(_mix(codes).T)
+    common = np.zeros(n, dtype=np.int64)
+    if n > 1:
+        differ = codes[1:] != codes[:-1]
+        common[1:] = np.where(differ.any(axis=1), differ.argmax(axis=1), longest)
+    common[0] = -1
+    # Level e: the different prefixes of e characters, by their first word.
+    first, group, parent = [np.zeros(1, dtype=np.int64)], [np.zeros(n, dtype=np.int64)], [None]
+    for e in range(1, longest + 1):
+        begins = (lengths >= e) & (common < e)
+        first.append(np.flatnonzero(begins))
+        parent.append(group[-1][first[-1]])
+        group.append(np.cumsum(begins) - 1)
+    forward = [np.zeros((len(f), width)) for f in first]
+    forward[0][:] = 1
+    for start in range(longest):
+        forward[start + 1] += forward[start][parent[start + 1]] * UNKNOWN
+        rows = np.arange(len(first[start + 1]))
+        hashes = mixed[start][first[start + 1]]
+        for end in range(start + 1, longest + 1):
+            found = table.find(hashes)
+            whole = np.flatnonzero(found >= 0)
+            if len(whole):
+                at = rows[whole]
+                forward[end][at] += forward[start][group[start][first[end][at]]] * chances[found[whole]]
+            live = np.flatnonzero(found != -1)
+            if not len(live) or end == longest:
+                break
+            low, high = np.searchsorted(parent[end + 1], rows[live]), np.searchsorted(parent[end + 1], rows[live], "right")
+            counts = high - low
+            rows = np.arange(int(counts.sum())) + np.repeat(low - np.cumsum(counts) + counts, counts)
+            hashes = np.repeat(hashes[live], counts) * _STEP + mixed[end][first[end + 1][rows]]
+            if not len(rows):
+                break
+    out = np.zeros((n, width))
+    for e in range(1, longest + 1):
+        here = np.flatnonzero(lengths == e)
+        out[here] = forward[e][group[e][here]]
+    result = np.zeros((n, width))
+    result[order] = np.log(out)
+    return result
+
+
+def _long_likelihoods(words: list[str], table: Pieces, chances: np.ndarray) -> np.ndarray:
+    """The same for words of any length, those of one length at a time."""
     out = np.zeros((len(words), chances.shape[1]))
     for part, codes in _by_length(words):
         n, length = codes.shape
@@ -193,7 +261,7 @@ def expected_counts(words: list[str], weights: np.ndarray, table: Pieces, chance
 
 def letter_runs(parts: list[str]) -> tuple[list[str], np.ndarray]:
     """All letter runs of text parts, and which part each stands in."""
-    runs = [WORD.findall(p) for p in parts]
+    runs = [[p] if p.isalpha() else WORD.findall(p) for p in parts]
     return [w for own in runs for w in own], np.repeat(np.arange(len(runs)), [len(own) for own in runs])
 
 
