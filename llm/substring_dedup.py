@@ -33,9 +33,9 @@ from llm.common import Scratch, as_bytes, cut, docs_of, slices
 
 WINDOW, ANCHOR = 50, 16
 #: Words worked on at once by a task (a longer document is taken as a whole).
-CHUNK = 300_000
+CHUNK = 200_000
 #: Hashes of words that a worker remembers.
-MOST_REMEMBERED = 300_000
+MOST_REMEMBERED = 200_000
 _BASE = np.uint64(0x9E3779B97F4A7C15)
 _INVERSE = np.uint64(pow(int(_BASE), -1, 1 << 64))
 
