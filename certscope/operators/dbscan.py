@@ -137,11 +137,11 @@ def _dense_links(points: DataFrame, cols: list[str], eps: float) -> DataFrame:
         right = boxes.select(F.col("cell").alias("cb"), F.col("old").alias("b"), F.col("new").alias("nb"))
         halved = open_.join(left, ["ca", "a"]).join(right, ["cb", "b"]).select("ca", "cb", F.col("na").alias("a"), F.col("nb").alias("b"))
         halved = cut(halved.filter(squared(-1, size) <= eps * eps))
-        decided = cut(halved.filter(squared(1, size) <= eps * eps).select("ca", "cb").distinct())
-        links = links.unionByName(decided)
-        open_ = cut(halved.join(decided, ["ca", "cb"], "left_anti"))
-        if open_.isEmpty():
+        if halved.isEmpty():
             return links
+        decided = halved.filter(squared(1, size) <= eps * eps).select("ca", "cb").distinct()
+        links = links.unionByName(decided)
+        open_ = halved.join(decided, ["ca", "cb"], "left_anti")
     size = side / 2**HALVINGS
     placed = own.select("cell", _box(cols, size).alias("box"), F.struct(*cols).alias("p"))
     left = placed.select(F.col("cell").alias("ca"), F.col("box").alias("a"), F.col("p").alias("pa"))
