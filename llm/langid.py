@@ -30,6 +30,8 @@ UNKNOWN = 1e-8
 SMOOTHING = 0.01
 #: Words held at once by a task, of all languages, before it works them off.
 MOST_WORDS = 250_000
+#: Words of a language over which a recursion runs at once.
+LOT = 60_000
 _STEP = np.uint64(0x9E3779B97F4A7C15)
 _ALL = (1 << 64) - 1
 
@@ -289,12 +291,23 @@ def _expectation(path: str, langs: list[str], chances: np.ndarray):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = pieces_of(path)
         totals = np.zeros((len(table.texts), len(langs)))
+        held: dict[str, tuple[list[str], list[int]]] = {x: ([], []) for x in langs}
+
+        def work_off(k: int) -> None:
+            words, n = held[langs[k]]
+            totals[:, k] += expected_counts(words, np.array(n, dtype=float), table, chances[:, k])
+            held[langs[k]] = ([], [])
+
         for batch in batches:
-            lang, words, n = np.array(batch.column(0).to_pylist()), np.array(batch.column(1).to_pylist(), dtype=object), batch.column(2).to_numpy()
+            for lang, word, n in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                words, numbers = held[lang]
+                words.append(word)
+                numbers.append(n)
             for k, own in enumerate(langs):
-                rows = np.flatnonzero(lang == own)
-                if len(rows):
-                    totals[:, k] += expected_counts(words[rows].tolist(), n[rows].astype(float), table, chances[:, k])
+                if len(held[own][0]) > LOT:
+                    work_off(k)
+        for k in range(len(langs)):
+            work_off(k)
         for k, own in enumerate(langs):
             used = np.flatnonzero(totals[:, k])
             yield pa.RecordBatch.from_arrays([pa.array([own] * len(used), pa.string()), pa.array(used), pa.array(totals[used, k])], ["lang", "piece", "n"])
