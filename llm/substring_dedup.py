@@ -175,12 +175,14 @@ def repeated_spans(docs: DataFrame, window: int = WINDOW, anchor: int = ANCHOR)
         several = scratch.put(edges.groupBy("a").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi")).filter("lo < hi").select("a"), "several")
         repeated = scratch.put(edges.join(several, "a"), "repeated")
         scratch.drop("edges")
-        merged = scratch.put(repeated.groupBy("a", "v").agg(F.min(F.struct("doc_id", "at")).alias("first")).select("a", "v", F.col("first.doc_id").alias("m"), F.col("first.at").alias("at")), "merged")
+        merged = scratch.put(repeated.groupBy("a", "v").agg(F.min("doc_id").alias("m")), "merged")
         length = F.expr(f"(at >> 12 & 4095) + {window - 1}")
-        whole = repeated.join(merged.select("a", "v", "m"), ["a", "v"]).filter("doc_id > m").select("doc_id", (F.expr("at >> 24") * 4096 + length).alias("span"))
-        # Representatives of anchors at which paths differ, back at their sources.
+        whole = repeated.join(merged, ["a", "v"]).filter("doc_id > m").select("doc_id", (F.expr("at >> 24") * 4096 + length).alias("span"))
+        # Representatives of anchors at which paths differ, back at their
+        # sources: at each place where the document has the path.
         branching = scratch.put(merged.groupBy("a").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("a"), "branching")
-        wanted = merged.join(branching, "a").groupBy(F.col("m").alias("doc_id")).agg(F.collect_list(F.struct("a", "at")).alias("wanted"))
+        several_ways = merged.join(branching, "a").withColumnRenamed("m", "doc_id")
+        wanted = repeated.join(several_ways, ["a", "v", "doc_id"]).groupBy("doc_id").agg(F.collect_list(F.struct("a", "at")).alias("wanted"))
         source = docs.join(wanted, "doc_id").select("doc_id", "text", "wanted")
         windows = scratch.put(source.mapInArrow(_windows(window), "key long, own long, doc_id long, start long"), "windows")
         shared = scratch.put(windows.groupBy("key", "own").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi")).filter("lo < hi").select("key", "own", "lo"), "shared")

@@ -178,3 +178,13 @@ def test_substrings_awkward_rows(spark):
     assert substring_dedup.remove_repeats(empty(spark)).count() == 0
     out = substring_dedup.without_repeats(awkward(spark))
     assert out.columns == awkward(spark).columns and out.count() == len(awkward_rows())
+
+
+def test_substrings_repeated_inside_one_document(spark):
+    """A passage of a smaller document stands in every repeat of a section."""
+    r = random.Random(11)
+    part = lambda n: [f"w{r.randrange(100_000)}" for _ in range(n)]
+    a, b, c, d, p = part(30), part(30), part(30), part(30), part(120)
+    rows = [(1, a + p + b), (2, (c + p + d) * 2), (3, c + p + d), (4, (d + p[:60]) * 3)]
+    rows = [(i, " ".join(w)) for i, w in rows]
+    assert spans_of(spark, spark.createDataFrame(rows, "doc_id long, text string")) == brute_spans(rows)
