@@ -2,22 +2,28 @@
 
 from __future__ import annotations
 
+import tempfile
 import uuid
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
 def shared_dir(spark: SparkSession) -> str:
     """Folder that driver and executors share: the session's
-    ``spark.checkpoint.dir``; where that is unset (tests) one under /tmp."""
-    context = spark.sparkContext._jsc.sc()
-    if not context.getCheckpointDir().isDefined():
+    ``spark.checkpoint.dir``. Where that is unset a session of one machine
+    (tests) takes a temporary folder; a cluster is refused."""
+    context = spark.sparkContext
+    if not context._jsc.sc().getCheckpointDir().isDefined():
         configured = spark.conf.get("spark.checkpoint.dir", None)
-        spark.sparkContext.setCheckpointDir(configured or "/tmp/checkpoints/certscope")
-    return context.getCheckpointDir().get()
+        if configured is None and context.master.split("[")[0] != "local":
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
+        context.setCheckpointDir(configured or f"{tempfile.gettempdir()}/checkpoints/certscope")
+    return context._jsc.sc().getCheckpointDir().get()
 
 
 def cut(df: DataFrame) -> DataFrame:
@@ -49,11 +55,35 @@ def as_bytes(column: pa.Array) -> list[bytes | None]:
     return column.cast(kind).to_pylist()
 
 
-def slices(batches: Iterator[pa.RecordBatch], rows: int = 256) -> Iterator[pa.RecordBatch]:
-    """Cut Arrow batches so that memory follows a few documents, not a batch."""
+#: Bytes of texts (or of lists) that a slice holds at most, one long row aside.
+MOST_SLICE_BYTES = 4 << 20
+
+
+def _row_bytes(batch: pa.RecordBatch) -> np.ndarray:
+    total = np.full(batch.num_rows, 16, dtype=np.int64)
+    for column in batch.columns:
+        kind = column.type
+        if pa.types.is_string(kind) or pa.types.is_large_string(kind) or pa.types.is_binary(kind) or pa.types.is_large_binary(kind):
+            sizes, unit = pc.binary_length(column), 1
+        elif pa.types.is_list(kind) or pa.types.is_large_list(kind):
+            sizes, unit = pc.list_value_length(column), 16
+        else:
+            continue
+        total += unit * pc.fill_null(sizes, 0).to_numpy(zero_copy_only=False).astype(np.int64)
+    return total
+
+
+def slices(batches: Iterator[pa.RecordBatch], rows: int = 256, most_bytes: int = MOST_SLICE_BYTES) -> Iterator[pa.RecordBatch]:
+    """Cut Arrow batches so that memory follows a few documents, not a batch:
+    at most so many rows, and so many bytes unless one row alone has more."""
     for batch in batches:
-        for at in range(0, batch.num_rows, rows):
-            yield batch.slice(at, rows)
+        ends = np.cumsum(_row_bytes(batch))
+        at, before = 0, 0
+        while at < batch.num_rows:
+            stop = int(np.searchsorted(ends, before + most_bytes, "right"))
+            stop = min(max(stop, at + 1), at + rows, batch.num_rows)
+            yield batch.slice(at, stop - at)
+            at, before = stop, int(ends[stop - 1])
 
 
 def ascii_lower(column):
@@ -67,21 +97,37 @@ def ascii_lower(column):
     return F.when(rest == F.lower(rest), F.lower(column)).otherwise(F.translate(column, upper, lower))
 
 
-def rows_per_task(spark: SparkSession) -> int:
-    return int(spark.conf.get("spark.sql.shuffle.partitions"))
-
-
 #: Identifiers (of 8 bytes) that may be broadcast.
 MOST_BROADCAST_IDS = 500_000
 
 
-def without_ids(docs: DataFrame, gone: DataFrame) -> DataFrame:
-    """``docs`` without the rows whose doc_id is in ``gone`` (doc_id). A table
-    of checked size is broadcast; a larger one is joined by shuffling."""
-    ids = cut(gone.select(F.col("doc_id").alias("_gone")))
-    if ids.limit(MOST_BROADCAST_IDS + 1).count() <= MOST_BROADCAST_IDS:
-        ids = F.broadcast(ids)
-    return docs.join(ids, docs["doc_id"] == ids["_gone"], "left_anti")
+def small_or_plain(ids: DataFrame) -> DataFrame:
+    """A checkpointed table of identifiers, marked for broadcast where its
+    size was checked to be small; a larger one is joined by shuffling."""
+    return F.broadcast(ids) if ids.limit(MOST_BROADCAST_IDS + 1).count() <= MOST_BROADCAST_IDS else ids
+
+
+def numbered(docs: DataFrame) -> tuple[DataFrame, str, bool]:
+    """(docs with an identifier of its own for every row, that column's name,
+    whether rows share or lack a doc_id).
+
+    Where every doc_id is there once, it is the identifier and nothing is
+    copied. Otherwise the table is checkpointed once with row numbers, and all
+    that follows reads this copy."""
+    name = "_row"
+    while name in docs.columns:
+        name += "_"
+    ids = docs.select(docs["doc_id"].cast("long").alias("id"))
+    if ids.groupBy("id").agg(F.count(F.lit(1)).alias("n")).filter("n > 1 OR id IS NULL").limit(1).count():
+        return cut(docs.withColumn(name, F.monotonically_increasing_id())), name, True
+    return docs.withColumn(name, docs["doc_id"].cast("long")), name, False
+
+
+def without_rows(rows: DataFrame, name: str, gone: DataFrame) -> DataFrame:
+    """``rows`` without those whose identifier is in ``gone`` (row), and
+    without the identifier. A table of checked size is broadcast."""
+    ids = small_or_plain(cut(gone.select(F.col("row").alias("_gone"))))
+    return rows.join(ids, rows[name] == ids["_gone"], "left_anti").drop(name)
 
 
 class Scratch:

@@ -145,7 +145,8 @@ def near_duplicates(docs: DataFrame, shingle: int = 3, most_in_key: int = 32) ->
     Copies meet as one fingerprint before any pairing. Defined cases: null and
     empty texts have fingerprint zero and link like any other; rows with a
     null doc_id belong to their component without naming it; repeated rows
-    stay repeated; an empty table gives no rows."""
+    stay repeated; a very long text is hashed whole, one at a time; columns of
+    other names are ignored; an empty table gives no rows."""
     rows = cut(docs_of(docs).mapInArrow(_fingerprints(shingle), "doc_id long, fp long"))
     prints = cut(rows.groupBy("fp").agg(F.min("doc_id").alias("first")))
     roots = components(close_pairs(prints, most_in_key)).select(F.col("node").alias("fp"), "root")

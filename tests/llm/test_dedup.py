@@ -46,6 +46,29 @@ def test_exact_empty_table_and_drop(spark):
     assert {1, 0} & {r["doc_id"] for r in left.collect()} == set()
 
 
+def test_exact_rows_that_share_or_lack_a_doc_id(spark):
+    """No text is lost, whatever the ids; of each text exactly one row stays."""
+    rows = [(5, "a"), (5, "unique"), (9, "A"), (None, "a"), (None, "alone"), (9, "a"), (7, ""), (7, None), (None, "b"), (None, "B")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(5)
+    left = [tuple(r) for r in exact_dedup.drop_exact_copies(docs).collect()]
+    assert sorted((ascii_lower(t), i) for i, t in left if i is not None) == [(b"", 7), (b"a", 9), (b"unique", 5)]
+    assert sorted(ascii_lower(t) for i, t in left if i is None) == [b"alone", b"b"]
+    left = [tuple(r) for r in exact_dedup.drop_exact_copies(docs, keep="min").collect()]
+    assert sorted((ascii_lower(t), i) for i, t in left if i is not None) == [(b"", 7), (b"a", 5), (b"unique", 5)]
+
+
+def test_exact_rounds_merge_sorted_runs(spark):
+    """Each round sorts its ranges and melts neighbours without hashing."""
+    rows = spark.range(100).selectExpr("id", "unhex(sha2(cast(id % 7 as string), 256)) AS digest", "id % 7 AS second", "1L AS n_bytes", "cast(id % 20 as int) AS run")
+    out = exact_dedup.merge_runs(rows, 20, "max", 1)
+    assert sorted((r["keep_id"], r["group_size"]) for r in out.collect()) == sorted((max(i for i in range(100) if i % 7 == k), sum(i % 7 == k for i in range(100))) for k in range(7))
+    level = rows.repartitionByRange(3, "run", "digest").sortWithinPartitions("run", *exact_dedup.SAME)
+    from pyspark.sql import functions as F
+
+    plan = level.groupBy("run", *exact_dedup.SAME).agg(F.max(F.struct("id")).alias("k"))._jdf.queryExecution().executedPlan().toString()
+    assert "SortAggregate" in plan and "HashAggregate" not in plan and plan.count("Exchange") == 1
+
+
 def brute_fingerprint(text):
     words = ascii_lower(text).split()
     if not words:
