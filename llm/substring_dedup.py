@@ -29,7 +29,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from llm.common import Scratch, as_bytes, cut, docs_of, slices
+from llm.common import Scratch, as_bytes, cut, numbered, slices
 
 WINDOW, ANCHOR = 50, 16
 #: Words worked on at once by a task (a longer document is taken as a whole).
@@ -117,36 +117,40 @@ def _long(x: np.ndarray) -> pa.Array:
     return pa.array(x.astype(np.uint64).view(np.int64))
 
 
-def _edges(window: int, anchor: int):
-    def flush(ids: list[int], parts: list[np.ndarray]) -> pa.RecordBatch:
+def _edges(window: int, anchor: int, shared: bool):
+    def flush(rows: list[int], ids: list[int], parts: list[np.ndarray]) -> pa.RecordBatch:
         lengths = np.array([len(p) for p in parts])
         doc, begin, n, place, a, v = paths(np.concatenate(parts), lengths, window, anchor)
-        return pa.RecordBatch.from_arrays([_long(a), _long(v), pa.array(np.array(ids, dtype=np.int64)[doc]), pa.array(begin << 24 | n << 12 | place)], ["a", "v", "doc_id", "at"])
+        columns = {"a": _long(a), "v": _long(v), "row": pa.array(np.array(rows, dtype=np.int64)[doc]), "at": pa.array(begin << 24 | n << 12 | place)}
+        if shared:
+            columns["doc_id"] = pa.array(np.array(ids, dtype=np.int64)[doc])
+        return pa.RecordBatch.from_pydict(columns)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        ids, parts, held = [], [], 0
+        rows, ids, parts, held = [], [], [], 0
         for part in slices(batches, 64):
-            for doc_id, text in zip(part.column(0).to_pylist(), as_bytes(part.column(1)), strict=True):
+            for row, doc_id, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), as_bytes(part.column(2)), strict=True):
                 words = (text or b"").split()
                 if doc_id is None or len(words) < window:
                     continue
+                rows.append(row)
                 ids.append(doc_id)
                 parts.append(word_hashes(words))
                 held += len(words)
                 if held >= CHUNK:
-                    yield flush(ids, parts)
-                    ids, parts, held = [], [], 0
-        if ids:
-            yield flush(ids, parts)
+                    yield flush(rows, ids, parts)
+                    rows, ids, parts, held = [], [], [], 0
+        if rows:
+            yield flush(rows, ids, parts)
 
     return run
 
 
-def _windows(window: int):
+def _windows(window: int, shared: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in slices(batches, 32):
-            columns = [[], [], [], []]
-            for doc_id, text, wanted in zip(part.column(0).to_pylist(), as_bytes(part.column(1)), part.column(2), strict=True):
+            columns = [[], [], [], [], []]
+            for number, doc_id, text, wanted in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), as_bytes(part.column(2)), part.column(3), strict=True):
                 x = word_hashes((text or b"").split())
                 prefix = prefix_of(_mix(x))
                 a = wanted.values.field("a").to_numpy().view(np.uint64)
@@ -156,38 +160,40 @@ def _windows(window: int):
                 step = np.arange(len(row)) - np.repeat(np.cumsum(n) - n, n)
                 start = begin[row] + step
                 key = _mix(a[row] + (place[row] - step).astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93))
-                for c, values in zip(columns, (key, span_hashes(prefix, start, start + window), np.full(len(row), doc_id), start), strict=True):
+                for c, values in zip(columns, (key, span_hashes(prefix, start, start + window), np.full(len(row), number), start, np.full(len(row), doc_id)), strict=True):
                     c.append(values)
-            key, own, doc, start = (np.concatenate(c) for c in columns)
-            yield pa.RecordBatch.from_arrays([_long(key), _long(own), pa.array(doc), pa.array(start)], ["key", "own", "doc_id", "start"])
+            key, own, number, start, doc = (np.concatenate(c) for c in columns)
+            found = {"key": _long(key), "own": _long(own), "row": pa.array(number), "start": pa.array(start)}
+            yield pa.RecordBatch.from_pydict(found | ({"doc_id": pa.array(doc)} if shared else {}))
 
     return run
 
 
-def repeated_spans(docs: DataFrame, window: int = WINDOW, anchor: int = ANCHOR) -> DataFrame:
-    """(doc_id, spans): for each document with something to remove the word
-    spans, packed as 4096 * start + length, that windows cover whose words
-    also start in a document with a smaller doc_id. A document's spans are at
-    most as many as its windows."""
-    docs = docs_of(docs)
+def repeated_spans(docs: DataFrame, shared: bool, window: int = WINDOW, anchor: int = ANCHOR) -> DataFrame:
+    """(row, spans) from (row, doc_id, text): for each row with something to
+    remove the word spans, packed as 4096 * start + length, that windows cover
+    whose words also start in a document with a smaller doc_id. A row's spans
+    are at most as many as its windows. Where no rows are ``shared``, row and
+    doc_id are the same and only one of them travels."""
+    doc, more = ("doc_id", ", doc_id long") if shared else ("row", "")
     with Scratch(docs.sparkSession, "spans") as scratch:
-        edges = scratch.put(docs.mapInArrow(_edges(window, anchor), "a long, v long, doc_id long, at long"), "edges")
-        several = scratch.put(edges.groupBy("a").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi")).filter("lo < hi").select("a"), "several")
+        edges = scratch.put(docs.mapInArrow(_edges(window, anchor, shared), "a long, v long, row long, at long" + more), "edges")
+        several = scratch.put(edges.groupBy("a").agg(F.min(doc).alias("lo"), F.max(doc).alias("hi")).filter("lo < hi").select("a"), "several")
         repeated = scratch.put(edges.join(several, "a"), "repeated")
         scratch.drop("edges")
-        merged = scratch.put(repeated.groupBy("a", "v").agg(F.min("doc_id").alias("m")), "merged")
+        merged = scratch.put(repeated.groupBy("a", "v").agg(F.min(doc).alias("m")), "merged")
         length = F.expr(f"(at >> 12 & 4095) + {window - 1}")
-        whole = repeated.join(merged, ["a", "v"]).filter("doc_id > m").select("doc_id", (F.expr("at >> 24") * 4096 + length).alias("span"))
+        whole = repeated.join(merged, ["a", "v"]).filter(F.col(doc) > F.col("m")).select("row", (F.expr("at >> 24") * 4096 + length).alias("span"))
         # Representatives of anchors at which paths differ, back at their
         # sources: at each place where the document has the path.
         branching = scratch.put(merged.groupBy("a").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("a"), "branching")
-        several_ways = merged.join(branching, "a").withColumnRenamed("m", "doc_id")
-        wanted = repeated.join(several_ways, ["a", "v", "doc_id"]).groupBy("doc_id").agg(F.collect_list(F.struct("a", "at")).alias("wanted"))
-        source = docs.join(wanted, "doc_id").select("doc_id", "text", "wanted")
-        windows = scratch.put(source.mapInArrow(_windows(window), "key long, own long, doc_id long, start long"), "windows")
-        shared = scratch.put(windows.groupBy("key", "own").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi")).filter("lo < hi").select("key", "own", "lo"), "shared")
-        single = windows.join(shared, ["key", "own"]).filter("doc_id > lo").select("doc_id", (F.col("start") * 4096 + window).alias("span"))
-        return cut(whole.unionByName(single).groupBy("doc_id").agg(F.collect_list("span").alias("spans")))
+        several_ways = merged.join(branching, "a").withColumnRenamed("m", doc)
+        wanted = repeated.join(several_ways, ["a", "v", doc]).groupBy("row").agg(F.collect_list(F.struct("a", "at")).alias("wanted"))
+        source = docs.join(wanted, "row").select("row", "doc_id", "text", "wanted")
+        windows = scratch.put(source.mapInArrow(_windows(window, shared), "key long, own long, row long, start long" + more), "windows")
+        shared_windows = scratch.put(windows.groupBy("key", "own").agg(F.min(doc).alias("lo"), F.max(doc).alias("hi")).filter("lo < hi").select("key", "own", "lo"), "shared")
+        single = windows.join(shared_windows, ["key", "own"]).filter(F.col(doc) > F.col("lo")).select("row", (F.col("start") * 4096 + window).alias("span"))
+        return cut(whole.unionByName(single).groupBy("row").agg(F.collect_list("span").alias("spans")))
 
 
 def _kept(words: list[bytes], spans: np.ndarray | None) -> list[bytes]:
@@ -204,14 +210,21 @@ def _kept(words: list[bytes], spans: np.ndarray | None) -> list[bytes]:
 def _cut_out(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for part in slices(batches):
         rows = [[], [], [], []]
-        for text, spans in zip(as_bytes(part.column(1)), part.column(2), strict=True):
+        for text, spans in zip(as_bytes(part.column(2)), part.column(3), strict=True):
             words = (text or b"").split()
             kept = _kept(words, spans.values.to_numpy() if spans.is_valid else None)
             joined = b" ".join(kept)
             changed = len(kept) < len(words)
             for c, value in zip(rows, (len(words), len(words) - len(kept), hashlib.sha256(joined).hexdigest(), joined.decode() if changed else None), strict=True):
                 c.append(value)
-        yield pa.RecordBatch.from_arrays([part.column(0), *(pa.array(c, t) for c, t in zip(rows, (pa.int64(), pa.int64(), pa.string(), pa.string()), strict=True))], ["doc_id", "n_words", "n_removed", "kept_sha256", "new_text"])
+        yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), *(pa.array(c, t) for c, t in zip(rows, (pa.int64(), pa.int64(), pa.string(), pa.string()), strict=True))], ["row", "doc_id", "n_words", "n_removed", "kept_sha256", "new_text"])
+
+
+CUT_OUT = "row long, doc_id long, n_words long, n_removed long, kept_sha256 string, new_text string"
+
+
+def _rows_of(numbered_docs: DataFrame, name: str) -> DataFrame:
+    return numbered_docs.select(F.col(name).alias("row"), numbered_docs["doc_id"].cast("long").alias("doc_id"), numbered_docs["text"].alias("text"))
 
 
 def remove_repeats(docs: DataFrame, window: int = WINDOW, anchor: int = ANCHOR) -> DataFrame:
@@ -219,21 +232,28 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, anchor: int = ANCHOR)
     (the kept words joined by one space; null where nothing was removed).
 
     Windows are judged on the input. A null text has no words; texts shorter
-    than a window stay whole; a null doc_id loses nothing and makes no other
-    lose anything; rows that share a doc_id count as one document; an empty
-    table gives no rows."""
-    spans = repeated_spans(docs, window, anchor)
-    return docs_of(docs).join(spans, "doc_id", "left").select("doc_id", "text", "spans").mapInArrow(_cut_out, "doc_id long, n_words long, n_removed long, kept_sha256 string, new_text string")
+    than a window stay whole; a very long text is held as a whole by its task,
+    one at a time; a null doc_id loses nothing and makes no other lose
+    anything; rows that share a doc_id are texts of their own, none of which
+    makes another of them lose anything; columns of other names are ignored;
+    an empty table gives no rows."""
+    numbered_docs, name, shared = numbered(docs)
+    rows = _rows_of(numbered_docs, name)
+    spans = repeated_spans(rows, shared, window, anchor)
+    return rows.join(spans, "row", "left").select("row", "doc_id", "text", "spans").mapInArrow(_cut_out, CUT_OUT).drop("row")
 
 
 def without_repeats(docs: DataFrame) -> DataFrame:
     """``docs`` with all its columns, repeated spans cut out of ``text`` and
-    ``n_chars`` following it; untouched texts stay as they are."""
-    new = remove_repeats(docs).filter("n_removed > 0").select(F.col("doc_id").alias("_id"), "new_text")
-    out = docs.join(new, docs["doc_id"] == new["_id"], "left")
-    changed, cut_text = new["_id"].isNotNull(), new["new_text"]
-    text = F.when(changed, cut_text).otherwise(docs["text"])
-    columns = {"text": text}
+    ``n_chars`` following it; untouched texts stay as they are. Cases as in
+    ``remove_repeats``; no row goes."""
+    numbered_docs, name, shared = numbered(docs)
+    rows = _rows_of(numbered_docs, name)
+    changed_rows = rows.join(repeated_spans(rows, shared), "row")
+    new = changed_rows.select("row", "doc_id", "text", "spans").mapInArrow(_cut_out, CUT_OUT).filter("n_removed > 0").select(F.col("row").alias("_id"), F.col("new_text").alias("_cut"))
+    out = numbered_docs.join(new, numbered_docs[name] == new["_id"], "left")
+    changed, cut_text = new["_id"].isNotNull(), new["_cut"]
+    columns = {"text": F.when(changed, cut_text).otherwise(numbered_docs["text"])}
     if "n_chars" in docs.columns:
-        columns["n_chars"] = F.when(changed, F.length(cut_text).cast("long")).otherwise(docs["n_chars"])
-    return out.select([columns[c].alias(c) if c in columns else docs[c] for c in docs.columns])
+        columns["n_chars"] = F.when(changed, F.length(cut_text).cast("long")).otherwise(numbered_docs["n_chars"])
+    return out.select([columns[c].alias(c) if c in columns else numbered_docs[c] for c in docs.columns])

@@ -198,6 +198,7 @@ def test_substrings_awkward_rows(spark):
     got = spans_of(spark, awkward(spark))
     want = brute_spans([r[:2] for r in awkward_rows()[:15]])
     assert want <= got and {g[0] for g in got - want} == {None}
+    assert substring_dedup.remove_repeats(awkward(spark)).count() == len(awkward_rows())
     assert substring_dedup.remove_repeats(empty(spark)).count() == 0
     out = substring_dedup.without_repeats(awkward(spark))
     assert out.columns == awkward(spark).columns and out.count() == len(awkward_rows())
@@ -211,3 +212,28 @@ def test_substrings_repeated_inside_one_document(spark):
     rows = [(1, a + p + b), (2, (c + p + d) * 2), (3, c + p + d), (4, (d + p[:60]) * 3)]
     rows = [(i, " ".join(w)) for i, w in rows]
     assert spans_of(spark, spark.createDataFrame(rows, "doc_id long, text string")) == brute_spans(rows)
+
+
+def test_substrings_rows_that_share_or_lack_a_doc_id(spark):
+    """Rows of one doc_id are texts of their own and lose nothing to each
+    other; spans of one are never cut out of the other."""
+    r = random.Random(12)
+    part = lambda n: [f"w{r.randrange(100_000)}" for _ in range(n)]
+    p, q = part(160), part(400)
+    edited = p[:]
+    edited[80] = "edit"
+    rows = [(1, p), (2, part(20) + p), (2, q), (2, part(10) + edited + part(5)), (3, q[:100]), (3, q[:100]), (None, p), (None, part(60))]
+    rows = [(i, " ".join(w)) for i, w in rows]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = sorted(((x["doc_id"], x["n_words"], x["n_removed"]) for x in substring_dedup.remove_repeats(docs).collect()), key=str)
+    want = []
+    for i, t in rows:
+        words = t.split()
+        gone = [False] * len(words)
+        for j in range(len(words) - 49):
+            if i is not None and any(k is not None and k < i and (" " + " ".join(words[j : j + 50]) + " ") in f" {u} " for k, u in rows):
+                gone[j : j + 50] = [True] * 50
+        want.append((i, len(words), sum(gone)))
+    assert got == sorted(want, key=str)
+    left = substring_dedup.without_repeats(docs).collect()
+    assert sorted(((x["doc_id"], len(x["text"].split())) for x in left), key=str) == sorted(((i, n - gone) for i, n, gone in want), key=str)
