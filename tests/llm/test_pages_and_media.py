@@ -119,13 +119,11 @@ def test_url_plan_is_native(spark):
 def library():
     from tokenizers import Tokenizer
 
-    tokenizer = Tokenizer.from_file(packing.default_tokenizer())
-    tokenizer.encode_special_tokens = True
-    return tokenizer
+    return Tokenizer.from_file(packing.default_tokenizer())
 
 
 def test_ids_equal_the_tokenizer_library(spark, library):
-    texts = [r["text"] for r in table(spark, SF, "documents").select("text").collect()] + [r[1] or "" for r in awkward_rows()] + ["a<|endoftext|> b", "a  b \n c", "\x00\x01"]
+    texts = [r["text"] for r in table(spark, SF, "documents").select("text").collect()] + [r[1] or "" for r in awkward_rows()] + ["a<|endoftext|> b", "<|endoftext|>", "x <|endoftext|><|endoftext|>y<|endoftext", "a  b \n c", "\x00\x01"]
     want = library.encode_batch(texts, add_special_tokens=False)
     for text, ids in zip(texts, want, strict=True):
         assert packing.encode_ids(text, packing.default_tokenizer()) == np.array(ids.ids, dtype="<u4").tobytes()
@@ -175,6 +173,20 @@ def test_small_groups_are_packed_again(spark):
     assert got["sequence_id"].nunique() <= 1.03 * got["length"].sum() / 2048 + 1
 
 
+def test_lengths_that_fill_no_bins_end_in_bounded_groups(spark, monkeypatch):
+    """No two pieces share a sequence: one round, no group ever grows."""
+    pieces = spark.range(60_000).selectExpr("id AS doc_id", "0 AS piece", "0L AS start", "1100 + id % 300 AS length", "0L AS ids_crc32", "id AS uid")
+    from llm.common import Scratch
+
+    with Scratch(spark, "test") as scratch:
+        got = packing.plan_sequences(pieces, scratch)
+        assert got.select("sequence_id").distinct().count() == 60_000
+        written = spark.read.parquet(f"{scratch.root}/packed0")
+        assert written.groupBy("grp").count().agg(F.max("count")).first()[0] < 1.3 * packing.GROUP
+        store = spark._jvm.org.apache.hadoop.fs.Path(scratch.root).getFileSystem(spark._jsc.hadoopConfiguration())
+        assert not store.exists(spark._jvm.org.apache.hadoop.fs.Path(f"{scratch.root}/packed1"))
+
+
 def test_media_awkward_rows(spark):
     got = jpeg.text_media(awkward(spark)).collect()
     assert len(got) == len(awkward_rows())
