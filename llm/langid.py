@@ -32,6 +32,10 @@ SMOOTHING = 0.01
 MOST_WORDS = 250_000
 #: Words of a language over which a recursion runs at once.
 LOT = 60_000
+#: Languages a model may have: its table travels to every task.
+MOST_LANGUAGES = 256
+#: Places of long words whose pieces are held at once.
+PLACES = 4096
 _STEP = np.uint64(0x9E3779B97F4A7C15)
 _ALL = (1 << 64) - 1
 
@@ -53,6 +57,7 @@ class Pieces:
 
     def __init__(self, texts: list[str]):
         self.texts = texts
+        self.longest = max(map(len, texts), default=1)
         known = {t[:n]: -2 for t in texts for n in range(1, len(t))} | {t: i for i, t in enumerate(texts)}
         hashes = np.array([self._hash(t) for t in known], dtype=np.uint64)
         self.bits = 18
@@ -88,23 +93,25 @@ class Pieces:
             stored[rest] = self.keys[level][at]
         return found
 
-    def lattice(self, codes: np.ndarray) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
-        """(start, length, rows, pieces) over equally long words, by start;
-        a substring grows only while some piece still begins with it."""
+    def lattice(self, codes: np.ndarray, begin: int = 0, stop: int | None = None) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
+        """(start, length, rows, pieces) over equally long words, by start from
+        ``begin`` to before ``stop``; a substring grows only while some piece
+        still begins with it."""
         n, length = codes.shape
-        mixed = np.ascontiguousarray(_mix(codes).T)
-        for start in range(length):
-            rows, hashes = np.arange(n), np.zeros(n, dtype=np.uint64)
-            for end in range(start + 1, length + 1):
-                hashes = hashes * _STEP + mixed[end - 1][rows]
-                found = self.find(hashes)
-                whole = np.flatnonzero(found >= 0)
-                if len(whole):
-                    yield start, end - start, rows[whole], found[whole]
-                live = np.flatnonzero(found != -1)
-                if not len(live):
-                    break
-                rows, hashes = rows[live], hashes[live]
+        for low in range(begin, length if stop is None else stop, PLACES):
+            mixed = np.ascontiguousarray(_mix(codes[:, low : low + PLACES + self.longest]).T)
+            for start in range(low, min(low + PLACES, length if stop is None else stop)):
+                rows, hashes = np.arange(n), np.zeros(n, dtype=np.uint64)
+                for end in range(start + 1, min(length, start + self.longest) + 1):
+                    hashes = hashes * _STEP + mixed[end - 1 - low][rows]
+                    found = self.find(hashes)
+                    whole = np.flatnonzero(found >= 0)
+                    if len(whole):
+                        yield start, end - start, rows[whole], found[whole]
+                    live = np.flatnonzero(found != -1)
+                    if not len(live):
+                        break
+                    rows, hashes = rows[live], hashes[live]
 
 
 @cache
@@ -199,65 +206,77 @@ def _shared_likelihoods(words: list[str], table: Pieces, chances: np.ndarray) ->
 
 
 def _long_likelihoods(words: list[str], table: Pieces, chances: np.ndarray) -> np.ndarray:
-    """The same for words of any length, those of one length at a time."""
+    """The same for words of any length, those of one length at a time. Sums
+    are held for as many places as the longest piece reaches."""
     out = np.zeros((len(words), chances.shape[1]))
+    around = table.longest + 1
     for part, codes in _by_length(words):
         n, length = codes.shape
-        forward = np.zeros((length + 1, n, chances.shape[1]))
-        forward[0] = 1
-        scale, ready = np.zeros((n, chances.shape[1])), -1
+        ring = np.zeros((around, n, chances.shape[1]))
+        ring[0] = 1
+        scale, ready = np.zeros((n, chances.shape[1])), 0
 
         def settle(upto: int) -> None:
-            """Bring the places up to ``upto`` to their final sums; now and
-            then bring all that still count back to a normal size."""
-            nonlocal ready
+            """Pass on what the places before ``upto`` hold and clear them; now
+            and then bring all sums back to a normal size."""
+            nonlocal ready, ring
             while ready < upto:
+                ring[(ready + 1) % around] += ring[ready % around] * UNKNOWN
+                ring[ready % around] = 0
                 ready += 1
-                if ready and ready % 16 == 0:
-                    peak = np.maximum(forward[ready], 1e-290)
-                    forward[ready:] /= peak
+                if ready % 16 == 0:
+                    peak = np.maximum(ring[ready % around], 1e-290)
+                    ring /= peak
                     np.add(scale, np.log(peak), out=scale)
-                if ready < length:
-                    forward[ready + 1] += forward[ready] * UNKNOWN
 
         for start, size, rows, found in table.lattice(codes):
             settle(start)
-            forward[start + size, rows] += forward[start, rows] * chances[found]
+            ring[(start + size) % around, rows] += ring[start % around, rows] * chances[found]
         settle(length)
-        out[part] = np.log(forward[length]) + scale
+        out[part] = np.log(ring[length % around]) + scale
     return out
 
 
 def expected_counts(words: list[str], weights: np.ndarray, table: Pieces, chances: np.ndarray) -> np.ndarray:
-    """Expected uses of each piece over all segmentations of weighted words."""
+    """Expected uses of each piece over all segmentations of weighted words.
+
+    The pieces of a long word are looked up again on the way back, some places
+    at a time, so memory follows its letters and not its pieces."""
     total = np.zeros(len(table.texts))
     for part, codes in _by_length(words):
         n, length = codes.shape
-        edges = list(table.lattice(codes))
         lift = np.full(n, 1e3)  # keeps the products of long words away from zero
         if length > 40:
             lift = np.exp(-word_likelihoods([words[i] for i in part], table, chances[:, None])[:, 0] / length)
-        powers = lift[None, :] ** np.arange(max([1, *(e[1] for e in edges)]) + 1)[:, None]
+        powers = lift[None, :] ** np.arange(table.longest + 1)[:, None]
         forward, back = np.zeros((length + 1, n)), np.zeros((length + 1, n))
         forward[0] = back[length] = 1
-        uses = [chances[found] * powers[size, rows] for _, size, rows, found in edges]
-        at = 0
-        for start in range(length):
-            forward[start + 1] += forward[start] * UNKNOWN * lift
-            while at < len(edges) and edges[at][0] == start:
-                _, size, rows, _ = edges[at]
-                forward[start + size, rows] += forward[start, rows] * uses[at]
-                at += 1
+        held = list(table.lattice(codes)) if length <= PLACES else None
+        ready = 0
+
+        def settle(upto: int) -> None:
+            nonlocal ready
+            while ready < upto:
+                forward[ready + 1] += forward[ready] * UNKNOWN * lift
+                ready += 1
+
+        for start, size, rows, found in held or table.lattice(codes):
+            settle(start)
+            forward[start + size, rows] += forward[start, rows] * chances[found] * powers[size, rows]
+        settle(length)
         share = weights[part] / np.maximum(forward[length], 1e-300)
-        at = len(edges) - 1
-        for start in range(length - 1, -1, -1):
-            back[start] += back[start + 1] * UNKNOWN * lift
-            while at >= 0 and edges[at][0] == start:
-                _, size, rows, found = edges[at]
-                onward = back[start + size, rows] * uses[at]
-                back[start, rows] += onward
-                total += np.bincount(found, weights=share[rows] * forward[start, rows] * onward, minlength=len(total))
-                at -= 1
+        for low in range((length - 1) // PLACES * PLACES, -1, -PLACES):
+            high = min(low + PLACES, length)
+            edges = held if held is not None else list(table.lattice(codes, low, high))
+            at = len(edges) - 1
+            for start in range(high - 1, low - 1, -1):
+                back[start] += back[start + 1] * UNKNOWN * lift
+                while at >= 0 and edges[at][0] == start:
+                    _, size, rows, found = edges[at]
+                    onward = back[start + size, rows] * chances[found] * powers[size, rows]
+                    back[start, rows] += onward
+                    total += np.bincount(found, weights=share[rows] * forward[start, rows] * onward, minlength=len(total))
+                    at -= 1
     return total
 
 
@@ -287,9 +306,9 @@ def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield work_off(lang)
 
 
-def _expectation(path: str, langs: list[str], chances: np.ndarray):
+def _expectation(path: str, model):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table = pieces_of(path)
+        table, (langs, chances) = pieces_of(path), model.value
         totals = np.zeros((len(table.texts), len(langs)))
         held: dict[str, tuple[list[str], list[int]]] = {x: ([], []) for x in langs}
 
@@ -320,16 +339,21 @@ def learn(docs: DataFrame, rounds: int = 2, vocabulary: str | None = None) -> tu
 
     Every labelled row counts: its words are summed up once by language and
     word, and each round runs over these sums. What returns to the driver is one
-    number per piece and language, bounded by the fixed vocabulary."""
+    number per piece and language, bounded by the fixed vocabulary and
+    ``MOST_LANGUAGES``, beyond which there is an error. Rows without text or
+    language teach nothing; without any the model has no language."""
     path = vocabulary or default_vocabulary()
     size = len(pieces_of(path).texts)
     rows = docs.select("text", "lang").filter("text IS NOT NULL AND lang IS NOT NULL")
     with Scratch(docs.sparkSession, "langid") as scratch:
         words = scratch.put(rows.mapInArrow(_count, "lang string, word string, n long").groupBy("lang", "word").agg(F.sum("n").alias("n")), "words")
-        langs = sorted(r["lang"] for r in words.select("lang").distinct().collect())
+        langs = sorted(r["lang"] for r in words.select("lang").distinct().limit(MOST_LANGUAGES + 1).collect())
+        if len(langs) > MOST_LANGUAGES:
+            raise ValueError(f"more than {MOST_LANGUAGES} languages")
         chances = np.full((size, len(langs)), 1 / size)
         for _ in range(rounds if langs else 0):
-            sums = words.mapInArrow(_expectation(path, langs, chances), "lang string, piece long, n double").groupBy("lang", "piece").agg(F.sum("n").alias("n")).toPandas()
+            model = docs.sparkSession.sparkContext.broadcast((langs, chances))
+            sums = words.mapInArrow(_expectation(path, model), "lang string, piece long, n double").groupBy("lang", "piece").agg(F.sum("n").alias("n")).toPandas()
             counts = np.full((size, len(langs)), SMOOTHING)
             for k, lang in enumerate(langs):
                 own = sums[sums["lang"] == lang]
@@ -388,9 +412,10 @@ class Predictor:
         return sums.argmax(axis=1), np.where(sure, posterior, 0.0), sure
 
 
-def _predict(path: str, langs: list[str], chances: np.ndarray):
+def _predict(path: str, model):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        predictor = Predictor(path, langs, chances)
+        langs = model.value[0]
+        predictor = Predictor(path, *model.value)
         for part in slices(batches, 256):
             best, posterior, sure = predictor(part.column(1).to_pylist())
             yield pa.RecordBatch.from_arrays([part.column(0), pa.array([langs[b] if ok else "und" for b, ok in zip(best, sure, strict=True)], pa.string()), pa.array(posterior)], ["doc_id", "lang_pred", "score"])
@@ -402,9 +427,11 @@ def predict(docs: DataFrame, model: tuple[list[str], np.ndarray], vocabulary: st
     """doc_id, lang_pred, score (posterior of the predicted language).
 
     ``und`` with score 0 where the text is null, has no letter, or nothing was
-    learned; equal likelihoods go to the first language by name."""
+    learned; equal likelihoods go to the first language by name. A very long
+    text is scored whole, one at a time; repeated rows stay repeated; an empty
+    table gives no rows."""
     path = vocabulary or default_vocabulary()
-    return docs_of(docs).mapInArrow(_predict(path, *model), "doc_id long, lang_pred string, score double")
+    return docs_of(docs).mapInArrow(_predict(path, docs.sparkSession.sparkContext.broadcast(model)), "doc_id long, lang_pred string, score double")
 
 
 def held_out(doc_id="doc_id", folds: int = 4, fold: int = 2):
@@ -421,13 +448,14 @@ def identify(docs: DataFrame, rounds: int = 2) -> DataFrame:
 def keep_identified(docs: DataFrame, least: float = 0.5) -> DataFrame:
     """The rows of ``docs``, all columns, whose language is found with a
     posterior of at least ``least``. Rows are judged where they are read, so
-    nothing is shuffled for it."""
+    nothing is shuffled for it. Null texts and texts without a letter go; of
+    repeated rows all stay or all go; an empty table gives no rows."""
     path = default_vocabulary()
-    model = learn(docs.filter(~held_out()))
+    model = docs.sparkSession.sparkContext.broadcast(learn(docs.filter(~held_out())))
     text = docs.columns.index("text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        predictor = Predictor(path, *model)
+        predictor = Predictor(path, *model.value)
         for part in slices(batches, 256):
             _, posterior, sure = predictor(part.column(text).to_pylist())
             yield part.filter(pa.array(sure & (posterior >= least)))
