@@ -21,8 +21,9 @@ from pyspark.sql import DataFrame
 
 from llm.common import docs_of, slices
 
-#: Pre-tokens whose codes a worker remembers; beyond it the older half goes.
-MOST_REMEMBERED = 1_000_000
+#: Pre-tokens (of 64 characters at most) whose codes a worker remembers, about
+#: 280 bytes each; beyond it the older half goes.
+MOST_REMEMBERED = 250_000
 
 
 def default_ranks() -> str:
@@ -187,8 +188,10 @@ def _encode(path: str):
 def encode_digests(docs: DataFrame, path: str | None = None) -> DataFrame:
     """One row per row: doc_id, n_tokens, ids_sha256, decoded_sha256.
 
-    A null text counts as empty (no ids); repeated rows stay repeated; an
-    empty table gives no rows. Strings of special tokens are plain text."""
+    A null text counts as empty (no ids); repeated rows stay repeated; a very
+    long text is encoded whole, one at a time, and a very long pre-token in
+    O(n log n); columns of other names are ignored; an empty table gives no
+    rows. Strings of special tokens are plain text."""
     return docs_of(docs).mapInArrow(_encode(path or default_ranks()), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
 
 
