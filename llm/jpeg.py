@@ -27,6 +27,8 @@ UNIT = 576
 #: Blocks across, and rows of blocks in one picture at most; a longer payload
 #: is a sequence of pictures.
 ACROSS, MOST_ROWS = 24, 8184
+#: Blocks that are coded or decoded at once (about 110 bytes each).
+LOT = 1 << 19
 #: Number of DC codes of each length 1..16 in the standard's luminance table (fixed values).
 DC_LENGTHS = bytes([0, 1, 5, 1, 1, 1, 1, 1, 1, 0, 0, 0, 0, 0, 0, 0])
 DC_SYMBOLS = bytes(range(12))
@@ -275,6 +277,30 @@ def luminance(pictures: list[Picture]) -> list[np.ndarray]:
     return out
 
 
+def _lots(items: list, size) -> Iterator[list]:
+    """Neighbours whose sizes together do not pass ``LOT``."""
+    lot, held = [], 0
+    for item in items:
+        if lot and held + size(item) > LOT:
+            yield lot
+            lot, held = [], 0
+        lot.append(item)
+        held += size(item)
+    if lot:
+        yield lot
+
+
+def store_payloads(payloads: list[bytes]) -> list[bytes]:
+    """``write_pictures`` with bounded work space: a lot of pictures at once."""
+    step = ACROSS * MOST_ROWS
+    parts = [(i, payload[at : at + step]) for i, payload in enumerate(payloads) for at in range(0, len(payload), step)]
+    out: list[list[bytes]] = [[] for _ in payloads]
+    for lot in _lots(parts, lambda part: len(part[1])):
+        for (i, _), data in zip(lot, write_pictures([part for _, part in lot]), strict=True):
+            out[i].append(data)
+    return [b"".join(pieces) for pieces in out]
+
+
 def read_pictures(stored: list[bytes]) -> list[tuple[list[Picture], list[np.ndarray]]]:
     """The pictures and thumbnails of each stored sequence of pictures."""
     parsed: list[list[Picture]] = []
@@ -288,8 +314,9 @@ def read_pictures(stored: list[bytes]) -> list[tuple[list[Picture], list[np.ndar
         parsed.append(own)
     thumbs: list[list] = [[None] * len(own) for own in parsed]
     for places in kinds.values():
-        for (i, k), thumb in zip(places, luminance([parsed[i][k] for i, k in places]), strict=True):
-            thumbs[i][k] = thumb
+        for lot in _lots(places, lambda place: parsed[place[0]][place[1]].width * parsed[place[0]][place[1]].height // 64):
+            for (i, k), thumb in zip(lot, luminance([parsed[i][k] for i, k in lot]), strict=True):
+                thumbs[i][k] = thumb
     return list(zip(parsed, thumbs, strict=True))
 
 
@@ -306,7 +333,7 @@ def thumbnail_hash(thumb: np.ndarray) -> str:
 def _store(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for part in slices(batches, 64):
         texts = [t or b"" for t in as_bytes(part.column(1))]
-        yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(t) for t in texts], pa.int64()), pa.array(write_pictures([padded(t) for t in texts]), pa.binary())], ["doc_id", "n_bytes", "media"])
+        yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(t) for t in texts], pa.int64()), pa.array(store_payloads([padded(t) for t in texts]), pa.binary())], ["doc_id", "n_bytes", "media"])
 
 
 def _features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -339,4 +366,11 @@ def media_features(media: DataFrame) -> DataFrame:
 
 
 def text_media(docs: DataFrame) -> DataFrame:
+    """Every text stored as pictures and read back: the columns of
+    ``media_features``.
+
+    A null text is empty; equal texts have equal values; a very long text is a
+    sequence of pictures, worked on a bounded lot at a time; repeated rows stay
+    repeated; columns of other names are ignored; an empty table gives no
+    rows."""
     return media_features(store_media(docs))
