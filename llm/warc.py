@@ -30,10 +30,20 @@ DATE = datetime(2000, 1, 1, tzinfo=UTC).strftime("%Y-%m-%dT%H:%M:%SZ")
 _PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 
 
+#: Bytes of stored records that a reading task is meant to have.
+TASK_BYTES = 32 << 20
+#: Names that Spark's connectors give to stores, and those of the same stores here.
+SCHEMES = {"s3a": "s3", "s3n": "s3", "wasb": "abfs", "wasbs": "abfss"}
+
+
 def filesystem(path: str):
-    """(file system, path in it) for whatever store a path names."""
+    """(file system, path in it) of a local path or a store that Arrow knows:
+    file, hdfs, viewfs, s3 (s3a), gs, abfs (abfss). Others are an error."""
     from pyarrow import fs
 
+    scheme, mark, rest = path.partition("://")
+    if mark and scheme in SCHEMES:
+        path = f"{SCHEMES[scheme]}://{rest}"
     if path.startswith("file:"):
         path = "/" + path.removeprefix("file:").lstrip("/")
     return (fs.LocalFileSystem(), path) if path.startswith("/") else fs.FileSystem.from_uri(path)
@@ -144,7 +154,9 @@ def merge_ranges(frame: pd.DataFrame, gap: int = GAP, most: int = MOST_READ) ->
 READ = "page_id long, url string, payload binary, payload_bytes long, payload_digest string, record_type string, refers_to long"
 
 
-def _read(folder: str):
+def _read(folder: str, payloads: bool):
+    names = [x.split()[0] for x in READ.split(", ") if payloads or not x.startswith("payload ")]
+
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         store, root = filesystem(folder)
         for wanted in batches:
@@ -162,18 +174,20 @@ def _read(folder: str):
                                 raise ValueError(f"payload of page {fields['X-Page-ID']} does not have its digest")
                             page_id, refers = fields["X-Page-ID"], fields.get("X-Refers-To-Page")
                             size = int(fields["X-Payload-Length"]) if revisit else len(payload)
-                            found.append((int(page_id) if page_id else None, fields["WARC-Target-URI"], payload, size, digest, fields["WARC-Type"], int(refers) if refers else None))
-                        out = pd.DataFrame(found, columns=[x.split()[0] for x in READ.split(", ")])
+                            found.append((int(page_id) if page_id else None, fields["WARC-Target-URI"], *([payload] if payloads else []), size, digest, fields["WARC-Type"], int(refers) if refers else None))
+                        out = pd.DataFrame(found, columns=names)
                         yield out.astype({"page_id": "Int64", "refers_to": "Int64"})
 
     return run
 
 
-def read_records(index: DataFrame, folder: str) -> DataFrame:
-    """The records of some index rows. Rows are dealt by archive and offset
-    range, sorted, so that neighbours in an archive are read together."""
-    order = index.select("archive", "offset", "length").repartitionByRange("archive", "offset").sortWithinPartitions("archive", "offset")
-    return order.mapInPandas(_read(folder), READ)
+def read_records(index: DataFrame, folder: str, payloads: bool = True, task_bytes: int = TASK_BYTES) -> DataFrame:
+    """The records of some index rows, with or without their payloads. Rows
+    are dealt by archive and offset range, sorted, so that neighbours in an
+    archive are read together; their stored bytes say to how many tasks."""
+    stored = index.agg(F.sum("length").alias("n")).first()["n"] or 0
+    order = index.select("archive", "offset", "length").repartitionByRange(max(1, -(-stored // task_bytes)), "archive", "offset").sortWithinPartitions("archive", "offset")
+    return order.mapInPandas(_read(folder, payloads), READ if payloads else READ.replace("payload binary, ", ""))
 
 
 def archive_and_read(pages: DataFrame, folder: str | None = None) -> DataFrame:
@@ -181,7 +195,10 @@ def archive_and_read(pages: DataFrame, folder: str | None = None) -> DataFrame:
     payload_digest, record_type, refers_to.
 
     A null html is an empty payload, a null url an empty target. Repeated rows
-    of the smallest page_id are all responses. An empty table gives no rows."""
+    of the smallest page_id are all responses; a null page_id is a response
+    that nothing refers to. A very long page is held whole by its task, few at
+    a time. Columns of other names are ignored. An empty table gives no
+    rows."""
     folder = folder or fresh_dir(pages.sparkSession, "warc")
     index = write_archives(pages, folder)
-    return read_records(index, folder).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+    return read_records(index, folder, payloads=False).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
