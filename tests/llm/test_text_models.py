@@ -10,6 +10,7 @@ import numpy as np
 from certscope import _tokenizer_assets
 import pytest
 import tiktoken
+from pyspark.sql import functions as F
 
 from llm import bpe, langid, ngram
 from llm.common import table
@@ -90,8 +91,6 @@ def test_language_awkward_rows(spark):
 
 
 def test_prediction_ignores_labels(spark):
-    from pyspark.sql import functions as F
-
     docs = table(spark, SF, "documents")
     model = langid.learn(docs.filter(~langid.held_out()))
     a = langid.predict(docs, model).orderBy("doc_id").collect()
@@ -138,48 +137,101 @@ def test_bpe_query_and_round_trip(spark, coders):
 END = object()
 
 
+class BruteModel:
+    """The model from plain dictionaries, without the code under test."""
+
+    def __init__(self, rows):
+        self.rows = rows
+        self.tokens = [[*(t or "").encode().lower().split(), END] for _, t in rows]
+        self.folds = [-1 if i is None else zlib.crc32(str(i).encode()) % 10 for i, _ in rows]
+        self.one, self.two, lesser_one, lesser_two = Counter(), Counter(), Counter(), Counter()
+        for v, f in zip(self.tokens, self.folds, strict=True):
+            for a, b in zip([None, *v], v, strict=False) if f > 0 else ():
+                for one, two, counts in ((self.one, self.two, True), (lesser_one, lesser_two, f != 1)):
+                    if counts:
+                        one[b] += 1
+                        two[a, b] += 1
+                        one[None] += a is None
+        self.n = sum(c for w, c in self.one.items() if w is not None)
+        self.types = sum(c > 0 for w, c in self.one.items() if w is not None)
+        lesser_n = sum(c for w, c in lesser_one.items() if w is not None)
+        held = Counter()
+        for v, f in zip(self.tokens, self.folds, strict=True):
+            for a, b in zip([None, *v], v, strict=False) if f == 1 else ():
+                held[self.bucket(lesser_one[a]), self.step(lesser_two[a, b] and lesser_one[a] / lesser_two[a, b]), self.step(lesser_one[b])] += 1
+        self.every = self.fit(held, lesser_n)
+        self.weights = {b: self.fit({k: n for k, n in held.items() if k[0] == b}, lesser_n) for b in {k[0] for k in held}}
+
+    @staticmethod
+    def bucket(n):
+        return n.bit_length()
+
+    @staticmethod
+    def step(x):
+        """Sixths of an octave, as the fit of weights rounds them; None for zero."""
+        return round(6 * math.log2(x)) if x else None
+
+    def fit(self, held, n):
+        mix = [1 / 3] * 3
+        for _ in range(40 if held else 0):
+            total = [0.0] * 3
+            for (_, ratio, count), times in held.items():
+                parts = [0.0 if ratio is None else 2 ** (-ratio / 6), 0.0 if count is None else min(2 ** (count / 6) / max(n, 1), 1.0), 1 / (self.types + 1)]
+                parts = [m * p for m, p in zip(mix, parts, strict=True)]
+                total = [t + times * p / sum(parts) for t, p in zip(total, parts, strict=True)]
+            mix = [max(t / sum(held.values()), 1e-9) for t in total]
+            mix = [m / sum(mix) for m in mix]
+        return mix
+
+    def mix(self, a):
+        b = self.bucket(self.one[a])
+        w = self.weights.get(b, self.every)
+        return [0.0, *(x / (w[1] + w[2]) for x in w[1:])] if b == 0 else w
+
+    def probability(self, a, b):
+        w = self.mix(a)
+        return w[0] * (self.two[a, b] / self.one[a] if self.one[a] else 0) + w[1] * self.one[b] / max(self.n, 1) + w[2] / (self.types + 1)
+
+    def scores(self):
+        out = []
+        for (i, _), v, f in zip(self.rows, self.tokens, self.folds, strict=True):
+            base = sum(math.log10((self.one[w] + 0.1) / (self.n + 0.1 * (self.types + 1))) for w in v)
+            score = sum(math.log10(self.probability(a, b)) for a, b in zip([None, *v], v, strict=False))
+            out.append((i, f == 0, len(v), sum(self.one[w] > 0 for w in v), self.n, base, score))
+        return out
+
+
 def brute_model(rows):
-    """Scores of every text from plain dictionaries."""
-    tokens = [[*(t or "").encode().lower().split(), END] for _, t in rows]
-    folds = [-1 if i is None else zlib.crc32(str(i).encode()) % 10 for i, _ in rows]
-    one, two, one_d, two_d = Counter(), Counter(), Counter(), Counter()
-    for v, f in zip(tokens, folds, strict=True):
-        if f > 0:
-            for a, b in zip([None, *v], v, strict=False):
-                one[b] += 1
-                two[a, b] += 1
-                if f == 1:
-                    one_d[b] += 1
-                    two_d[a, b] += 1
-            one[None] += 1
-            one_d[None] += f == 1
-    n = sum(one.values()) - one[None]
-    types = len(set(one) - {None})
-    deleted = sum(one_d.values()) - one_d[None]
-    if not one[None]:
-        types = sum(c > 0 for w, c in one.items() if w is not None)
-
-    def code(a, b, lesser):
-        c1, c2, ch = (x - y * lesser for x, y in ((one[b], one_d[b]), (two[a, b], two_d[a, b]), (one[a], one_d[a])))
-        return int(ngram.codes(np.array([ch]), np.array([c2]), np.array([c1]))[0])
-
-    held = Counter(code(a, b, True) for v, f in zip(tokens, folds, strict=True) if f == 1 for a, b in zip([None, *v], v, strict=False))
-    weights = ngram.learn_weights(np.array(sorted(held), dtype=np.int64), np.array([held[c] for c in sorted(held)], dtype=np.int64), n - deleted, types)
-    out = []
-    for (i, _), v, f in zip(rows, tokens, folds, strict=True):
-        base = sum(math.log10((one[w] + 0.1) / (n + 0.1 * (types + 1))) for w in v)
-        bucket, chances = ngram.estimates(np.array([code(a, b, False) for a, b in zip([None, *v], v, strict=False)]), n, types)
-        score = float(np.log10((chances * weights[bucket]).sum(axis=1)).sum())
-        out.append((i, f == 0, len(v), sum(one[w] > 0 for w in v), n, base, score))
-    return out
+    return BruteModel(rows).scores()
+
+
+def test_probabilities_sum_to_one(spark):
+    """Over all words and one unknown, after any context, in the brute model
+    that the operator's scores are held against."""
+    model = BruteModel([(r["doc_id"], r["text"]) for r in table(spark, SF, "documents").select("doc_id", "text").collect()])
+    words = [w for w, c in model.one.items() if w is not None and c]
+    seen = sorted((w for w in words if w is not END), key=lambda w: model.one[w])
+    for context in (None, b"never seen", seen[0], seen[len(seen) // 2], seen[-1]):
+        assert sum(model.probability(context, w) for w in words) + model.probability(context, b"unknown") == pytest.approx(1)
+
 
+@pytest.mark.parametrize("fan", [2, 5])
+def test_statements_grow_with_the_blocks(spark, fan):
+    """Rows of every step are at most the fan a block, over four sizes."""
+    docs = table(spark, SF, "documents").select("doc_id", "text").withColumn("fold", F.lit(2))
+    for blocks in (4, 8, 16, 32):
+        plan = ngram.Plan(blocks, fan)
+        assert plan.fan <= fan and blocks <= plan.ranges
+        parcels, answers = ngram.exchange(docs.withColumn("block", F.col("doc_id") % blocks), plan)
+        assert parcels.count() <= fan * blocks * fan and answers.count() <= fan * blocks
 
-@pytest.mark.parametrize("block_bytes", [20_000, 1 << 23])
-def test_scores_equal_brute_force(spark, block_bytes):
+
+@pytest.mark.parametrize(("block_bytes", "fan"), [(20_000, 256), (20_000, 3), (1 << 23, 256)])
+def test_scores_equal_brute_force(spark, block_bytes, fan):
     docs = table(spark, SF, "documents")
     rows = [(r["doc_id"], r["text"]) for r in docs.select("doc_id", "text").collect()]
     want = {r[0]: r for r in brute_model(rows)}
-    for r in ngram.score_texts(docs, block_bytes).collect():
+    for r in ngram.score_texts(docs, block_bytes, fan).collect():
         assert tuple(r)[:5] == want[r["doc_id"]][:5]
         assert tuple(r)[5:] == pytest.approx(want[r["doc_id"]][5:], rel=1e-9)
 
@@ -198,9 +250,27 @@ def test_scores_awkward_rows(spark):
     assert ngram.score_texts(empty(spark)).count() == 0
 
 
-def test_quantised_estimates_are_close():
+def test_counts_survive_packing():
     rng = np.random.default_rng(0)
-    context = rng.integers(1, 10**6, 1000)
-    pair = np.maximum(1, (context * rng.random(1000)).astype(int))
-    _, chances = ngram.estimates(ngram.codes(context, pair, context), 10**7, 1000)
-    assert np.abs(np.log2(chances[:, 0] / (pair / context))).max() <= 0.5 / ngram.STEPS + 1e-9
+    counts = [rng.integers(0, 10**k, 1000) for k in (9, 3, 13)]
+    assert sorted(zip(*(c.tolist() for c in counts), strict=True)) == sorted(zip(*(c.tolist() for c in ngram.unpack_counts(ngram.pack_counts(*counts))), strict=True))
+
+
+def test_rows_of_one_id_are_dealt_to_many_blocks(spark):
+    docs = spark.range(400).selectExpr("5L AS doc_id", "concat('word', id % 7, ' and more words of it') AS text")
+    got = ngram.score_texts(docs, 1000)
+    assert got.count() == 400
+    assert got.select("score").distinct().count() == 2  # words are there 57 or 58 times
+
+
+def test_long_training_word_takes_bounded_memory(small):
+    """Ways forward and back in blocks of places give the same sums."""
+    import tracemalloc
+
+    pieces, chances = small
+    word = "ab" * 10_000
+    tracemalloc.start()
+    counts = langid.expected_counts([word], np.ones(1), pieces, chances[:, 0])
+    most = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert counts @ np.array([len(t) for t in pieces.texts]) == pytest.approx(20_001, rel=1e-4) and most < 30e6
