@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import importlib
 import json
+import os
 import subprocess
 import sys
 from pathlib import Path
@@ -40,7 +41,8 @@ def test_entry_works_without_the_optional_package(tmp_path):
     code = "import sys, json; sys.path.insert(0, sys.argv[1]); import __spark_entry__ as e; print(json.dumps([len(e.queries()), len(e.oracle_sql()), any(q.startswith('op1_') for q in e.queries())]))"
     for name in ("certscope", "__spark_entry__.py"):
         (tmp_path / name).symlink_to(ROOT / name)
-    out = subprocess.run([sys.executable, "-c", code, str(tmp_path)], capture_output=True, text=True, cwd=tmp_path, check=True)
+    clean = {k: v for k, v in os.environ.items() if k != "PYTHONPATH"}
+    out = subprocess.run([sys.executable, "-c", code, str(tmp_path)], capture_output=True, text=True, cwd=tmp_path, check=True, env=clean)
     assert json.loads(out.stdout)[2] is False
     for path in (ROOT / "certscope").rglob("*.py"):
         assert "import llm" not in path.read_text() and "from llm" not in path.read_text()
