@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -32,6 +34,7 @@ def cut(df: DataFrame) -> DataFrame:
     The files outlive a lost executor, and Spark removes them once nothing
     refers to them any more (where its cleaner is switched on)."""
     shared_dir(df.sparkSession)
+    bounded_batches(df.sparkSession)
     return df.checkpoint(eager=True)
 
 
@@ -40,8 +43,20 @@ def fresh_dir(spark: SparkSession, label: str) -> str:
     return f"{shared_dir(spark).rstrip('/')}/{label}-{uuid.uuid4().hex}"
 
 
+#: Bytes of an Arrow batch between the engine and a Python worker; the engine
+#: itself bounds rows alone (10 000) and bytes loosely.
+BATCH_BYTES = "8m"
+
+
+def bounded_batches(spark: SparkSession) -> None:
+    """Let batches to Python workers follow their bytes (a setting of the
+    running session, read when a plan starts)."""
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", BATCH_BYTES)
+
+
 def docs_of(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Only (doc_id, text) of a table, whatever else it carries."""
+    bounded_batches(docs.sparkSession)
     return docs.select(docs[id_col].cast("long").alias("doc_id"), docs[text_col].alias("text"))
 
 
@@ -75,15 +90,29 @@ def _row_bytes(batch: pa.RecordBatch) -> np.ndarray:
 
 def slices(batches: Iterator[pa.RecordBatch], rows: int = 256, most_bytes: int = MOST_SLICE_BYTES) -> Iterator[pa.RecordBatch]:
     """Cut Arrow batches so that memory follows a few documents, not a batch:
-    at most so many rows, and so many bytes unless one row alone has more."""
-    for batch in batches:
-        ends = np.cumsum(_row_bytes(batch))
-        at, before = 0, 0
-        while at < batch.num_rows:
-            stop = int(np.searchsorted(ends, before + most_bytes, "right"))
-            stop = min(max(stop, at + 1), at + rows, batch.num_rows)
-            yield batch.slice(at, stop - at)
-            at, before = stop, int(ends[stop - 1])
+    at most so many rows, and so many bytes unless one row alone has more. At
+    the end of a task's input what the worker has freed goes back to the
+    system, for a worker serves many tasks."""
+    try:
+        for batch in batches:
+            ends = np.cumsum(_row_bytes(batch))
+            at, before = 0, 0
+            while at < batch.num_rows:
+                stop = int(np.searchsorted(ends, before + most_bytes, "right"))
+                stop = min(max(stop, at + 1), at + rows, batch.num_rows)
+                yield batch.slice(at, stop - at)
+                at, before = stop, int(ends[stop - 1])
+    finally:
+        give_back()
+
+
+def give_back() -> None:
+    """Return freed memory to the system, where the C library can."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
 
 
 def ascii_lower(column):

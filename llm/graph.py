@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from llm.common import cut
 
 
-def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
+def components(edges: DataFrame) -> DataFrame:
     """(node, root) for every node of ``edges`` (a, b); root is the smallest
     node of its component.
 
@@ -21,9 +21,7 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
     labels = cut(both.groupBy(F.col("a").alias("node")).agg(F.least(F.col("node"), F.min("b")).alias("root")))
     total = F.sum(F.col("root").cast("decimal(38,0)")).alias("total")
     before = labels.agg(total).first()["total"]
-    for _ in range(most_rounds):
-        if before is None:
-            break
+    while before is not None:  # roots only shrink, so the rounds come to an end
         own = labels.select(F.col("node").alias("a"), F.col("root").alias("own"))
         other = labels.select(F.col("node").alias("b"), F.col("root").alias("near"))
         seen = both.join(own, "a").join(other, "b")
@@ -35,6 +33,4 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
         if after == before:
             return labels
         before = after
-    else:
-        raise RuntimeError(f"components did not settle in {most_rounds} rounds")
     return labels
