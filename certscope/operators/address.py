@@ -7,9 +7,10 @@ from pyspark.sql import functions as F
 
 from certscope.config import Cleaning
 from certscope.functions.text import levenshtein_similarity, most_edits, normalise
+from certscope.session import cut
 
-#: Register streets up to which every string is compared with every street.
-MOST_EXHAUSTIVE = 2_000
+#: Register streets that meet all strings at once.
+STREET_BLOCK = 2_000
 
 
 def _streets(register: DataFrame) -> DataFrame:
@@ -22,13 +23,31 @@ def _strings(dirty: DataFrame) -> DataFrame:
 
 def best_match(dirty: DataFrame, register: DataFrame, norm: str = "max_len") -> DataFrame:
     """raw_norm, ref_street, similarity: for every different string the most
-    similar street; ties take the smallest one. Compares all with all, so the
-    register's size is checked; ``blocked_match`` has no such bound."""
-    streets = _streets(register)
-    found = streets.limit(MOST_EXHAUSTIVE + 1).count()
-    if found > MOST_EXHAUSTIVE:
-        raise ValueError(f"more than {MOST_EXHAUSTIVE} streets: use blocked_match")
-    scored = _strings(dirty).join(F.broadcast(streets)).select("raw_norm", "ref_street", levenshtein_similarity("raw_norm", "ref_norm", norm).alias("similarity"))
+    similar street; ties take the smallest one.
+
+    A register of up to ``STREET_BLOCK`` streets meets all strings. With a
+    larger one, strings that are like a street take their match from
+    ``blocked_match``, and only the rest meets the register, a block at a
+    time; the result is the same."""
+    streets, strings = _streets(register), _strings(dirty)
+    found = streets.count()
+    if found <= STREET_BLOCK:
+        return _most_similar(strings, streets, norm)
+    streets, best = cut(streets), None
+    if norm == "max_len":
+        best = cut(blocked_match(dirty, register))
+        strings = cut(strings.join(best, "raw_norm", "left_anti"))
+    blocks = -(-found // STREET_BLOCK)
+    dealt = cut(streets.withColumn("_block", F.pmod(F.xxhash64("ref_norm"), F.lit(blocks))))
+    for block in range(blocks):
+        one = cut(_most_similar(strings, dealt.filter(F.col("_block") == block).drop("_block"), norm))
+        best = one if best is None else best.unionByName(one)
+    return best.groupBy("raw_norm").agg(F.min(F.struct((-F.col("similarity")).alias("s"), "ref_street")).alias("best")).select("raw_norm", F.col("best.ref_street").alias("ref_street"), (-F.col("best.s")).alias("similarity"))
+
+
+def _most_similar(strings: DataFrame, streets: DataFrame, norm: str) -> DataFrame:
+    """``streets`` is a block of checked size."""
+    scored = strings.join(F.broadcast(streets)).select("raw_norm", "ref_street", levenshtein_similarity("raw_norm", "ref_norm", norm).alias("similarity"))
     return scored.groupBy("raw_norm").agg(F.min(F.struct((-F.col("similarity")).alias("s"), "ref_street")).alias("best")).select("raw_norm", F.col("best.ref_street").alias("ref_street"), (-F.col("best.s")).alias("similarity"))
 
 
@@ -70,6 +89,66 @@ def blocked_pairs(left: DataFrame, right: DataFrame, phi: float, q: int = 2, wit
     return near.withColumn("similarity", levenshtein_similarity("a", "b")).filter(F.col("similarity") >= phi)
 
 
+def length_band(left: DataFrame, right: DataFrame, phi: float, step: int = 4) -> DataFrame:
+    """(a, b) of strings (column text) whose lengths alone allow a similarity of
+    phi: an equi-join on classes of the longer side's lengths. A filter to put
+    before others, for it keeps much."""
+    a = left.select(F.col("text").alias("a")).distinct().withColumn("band", F.explode(F.sequence(F.floor(F.ceil(F.length("a") * phi) / step), F.floor(F.floor(F.length("a") / phi + 1e-9) / step))))
+    b = right.select(F.col("text").alias("b")).distinct().withColumn("band", F.floor(F.length("b") / step))
+    longer = F.greatest(F.length("a"), F.length("b"))
+    return a.join(b, "band").filter(F.abs(F.length("a") - F.length("b")) <= F.floor((1 - phi) * longer + 1e-9)).select("a", "b")
+
+
+def deletion_keys(text: Column | str, most_edits: int) -> Column:
+    """The text and all it becomes by deleting up to ``most_edits`` characters."""
+    keys = F.array(F.col(text) if isinstance(text, str) else text)
+    for _ in range(most_edits):
+        shorter = F.flatten(F.transform(keys, lambda t: F.transform(F.when(F.length(t) > 0, F.sequence(F.lit(1), F.length(t))).otherwise(F.array().cast("array<int>")), lambda i: F.concat(F.substring(t, F.lit(1), i - 1), F.substring(t, i + 1, F.length(t))))))
+        keys = F.array_distinct(F.concat(keys, shorter))
+    return keys
+
+
+def deletion_pairs(left: DataFrame, right: DataFrame, most_edits: int = 1) -> DataFrame:
+    """(a, b, distance) of all strings (column text) at most so many edits
+    apart: two such strings have a common deletion key. Meant for one or two
+    edits of short strings."""
+    a = left.select(F.col("text").alias("a")).distinct().withColumn("key", F.explode(deletion_keys("a", most_edits)))
+    b = right.select(F.col("text").alias("b")).distinct().withColumn("key", F.explode(deletion_keys("b", most_edits)))
+    met = a.join(b, "key").select("a", "b").distinct()
+    return met.withColumn("distance", F.levenshtein("a", "b").cast("long")).filter(F.col("distance") <= most_edits)
+
+
+def near_texts(docs: DataFrame, identity: str, text: str, within: str, most_edits: int = 4) -> DataFrame:
+    """(a, b, distance): whole texts at most ``most_edits`` edits apart.
+
+    Equal texts (of one ``within``) are one class, named by its smallest
+    identity: a row (class, member, 0) for each other member. Different texts
+    are paired once, class by class. Of the most_edits + 1 equal segments of
+    the shorter text one stands unchanged in the longer one, shifted by no more
+    than the edits before it; so a text looks for the segments of each length
+    that is possible at these few places, and meets only what it finds.
+    Distances are then bounded. Null and empty texts take no part."""
+    rows = docs.select(F.col(identity).alias("id"), F.col(within).alias("w"), F.col(text).alias("t")).filter(F.length("t") > 0)
+    classes = cut(rows.groupBy("w", "t").agg(F.min("id").alias("rep")))
+    parts, t, size = most_edits + 1, most_edits, F.length("t")
+    place = lambda n, i: F.floor(n * i / parts).cast("int")
+    own = F.explode(F.array(*[F.struct(F.lit(i).alias("i"), place(size, i).alias("at"), (place(size, i + 1) - place(size, i)).alias("n")) for i in range(parts)]))
+    segments = classes.select("w", F.col("rep").alias("a"), size.alias("size"), "t", own.alias("s")).select("w", "a", "size", F.col("s.i").alias("i"), F.xxhash64(F.expr("substring(t, s.at + 1, s.n)")).alias("h"))
+    # A longer (or equally long) text asks for segments of texts shorter by 0..t.
+    asks = F.explode(F.array(*[F.struct(F.lit(d).alias("d"), F.lit(i).alias("i"), F.lit(x).alias("x")) for d in range(t + 1) for i in range(parts) for x in range(-min(i, t), min(i, t) + 1) if abs(x) + abs(d - x) <= t]))
+    probe = classes.select("w", F.col("rep").alias("b"), "t", size.alias("long"), asks.alias("q")).withColumn("size", F.col("long") - F.col("q.d")).filter("size > 0")
+    at = place(F.col("size"), F.col("q.i"))
+    probe = probe.withColumn("at", at + F.col("q.x")).withColumn("n", place(F.col("size"), F.col("q.i") + 1) - at).filter("at >= 0 AND at + n <= long")
+    probe = probe.select("w", "b", "size", F.col("q.i").alias("i"), F.xxhash64(F.expr("substring(t, at + 1, n)")).alias("h")).distinct()
+    met = cut(segments.join(probe, ["w", "size", "i", "h"]).filter("a <> b").select("a", "b").distinct())
+    texts = classes.select("rep", "t")
+    both = met.join(texts.select(F.col("rep").alias("a"), F.col("t").alias("ta")), "a").join(texts.select(F.col("rep").alias("b"), F.col("t").alias("tb")), "b")
+    near = both.withColumn("distance", F.levenshtein("ta", "tb", most_edits)).filter("distance > 0")
+    pairs = near.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"), F.col("distance").cast("long").alias("distance")).distinct()
+    members = rows.join(classes, ["w", "t"]).filter("id <> rep").select(F.col("rep").alias("a"), F.col("id").alias("b"), F.lit(0).cast("long").alias("distance"))
+    return pairs.unionByName(members)
+
+
 def blocked_match(dirty: DataFrame, register: DataFrame, phi: float = Cleaning.phi, q: int = 2) -> DataFrame:
     """``best_match`` for similarities of at least phi through
     ``blocked_pairs``; the result is that of the full comparison."""

@@ -3,40 +3,55 @@
 from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame
-from pyspark.sql import Window
 from pyspark.sql import functions as F
 
+from certscope.operators.ranks import running
 from certscope.session import cut
 
 
-def _leaf(value: str, cuts: list[float]) -> Column:
+def leaf(value: str, cuts: list[float]) -> Column:
+    """0..len(cuts): how many thresholds lie below the value."""
     return sum((F.when(F.col(value) > c, 1).otherwise(0) for c in cuts), F.lit(0))
 
 
 def cuts(df: DataFrame, col: str, response: str, max_bins: int, min_leaf: float = 0.05, pre_bin: int | None = None) -> list[float]:
     """Thresholds in the order of discovery; x <= threshold goes left.
 
-    The input is read once into (x, n, sum y); of all leaves the cut that
-    lowers the squared error most is made next, with both sides at least
-    ``min_leaf`` of all rows. ``pre_bin`` first maps a column of very many
+    The input is read once into (x, n, sum y) and once sorted, by ranges, into
+    running sums. What a cut gains follows from these sums and those at the
+    ends of its leaf, so every further step is a filter and a maximum. Of all
+    leaves the cut that lowers the squared error most is made next, with both
+    sides at least ``min_leaf`` of all rows. ``pre_bin`` first maps a column of very many
     values to so many sketch quantiles (gains stay exact on these cuts)."""
     rows = df.select(F.col(col).cast("double").alias("x"), F.col(response).cast("double").alias("y")).na.drop()
     if pre_bin:
         edges = sorted(set(rows.agg(F.percentile_approx("x", [i / pre_bin for i in range(1, pre_bin + 1)], 4 * pre_bin).alias("e")).first()["e"]))
         rows = rows.withColumn("x", F.get(F.array(*map(F.lit, edges)), F.least(F.width_bucket("x", F.lit(edges[0]), F.lit(edges[-1]), F.lit(len(edges))), F.lit(len(edges) - 1)).cast("int")))
-    sums = cut(rows.groupBy("x").agg(F.count("y").alias("n"), F.sum("y").alias("s")))
-    least = min_leaf * (sums.agg(F.sum("n")).first()[0] or 0)
+    sums = rows.groupBy("x").agg(F.count("y").cast("double").alias("n"), F.sum("y").alias("s"))
+    upto = cut(running(sums, [], "x", ["n", "s"]).select("x", "up_n", "up_s"))
+    last = upto.agg(F.max(F.struct("x", "up_n", "up_s")).alias("l")).first()["l"]
+    if last is None:
+        return []
+    least = max(min_leaf * last["up_n"], 1)
     found: list[float] = []
+    # Each leaf is (greatest x left of it, sums up to there, sums up to its end).
+    leaves = [(None, 0.0, 0.0, last["up_n"], last["up_s"], last["x"])]
     while len(found) < max_bins - 1:
-        leaf = sums.withColumn("leaf", _leaf("x", found))
-        order, whole = Window.partitionBy("leaf").orderBy("x"), Window.partitionBy("leaf")
-        sides = leaf.select("x", F.sum("n").over(order).alias("nl"), F.sum("s").over(order).alias("sl"), F.sum("n").over(whole).alias("nt"), F.sum("s").over(whole).alias("st"), F.lead("x").over(order).alias("nx"))
-        valid = sides.filter((F.col("nx").isNotNull()) & (F.col("nl") >= least) & (F.col("nt") - F.col("nl") >= least))
-        gain = F.col("sl") ** 2 / F.col("nl") + (F.col("st") - F.col("sl")) ** 2 / (F.col("nt") - F.col("nl")) - F.col("st") ** 2 / F.col("nt")
-        best = valid.select(gain.alias("gain"), ((F.col("x") + F.col("nx")) / 2).alias("cut")).orderBy(F.desc("gain"), "cut").first()
+        gain, valid = F.lit(None).cast("double"), F.lit(False)
+        for left, n0, s0, n1, s1, end in leaves:
+            here = (F.col("x") <= end) & (F.lit(True) if left is None else F.col("x") > left)
+            nl, sl, nt, st = F.col("up_n") - n0, F.col("up_s") - s0, n1 - n0, s1 - s0
+            good = here & (nl >= least) & (nt - nl >= least)
+            gain = F.when(good, sl**2 / nl + (st - sl) ** 2 / (nt - nl) - st**2 / nt).otherwise(gain)
+            valid = valid | good
+        best = upto.filter(valid).withColumn("gain", gain).orderBy(F.desc("gain"), "x").first()
         if best is None or best["gain"] <= 0:
             break
-        found.append(best["cut"])
+        above = upto.filter(F.col("x") > best["x"]).agg(F.min("x")).first()[0]
+        found.append((best["x"] + above) / 2)
+        k = next(i for i, leaf in enumerate(leaves) if best["x"] <= leaf[5] and (leaf[0] is None or best["x"] > leaf[0]))
+        left, n0, s0, n1, s1, end = leaves[k]
+        leaves[k : k + 1] = [(left, n0, s0, best["up_n"], best["up_s"], best["x"]), (best["x"], best["up_n"], best["up_s"], n1, s1, end)]
     return found
 
 
@@ -45,7 +60,7 @@ def bins(df: DataFrame, col: str, response: str, max_bins: int, min_leaf: float
     left, closed right; the outermost sides are null (unbounded)."""
     edges = sorted(cuts(df, col, response, max_bins, min_leaf))
     label = names or tuple(f"bin {i + 1}" for i in range(len(edges) + 1))
-    placed = df.select(F.col(col).alias("x"), F.col(response).alias("y")).na.drop().withColumn("bin_index", _leaf("x", edges))
+    placed = df.select(F.col(col).alias("x"), F.col(response).alias("y")).na.drop().withColumn("bin_index", leaf("x", edges))
     pick = lambda values: F.get(F.array(*[F.lit(v) for v in values]), F.col("bin_index"))
     bound = [None, *edges, None]
     return placed.groupBy("bin_index").agg(F.count(F.lit(1)).alias("n"), F.avg("y").alias("mean_response")).select(

@@ -8,13 +8,14 @@ from pyspark.sql import functions as F
 from certscope.session import cut
 
 
-def components(edges: DataFrame, nodes: DataFrame, most_rounds: int = 60) -> DataFrame:
+def components(edges: DataFrame, nodes: DataFrame) -> DataFrame:
     """(id, root): root is the least id that edges (a, b) connect with id.
-    ``nodes`` (id) adds those without any edge."""
+    ``nodes`` (id) adds those without any edge. Roots only shrink, so the
+    rounds come to an end by themselves."""
     both = cut(edges.select("a", "b").unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).filter("a <> b").distinct())
     labels = cut(nodes.select("id", F.col("id").alias("root")))
     moved = -1
-    for _ in range(most_rounds):
+    while True:
         near = both.join(labels, both["b"] == labels["id"]).select("a", F.col("root").alias("near"))
         own = labels.select(F.col("id").alias("a"), F.col("root").alias("own"))
         hooks = near.join(own, "a").select(F.explode(F.array("a", "own")).alias("id"), F.col("near").alias("root"))
@@ -25,4 +26,3 @@ def components(edges: DataFrame, nodes: DataFrame, most_rounds: int = 60) -> Dat
         if total == moved:
             return labels
         moved = total
-    raise RuntimeError(f"components did not settle in {most_rounds} rounds")

@@ -15,21 +15,44 @@ from pyspark.sql import functions as F
 
 from certscope.config import Outliers
 from certscope.operators.components import components
+from certscope.operators.ranks import running
 from certscope.session import cut
 
-#: Points on the query side of a k-distance curve.
-MOST_QUERIED = 20_000
+#: Points of a block on the query side of a k-distance curve.
+QUERY_BLOCK = 20_000
 
 
-def kdist_curves(df: DataFrame, cols: list[str], most_k: int, seed: int = 7) -> DataFrame:
+def kdist_curves(df: DataFrame, cols: list[str], most_k: int, sample: int | None = None, seed: int = 7) -> DataFrame:
     """(k, rank, distance): the sorted distances to the k-th neighbour for k =
-    1..most_k, rank 1 the largest. The query side is a sample beyond
-    ``MOST_QUERIED`` points, the other side all points, so k keeps its
-    meaning. Each task keeps most_k distances per query; these merge by key."""
-    points = df.select("id", *[F.col(c).cast("double").alias(c) for c in cols]).na.drop()
-    n = points.count()
-    queried = points if n <= MOST_QUERIED else points.orderBy(F.xxhash64("id", F.lit(seed))).limit(MOST_QUERIED)
-    frame = queried.toPandas()
+    1..most_k, rank 1 the largest.
+
+    Every point is a query, in blocks that meet all points; each task keeps
+    most_k distances per query, and these merge by key. ``sample`` asks for
+    that many queries instead (never done by itself): the other side stays all
+    points, so k keeps its meaning."""
+    points = cut(df.select("id", *[F.col(c).cast("double").alias(c) for c in cols]).na.drop())
+    queries = points if sample is None else points.orderBy(F.xxhash64("id", F.lit(seed))).limit(sample)
+    blocks = max(1, -(-queries.count() // QUERY_BLOCK))
+    dealt = cut(queries.withColumn("_block", F.pmod(F.xxhash64("id", F.lit(seed)), F.lit(blocks))))
+    near = None
+    for block in range(blocks):
+        one = cut(_nearest(points, dealt.filter(F.col("_block") == block).drop("_block"), cols, most_k))
+        near = one if near is None else near.unionByName(one)
+    each = near.select("id", F.posexplode("near").alias("k", "distance")).withColumn("k", F.col("k") + 1)
+    return distance_ranks(each)
+
+
+def distance_ranks(each: DataFrame) -> DataFrame:
+    """(k, rank, distance) from (id, k, distance). Equal distances of one k are
+    interchangeable, so ranks come from running counts of different ones."""
+    counts = each.groupBy("k", (-F.col("distance")).alias("less")).agg(F.count(F.lit(1)).alias("n"))
+    upto = running(counts, ["k"], "less", ["n"])
+    return upto.select("k", F.explode(F.sequence(F.col("up_n") - F.col("n") + 1, F.col("up_n"))).alias("rank"), (-F.col("less")).alias("distance"))
+
+
+def _nearest(points: DataFrame, queries: DataFrame, cols: list[str], most_k: int) -> DataFrame:
+    """(id, near): the most_k smallest distances of each query, ascending."""
+    frame = queries.toPandas()
     ids, at = frame["id"].to_numpy(), frame[cols].to_numpy()
 
     def nearest(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -45,8 +68,7 @@ def kdist_curves(df: DataFrame, cols: list[str], most_k: int, seed: int = 7) ->
         yield pd.DataFrame({"id": ids, "near": [row[np.isfinite(row)].tolist() for row in best]})
 
     merged = points.mapInPandas(nearest, "id long, near array<double>").groupBy("id").agg(F.sort_array(F.flatten(F.collect_list("near"))).alias("near"))
-    each = merged.select("id", F.posexplode(F.slice("near", 1, most_k)).alias("k", "distance")).withColumn("k", F.col("k") + 1)
-    return each.select("k", F.row_number().over(Window.partitionBy("k").orderBy(F.desc("distance"), "id")).cast("long").alias("rank"), "distance")
+    return merged.select("id", F.slice("near", 1, most_k).alias("near"))
 
 
 def settle_changes(curves: DataFrame) -> DataFrame:
@@ -184,23 +206,38 @@ def noise(df: DataFrame, cols: list[str], eps: float, min_points: int) -> DataFr
     return points.filter("NOT dense").select("id").join(covered, "id", "left_anti")
 
 
-def noise_high_dimensional(df: DataFrame, vector: str, eps: float, min_points: int, pivots: int = 4) -> DataFrame:
+def noise_high_dimensional(df: DataFrame, vector: str, eps: float, min_points: int, pivots: int = 4, banded: int = 2) -> DataFrame:
     """Noise among points with many dimensions (id, vector: array of numbers).
 
     Distances to a few fixed pivots differ by no more than eps between
-    neighbours, so points meet in bands of the first pivot's distance and the
-    other pivots thin the pairs out before distances are taken."""
+    neighbours. Points meet in cells of the first ``banded`` pivots' distances,
+    the other pivots thin the pairs out, and distances decide. No list of
+    neighbouring cells grows with the dimensions (3^banded cells a point)."""
     rows = df.select("id", F.transform(vector, lambda v: v.cast("double")).alias("v"))
     marks = [r["v"] for r in rows.orderBy(F.md5(F.col("id").cast("string"))).limit(pivots).collect()]
+    banded = min(banded, len(marks))
 
     def to(v: Column, w: Column) -> Column:
         return F.sqrt(F.aggregate(F.zip_with(v, w, lambda x, y: (x - y) * (x - y)), F.lit(0.0), lambda s, x: s + x))
 
-    placed = rows.withColumn("p", F.array(*[to(F.col("v"), F.array(*map(F.lit, m))) for m in marks])).withColumn("band", F.floor(F.col("p")[0] / eps).cast("long"))
-    a = placed.select(F.col("id").alias("a"), F.col("v").alias("va"), F.col("p").alias("pa"), F.explode(F.array(F.col("band") - 1, F.col("band"), F.col("band") + 1)).alias("band"))
-    b = placed.select(F.col("id").alias("b"), F.col("v").alias("vb"), F.col("p").alias("pb"), "band")
+    placed = cut(rows.withColumn("p", F.array(*[to(F.col("v"), F.array(*map(F.lit, m))) for m in marks])).withColumn("cell", F.array(*[F.floor(F.col("p")[i] / eps).cast("long") for i in range(banded)])))
+    steps = F.array(*[F.array(*map(F.lit, o)) for o in product((-1, 0, 1), repeat=banded)])
+    a = placed.select(F.col("id").alias("a"), F.col("v").alias("va"), F.col("p").alias("pa"), F.explode(F.transform(steps, lambda o: F.zip_with("cell", o, lambda x, y: x + y))).alias("cell"))
+    b = placed.select(F.col("id").alias("b"), F.col("v").alias("vb"), F.col("p").alias("pb"), "cell")
     thin = F.forall(F.zip_with("pa", "pb", lambda x, y: F.abs(x - y)), lambda d: d <= eps + 1e-9)
-    near = cut(a.join(b, "band").filter(thin).filter(to(F.col("va"), F.col("vb")) <= eps).select("a", "b"))
+    near = cut(a.join(b, "cell").filter(thin).filter(to(F.col("va"), F.col("vb")) <= eps).select("a", "b"))
     core = near.groupBy("a").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") >= min_points).select(F.col("a").alias("b"))
     covered = near.join(core, "b", "left_semi").select(F.col("a").alias("id")).distinct()
     return rows.select("id").join(covered, "id", "left_anti")
+
+
+#: Dimensions up to which ``noise`` works on a grid of cells.
+MOST_GRIDDED = 3
+
+
+def multivariate_noise(df: DataFrame, cols: list[str], eps: float, min_points: int) -> DataFrame:
+    """id of the noise among points of any number of dimensions."""
+    if len(cols) <= MOST_GRIDDED:
+        return noise(df, cols, eps, min_points)
+    whole = df.select("id", *cols).na.drop().select("id", F.array(*[F.col(c).cast("double") for c in cols]).alias("v"))
+    return noise_high_dimensional(whole, "v", eps, min_points)

@@ -2,19 +2,20 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
-from certscope.operators.univariate import long_form
+from certscope.operators.univariate import long_form, quantiles_of
 
 
 def quantiles(df: DataFrame, cols: list[str], n: int, by: list[str] = (), exact: bool = True) -> DataFrame:
     """attribute, group, part (0..n), value: the n-tile bounds."""
     places = [i / n for i in range(n + 1)]
     rows = long_form(df, cols, list(by)).filter("value IS NOT NULL")
-    q = F.percentile("value", places) if exact else F.percentile_approx("value", places, 10_000)
-    return rows.groupBy("attribute", *by).agg(q.alias("q")).select("attribute", *by, F.posexplode("q").alias("part", "value"))
+    return quantiles_of(rows, ["attribute", *by], places, exact).select("attribute", *by, F.posexplode("q").alias("part", "value"))
 
 
 def frequency(df: DataFrame, col: str, by: list[str] = ()) -> DataFrame:
@@ -36,8 +37,10 @@ def histogram(df: DataFrame, col: str, bins: int, response: str | None = None) -
 def describe_numeric(df: DataFrame, cols: list[str], by: list[str] = (), exact: bool = True) -> DataFrame:
     """attribute, group, count, mean, stddev and the three quartiles."""
     rows = long_form(df, cols, list(by))
-    q = F.percentile("value", [0.25, 0.5, 0.75]) if exact else F.percentile_approx("value", [0.25, 0.5, 0.75], 10_000)
-    out = rows.groupBy("attribute", *by).agg(F.count("value").alias("count"), F.avg("value").alias("mean"), F.stddev_samp("value").alias("stddev"), q.alias("q"))
+    keys = ["attribute", *by]
+    q = quantiles_of(rows, keys, [0.25, 0.5, 0.75], exact).select(*[F.col(k).alias(f"_{k}") for k in keys], "q")
+    same = reduce(lambda x, y: x & y, [F.col(k).eqNullSafe(F.col(f"_{k}")) for k in keys])
+    out = rows.groupBy(*keys).agg(F.count("value").alias("count"), F.avg("value").alias("mean"), F.stddev_samp("value").alias("stddev")).join(q, same, "left")
     return out.select("attribute", *by, "count", "mean", "stddev", *[F.col("q")[i].alias(n) for i, n in enumerate(("q1", "median", "q3"))])
 
 

@@ -1,22 +1,21 @@
 """K-means for one or many K over one scan a round.
 
-Centroids travel as literals, so a round is a projection and an aggregate of
-at most the sum of all K rows; nothing of the input's size leaves its task."""
+A round is one pass and an aggregate of at most the sum of all K rows a task;
+nothing of the input's size leaves its task."""
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass
 from functools import reduce
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from certscope.operators.scaling import scale
 
-#: Centroid coordinates in one projection beyond which each K has a job of its own.
-MOST_LITERALS = 2_000
-
-
 @dataclass
 class Model:
     cols: list[str]
@@ -38,8 +37,8 @@ def seeds(df: DataFrame, cols: list[str], identity: Column, k: int, seed: int) -
     return [[float(r[c]) for c in cols] for r in df.select(*cols, order.alias("_o")).orderBy("_o").limit(k).collect()]
 
 
-def fit_many(df: DataFrame, cols: list[str], identity: Column, ks: list[int], seed: int = 42, tol: float = 0.0, max_iter: int = 100) -> dict[int, Model]:
-    """Models for every K. Rows with a null coordinate take no part; an empty
+def fit_many(df: DataFrame, cols: list[str], identity: Column, ks: list[int], seed: int = 42, tol: float = 0.0, max_iter: int = 1000) -> dict[int, Model]:
+    """Models for every K, by default run until all rest. Rows with a null coordinate take no part; an empty
     cluster keeps its centroid; a K leaves the rounds when its centroids rest
     (move by no more than tol, or 1e-12 of their size)."""
     rows = df.na.drop(subset=cols)
@@ -51,26 +50,61 @@ def fit_many(df: DataFrame, cols: list[str], identity: Column, ks: list[int], se
             active = [k for k in ks if not models[k].settled]
             if not active:
                 break
-            lots = [active] if sum(active) * len(cols) <= MOST_LITERALS else [[k] for k in active]
-            for lot in lots:
-                owner = F.explode(F.array(*[F.struct(F.lit(k).alias("k"), nearest(cols, models[k].centroids)["c"].alias("c")) for k in lot]))
-                means = data.select(*cols, owner.alias("o")).groupBy("o.k", "o.c").agg(*[F.avg(c).alias(c) for c in cols]).collect()
-                for k in lot:
-                    model, moved, limit = models[k], 0.0, 0.0
-                    for row in (r for r in means if r["k"] == k):
-                        new = [row[c] for c in cols]
-                        old = model.centroids[row["c"]]
-                        moved = max([moved, *(abs(a - b) for a, b in zip(new, old, strict=True))])
-                        limit = max([limit, *(abs(a) for a in old)])
-                        model.centroids[row["c"]] = new
-                    model.rounds += 1
-                    model.settled = moved <= max(tol, 1e-12 * limit)
+            _round(data, cols, {k: models[k] for k in active}, tol)
     finally:
         data.unpersist()
     return models
 
 
-def fit(df: DataFrame, cols: list[str], identity: Column, k: int, seed: int = 42, scaling: str = "none", tol: float = 0.0, max_iter: int = 100) -> tuple[Model, DataFrame]:
+def _sums(centroids: dict[int, list[list[float]]]):
+    """Number of points and sum of coordinates by K and nearest centroid."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        totals = {k: np.zeros((len(c), len(c[0]) + 1)) for k, c in centroids.items() if c}
+        for batch in batches:
+            whole = np.stack([c.to_numpy(zero_copy_only=False) for c in batch.columns], axis=1)
+            for at in range(0, len(whole), 4096):
+                x = whole[at : at + 4096]
+                for k, total in totals.items():
+                    near = ((x[:, None, :] - np.array(centroids[k])[None, :, :]) ** 2).sum(axis=2).argmin(axis=1)
+                    total[:, 0] += np.bincount(near, minlength=len(total))
+                    for j in range(x.shape[1]):
+                        total[:, j + 1] += np.bincount(near, weights=x[:, j], minlength=len(total))
+        for k, total in totals.items():
+            used = np.flatnonzero(total[:, 0])
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(used), k, np.int32)), pa.array(used.astype(np.int32)), *(pa.array(total[used, j]) for j in range(total.shape[1]))], ["k", "c", "n", *(f"s{j}" for j in range(total.shape[1] - 1))])
+
+    return run
+
+
+def _round(data: DataFrame, cols: list[str], models: dict[int, Model], tol: float) -> None:
+    """One round of all models that still move: each task sends at most one
+    row a centroid. The centroids go into numpy, since a plan that spells them
+    out (all K of an elbow) takes longer to optimise than to run."""
+    schema = "k int, c int, n double, " + ", ".join(f"s{j} double" for j in range(len(cols)))
+    sums = data.select(*cols).mapInArrow(_sums({k: m.centroids for k, m in models.items()}), schema)
+    means = sums.groupBy("k", "c").agg(F.sum("n").alias("n"), *[F.sum(f"s{j}").alias(f"s{j}") for j in range(len(cols))]).collect()
+    for k, model in models.items():
+        moved, limit = 0.0, 0.0
+        for found in (r for r in means if r["k"] == k):
+            new = [found[f"s{j}"] / found["n"] for j in range(len(cols))]
+            old = model.centroids[found["c"]]
+            moved = max([moved, *(abs(a - b) for a, b in zip(new, old, strict=True))])
+            limit = max([limit, *(abs(a) for a in old)])
+            model.centroids[found["c"]] = new
+        model.rounds += 1
+        model.settled = moved <= max(tol, 1e-12 * limit)
+
+
+def settled(models: dict[int, Model]) -> dict[int, Model]:
+    """The models, all of which must have come to rest."""
+    moving = [k for k, m in models.items() if not m.settled]
+    if moving:
+        raise RuntimeError(f"centroids still move for K = {moving}")
+    return models
+
+
+def fit(df: DataFrame, cols: list[str], identity: Column, k: int, seed: int = 42, scaling: str = "none", tol: float = 0.0, max_iter: int = 1000) -> tuple[Model, DataFrame]:
     """(model, scaled input) for one K."""
     scaled, _ = scale(df, cols, scaling)
     return fit_many(scaled, cols, identity, [k], seed, tol, max_iter)[k], scaled

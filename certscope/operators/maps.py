@@ -79,3 +79,29 @@ def area_polygons(nations: DataFrame) -> DataFrame:
     corner = lambda dx, dy: F.concat(F.lit("["), (x + dx).cast("string"), F.lit(","), (y + dy).cast("string"), F.lit("]"))
     ring = F.concat_ws(",", corner(0, 0), corner(10, 0), corner(10, 10), corner(0, 10), corner(0, 0))
     return nations.select(F.col("n_name").alias("district"), F.concat(F.lit('{"type":"Polygon","coordinates":[['), ring, F.lit("]]}")).alias("polygon"))
+
+
+def feature(geometry: Column, properties: list[str]) -> Column:
+    """A GeoJSON feature: geometry text and columns as its properties."""
+    return F.concat(F.lit('{"type":"Feature","geometry":'), geometry, F.lit(',"properties":'), F.to_json(F.struct(*properties)), F.lit("}"))
+
+
+def point(lon: str = "lon", lat: str = "lat") -> Column:
+    return F.concat(F.lit('{"type":"Point","coordinates":['), F.col(lon).cast("string"), F.lit(","), F.col(lat).cast("string"), F.lit("]}"))
+
+
+def choropleth_features(areas: DataFrame, polygons: DataFrame) -> DataFrame:
+    """area and feature of a choropleth's rows; polygons are (district,
+    polygon)."""
+    joined = areas.join(polygons.withColumnRenamed("district", "area"), "area")
+    return joined.select("area", feature(F.col("polygon"), ["area", "n", "colour_class"]).alias("feature"))
+
+
+def point_features(points: DataFrame, properties: list[str]) -> DataFrame:
+    """feature of every row with lon and lat: scatter points or markers."""
+    return points.select(feature(point(), properties).alias("feature"))
+
+
+def write_features(features: DataFrame, path: str) -> None:
+    """A feature a line, written by all tasks (newline-delimited GeoJSON)."""
+    features.select("feature").write.text(path)

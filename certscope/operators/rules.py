@@ -3,12 +3,14 @@
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import reduce
 from itertools import combinations
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from certscope.config import RuleThresholds
+from certscope.session import cut
 
 
 @dataclass(frozen=True)
@@ -27,14 +29,15 @@ def transactions(df: DataFrame, attrs: list[str], keep: list[str] = ()) -> DataF
 
 def itemsets(df: DataFrame, attrs: list[str], min_support: float, max_len: int = 3, by: list[str] = ()) -> DataFrame:
     """by, items, n, total, support. Equal rows collapse into patterns first,
-    so what follows does not grow with the input but with the patterns."""
-    patterns = df.groupBy(*by, *attrs).agg(F.count(F.lit(1)).alias("n"))
-    totals = df.groupBy(*by).agg(F.count(F.lit(1)).alias("total"))
+    which are cut; the input is read once, and what follows does not grow with
+    it but with the patterns."""
+    patterns = cut(df.groupBy(*by, *attrs).agg(F.count(F.lit(1)).alias("n")))
+    totals = patterns.groupBy(*by).agg(F.sum("n").alias("total"))
     named = sorted(attrs)
     subsets = [F.array(*[F.concat(F.lit(f"{a}="), F.col(a).cast("string")) for a in c]) for size in range(1, max_len + 1) for c in combinations(named, size)]
     counted = patterns.select(*by, "n", F.explode(F.array(*subsets)).alias("items")).filter(F.forall("items", lambda i: i.isNotNull())).groupBy(*by, "items").agg(F.sum("n").alias("n"))
     joined = counted.join(totals, list(by)) if by else counted.join(F.broadcast(totals))
-    return joined.withColumn("support", F.col("n") / F.col("total")).filter(F.col("support") >= min_support)
+    return cut(joined.withColumn("support", F.col("n") / F.col("total")).filter(F.col("support") >= min_support))
 
 
 def rules(sets: DataFrame, by: list[str] = ()) -> DataFrame:
@@ -71,6 +74,17 @@ def with_template(found: DataFrame, template: RuleTemplate) -> DataFrame:
     return out
 
 
+def areas(found: DataFrame, by: list[str], wanted: list[tuple[tuple[str, ...], tuple[str, ...]]]) -> DataFrame:
+    """The areas (columns ``by``) in which every rule of a set holds, rules
+    being (antecedent, consequent) tuples of items: n_rules and the weakest
+    confidence and lift among them. ``found`` has the rules that meet the
+    constraints, area by area."""
+    one = [(F.col("ant") == F.array(*map(F.lit, sorted(a)))) & (F.col("con") == F.array(*map(F.lit, sorted(c)))) for a, c in wanted]
+    hit = reduce(lambda x, y: x | y, one)
+    out = found.filter(hit).groupBy(*by).agg(F.count(F.lit(1)).alias("n_rules"), F.min("confidence").alias("confidence"), F.min("lift").alias("lift"))
+    return out.filter(F.col("n_rules") == len(set(wanted)))
+
+
 def as_text(found: DataFrame) -> DataFrame:
     return found.withColumns({"ant": F.array_join("ant", " & "), "con": F.array_join("con", " & ")}).withColumnsRenamed({"ant": "antecedent", "con": "consequent"})
 

@@ -8,6 +8,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from certscope.config import Outliers
+from certscope.operators.quantile import quantile_table, sketch_table
 
 
 def long_form(df: DataFrame, cols: list[str], keep: list[str] = ()) -> DataFrame:
@@ -16,16 +17,28 @@ def long_form(df: DataFrame, cols: list[str], keep: list[str] = ()) -> DataFrame
     return df.select(*keep, pairs.alias("p")).select(*keep, "p.attribute", "p.value")
 
 
-def _middle(q: str | Column, exact: bool, at) -> Column:
-    return F.percentile(q, at) if exact else F.percentile_approx(q, at, 10_000)
+def quantiles_of(rows: DataFrame, keys: list[str], qs: list[float], exact: bool) -> DataFrame:
+    """keys, n, q: exact by brackets, or from a mergeable sketch."""
+    return (quantile_table if exact else sketch_table)(rows, keys, qs)
+
+
+def _same(keys: list[str], a: str, b: str) -> Column:
+    return reduce(lambda x, y: x & y, [F.col(f"{a}.{k}").eqNullSafe(F.col(f"{b}.{k}")) for k in keys])
+
+
+def _with(rows: DataFrame, found: DataFrame, keys: list[str], how: str = "inner") -> DataFrame:
+    """``rows`` with the further columns of ``found``; null keys are keys."""
+    more = [c for c in found.columns if c not in keys]
+    return rows.alias("r").join(found.alias("f"), _same(keys, "r", "f"), how).select("r.*", *[f"f.{c}" for c in more])
 
 
 def boxplot_bounds(df: DataFrame, cols: list[str], whisker: float = Outliers.whisker, by: list[str] = (), exact: bool = True) -> DataFrame:
-    """Five numbers and fences per attribute and group. ``exact=False`` takes
-    quantiles from a mergeable sketch, for columns of very many values."""
+    """Five numbers and fences per attribute and group, exact by brackets or
+    (``exact=False``) from a mergeable sketch in one pass less."""
+    keys = ["attribute", *by]
     rows = long_form(df, cols, list(by)).filter("value IS NOT NULL")
-    q = _middle("value", exact, [0.25, 0.5, 0.75]).alias("q")
-    out = rows.groupBy("attribute", *by).agg(F.count(F.lit(1)).alias("n"), F.min("value").alias("min"), q, F.max("value").alias("max"))
+    ends = rows.groupBy(*keys).agg(F.min("value").alias("min"), F.max("value").alias("max"))
+    out = _with(quantiles_of(rows, keys, [0.25, 0.5, 0.75], exact), ends, keys)
     iqr = F.col("q")[2] - F.col("q")[0]
     return out.select("attribute", *by, "n", "min", F.col("q")[0].alias("q1"), F.col("q")[1].alias("median"), F.col("q")[2].alias("q3"), "max", (F.col("q")[0] - whisker * iqr).alias("lower_fence"), (F.col("q")[2] + whisker * iqr).alias("upper_fence"))
 
@@ -34,8 +47,8 @@ def boxplot_summary(df: DataFrame, cols: list[str], whisker: float = Outliers.wh
     """``boxplot_bounds`` with the number of points beyond the fences."""
     bounds = boxplot_bounds(df, cols, whisker, by, exact)
     keys = ["attribute", *by]
-    beyond = long_form(df, cols, list(by)).join(bounds, keys).filter("value < lower_fence OR value > upper_fence").groupBy(*keys).agg(F.count(F.lit(1)).alias("n_outliers"))
-    return bounds.join(beyond, keys, "left").withColumn("n_outliers", F.coalesce("n_outliers", F.lit(0).cast("long")))
+    beyond = _with(long_form(df, cols, list(by)), bounds.select(*keys, "lower_fence", "upper_fence"), keys).filter("value < lower_fence OR value > upper_fence").groupBy(*keys).agg(F.count(F.lit(1)).alias("n_outliers"))
+    return _with(bounds, beyond, keys, "left").withColumn("n_outliers", F.coalesce("n_outliers", F.lit(0).cast("long")))
 
 
 def boxplot_flag(df: DataFrame, col: str, whisker: float = Outliers.whisker, exact: bool = True) -> DataFrame:
@@ -56,19 +69,20 @@ def mad_stats(df: DataFrame, cols: list[str], cutoff: float = Outliers.mad_cutof
     is zero or unknown nothing is an outlier."""
     keys = ["attribute", *by]
     rows = long_form(df, cols, list(by)).filter("value IS NOT NULL")
-    medians = rows.groupBy(*keys).agg(_middle("value", exact, 0.5).alias("median"))
-    deviations = rows.join(medians, keys).withColumn("off", F.abs(F.col("value") - F.col("median")))
-    mads = deviations.groupBy(*keys).agg(F.first("median").alias("median"), _middle("off", exact, 0.5).alias("mad"))
-    beyond = deviations.join(mads.select(*keys, "mad"), keys).filter((F.col("mad") > 0) & (scale * F.col("off") / F.col("mad") > cutoff)).groupBy(*keys).agg(F.count(F.lit(1)).alias("n_outliers"))
-    return mads.join(beyond, keys, "left").withColumn("n_outliers", F.coalesce("n_outliers", F.lit(0).cast("long")))
+    medians = quantiles_of(rows, keys, [0.5], exact).select(*keys, F.col("q")[0].alias("median"))
+    deviations = _with(rows, medians, keys).withColumn("off", F.abs(F.col("value") - F.col("median")))
+    mads = quantiles_of(deviations.select(*keys, F.col("off").alias("value")), keys, [0.5], exact).select(*keys, F.col("q")[0].alias("mad"))
+    mads = _with(medians, mads, keys)
+    beyond = _with(deviations, mads.select(*keys, "mad"), keys).filter((F.col("mad") > 0) & (scale * F.col("off") / F.col("mad") > cutoff)).groupBy(*keys).agg(F.count(F.lit(1)).alias("n_outliers"))
+    return _with(mads, beyond, keys, "left").withColumn("n_outliers", F.coalesce("n_outliers", F.lit(0).cast("long")))
 
 
 def mad_flag(df: DataFrame, col: str, cutoff: float = Outliers.mad_cutoff, scale: float = Outliers.mad_scale, exact: bool = True) -> DataFrame:
     """``df`` with score and is_outlier (score strictly above the cut-off)."""
-    median = df.agg(_middle(F.col(col).cast("double"), exact, 0.5).alias("_median"))
+    median = quantiles_of(df.select(F.col(col).cast("double").alias("value")), [], [0.5], exact).select(F.col("q")[0].alias("_median"))
     off = F.abs(F.col(col) - F.col("_median"))
     placed = df.join(F.broadcast(median), how="left")
-    mad = placed.agg(_middle(off, exact, 0.5).alias("_mad"))
+    mad = quantiles_of(placed.select(off.alias("value")), [], [0.5], exact).select(F.col("q")[0].alias("_mad"))
     score = F.when(F.col("_mad") > 0, scale * off / F.col("_mad"))
     return placed.join(F.broadcast(mad), how="left").withColumn("score", score).withColumn("is_outlier", F.coalesce(F.col("score") > cutoff, F.lit(False))).drop("_median", "_mad")
 

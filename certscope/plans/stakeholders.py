@@ -5,10 +5,11 @@ from __future__ import annotations
 from dataclasses import dataclass, replace
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from certscope.config import ATTRIBUTES, RESPONSE
+from certscope.operators.quantile import quantile_table
+from certscope.operators.ranks import percent_rank
 
 
 @dataclass(frozen=True)
@@ -47,11 +48,12 @@ def citizen_geometry_by_use(df: DataFrame) -> DataFrame:
 def renovation_areas(df: DataFrame, level: str, k: int) -> DataFrame:
     """The k areas with the largest share of low performers (the worst quarter
     of the response over all), with their mean response."""
-    cut = df.agg(F.percentile(RESPONSE, 0.75).alias("_cut"))
+    cut = quantile_table(df.select(F.col(RESPONSE).alias("value")), [], [0.75]).select(F.col("q")[0].alias("_cut"))
     rows = df.join(F.broadcast(cut)).groupBy(F.col(level).alias("area")).agg(F.count(F.lit(1)).alias("n"), F.avg(RESPONSE).alias("mean_response"), F.avg((F.col(RESPONSE) > F.col("_cut")).cast("int")).alias("low_share"))
     return rows.orderBy(F.desc(F.round("low_share", 6)), "area").limit(k)
 
 
 def benchmark(assigned: DataFrame) -> DataFrame:
-    """Each unit's standing within its homogeneous group."""
-    return assigned.select("unit", "cluster_id", F.percent_rank().over(Window.partitionBy("cluster_id").orderBy(RESPONSE)).alias("standing"))
+    """Each unit's standing within its homogeneous group: the share of the
+    group's others with a smaller response."""
+    return percent_rank(assigned.select("unit", "cluster_id", RESPONSE), "cluster_id", RESPONSE, "standing").select("unit", "cluster_id", "standing")

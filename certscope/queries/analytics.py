@@ -6,41 +6,47 @@ from itertools import combinations
 
 from pyspark.sql import functions as F
 
-from certscope.config import ATTRIBUTES, FIXED_BINS, RESPONSE, RuleThresholds
+from certscope.config import ATTRIBUTES, FIXED_BINS, RESPONSE, Clustering, RuleThresholds
 from certscope.functions.numbers import r4
 from certscope.operators import cart, correlation, elbow, kmeans, rules, scaling
+from certscope.operators.quantile import quantile_table
+from certscope.operators.univariate import long_form
 from certscope.registry import query
+from certscope.session import cut
 from certscope.sources.views import CASE_STUDY, CERT, UNIT, case_study, cert, plain, table
 
 FIVE = list(ATTRIBUTES)
-ROUNDS, SEED, KS = 5, 42, list(range(1, 9))
+SEED, KS = 42, list(range(Clustering.k_range[0], Clustering.k_range[1] + 1))
 
 
 def r4s(df, *cols):
     return df.withColumns({c: r4(c) for c in cols})
 
 
-# K-means: seeds in digest order and a fixed number of rounds, as SQL can follow.
+# K-means: seeds in digest order, rounds until the centroids rest.
 
 
-def kmeans_sql(ks: list[int], rounds: int = ROUNDS) -> str:
+def kmeans_sql(ks: list[int], source: str = plain(CASE_STUDY)) -> str:
     xs = [f"x{i}" for i in range(len(FIVE))]
     z = ", ".join(f"({c} - avg({c}) OVER ()) / stddev_samp({c}) OVER () AS x{i}" for i, c in enumerate(FIVE))
     dist = " + ".join(f"(s.{x} - c.{x})**2" for x in xs)
-    out = [
-        f"WITH cs AS MATERIALIZED (SELECT *, {UNIT} AS unit FROM ({plain(CASE_STUDY)}) q)",
-        f"s AS MATERIALIZED (SELECT unit, r_name, n_name, lon, lat, {', '.join(FIVE)}, {RESPONSE}, {z}, row_number() OVER (ORDER BY md5('{SEED}:' || unit)) AS r FROM cs)",
-        f"ks(k) AS (SELECT unnest({ks}))",
-        f"c0 AS MATERIALIZED (SELECT k, r - 1 AS cid, {', '.join(xs)} FROM s JOIN ks ON r <= k)",
-    ]
-    for i in range(rounds + 1):
-        out.append(f"a{i} AS MATERIALIZED (SELECT s.*, c.k, c.cid, {dist} AS d FROM s, c{i} c QUALIFY row_number() OVER (PARTITION BY c.k, s.unit ORDER BY {dist}, c.cid) = 1)")
-        if i < rounds:
-            means = ", ".join(f"avg({x}) AS {x}" for x in xs)
-            keep = ", ".join(f"coalesce(m.{x}, c.{x}) AS {x}" for x in xs)
-            out.append(f"c{i + 1} AS MATERIALIZED (SELECT c.k, c.cid, {keep} FROM c{i} c LEFT JOIN (SELECT k, cid, {means} FROM a{i} GROUP BY k, cid) m ON m.k = c.k AND m.cid = c.cid)")
-    out.append(f"fin AS (SELECT * FROM a{rounds})")
-    return ", ".join(out) + " "
+    moved = f"max(greatest({', '.join(f'abs(n_{x} - {x})' for x in xs)})) OVER (PARTITION BY k)"
+    size = f"max(greatest({', '.join(f'abs({x})' for x in xs)})) OVER (PARTITION BY k)"
+    open_ = "c.moved > 1e-12 * c.size AND c.it < 1000"
+    return f"""WITH RECURSIVE cs AS MATERIALIZED (SELECT *, {UNIT} AS unit FROM ({source}) q),
+    s AS MATERIALIZED (SELECT unit, r_name, n_name, lon, lat, {', '.join(FIVE)}, {RESPONSE}, {z}, row_number() OVER (ORDER BY md5('{SEED}:' || unit)) - 1 AS r FROM cs),
+    ks(k) AS (SELECT unnest({ks})),
+    c(it, k, cid, {', '.join(xs)}, moved, size) AS (
+      SELECT 0, k, r, {', '.join(xs)}, 1e300::DOUBLE, 0::DOUBLE FROM s JOIN ks ON r < k
+      UNION ALL
+      SELECT it + 1, k, cid, {', '.join(f'n_{x}' for x in xs)}, {moved}, {size} FROM (
+        SELECT c.it, c.k, c.cid, {', '.join(f'c.{x}' for x in xs)}, {', '.join(f'coalesce(m.{x}, c.{x}) AS n_{x}' for x in xs)} FROM c LEFT JOIN (
+          SELECT k, cid, {', '.join(f'avg({x}) AS {x}' for x in xs)} FROM (
+            SELECT {', '.join(f's.{x}' for x in xs)}, c.k, c.cid, row_number() OVER (PARTITION BY c.k, s.r ORDER BY {dist}, c.cid) AS place FROM s, c WHERE {open_}) w
+          WHERE place = 1 GROUP BY k, cid) m ON m.k = c.k AND m.cid = c.cid
+        WHERE {open_}) y),
+    last AS MATERIALIZED (SELECT * FROM c QUALIFY it = max(it) OVER (PARTITION BY k)),
+    fin AS MATERIALIZED (SELECT s.*, c.k, c.cid, {dist} AS d FROM s, last c QUALIFY row_number() OVER (PARTITION BY c.k, s.unit ORDER BY {dist}, c.cid) = 1) """
 
 
 def scaled_case(spark, sf_dir):
@@ -49,9 +55,10 @@ def scaled_case(spark, sf_dir):
     return scaling.scale(kept, FIVE, "zscore")[0]
 
 
-def fitted(spark, sf_dir, ks, rounds=ROUNDS):
+def fitted(spark, sf_dir, ks):
+    """Scaled units and a model, come to rest, for each K."""
     data = scaled_case(spark, sf_dir)
-    return data, kmeans.fit_many(data, FIVE, F.col("unit"), ks, SEED, max_iter=rounds)
+    return data, kmeans.settled(kmeans.fit_many(data, FIVE, F.col("unit"), ks, SEED))
 
 
 def assigned(spark, sf_dir, k=4):
@@ -71,7 +78,7 @@ def km_assign(spark, sf_dir):
     return r4s(assigned(spark, sf_dir).select("unit", "cluster_id", "squared_distance"), "squared_distance")
 
 
-@query("km_centroids", kmeans_sql([4]) + f"SELECT CAST(cid AS INTEGER) AS cluster_id, {', '.join(f'round(x{i}, 4) AS {c}' for i, c in enumerate(FIVE))} FROM c{ROUNDS}")
+@query("km_centroids", kmeans_sql([4]) + f"SELECT CAST(cid AS INTEGER) AS cluster_id, {', '.join(f'round(x{i}, 4) AS {c}' for i, c in enumerate(FIVE))} FROM last")
 def km_centroids(spark, sf_dir):
     _, models = fitted(spark, sf_dir, [4])
     rows = [(i, *map(float, c)) for i, c in enumerate(models[4].centroids)]
@@ -115,12 +122,12 @@ def km_profile(spark, sf_dir):
     return r4s(found.withColumnsRenamed({f"mean_raw_{c}": f"mean_{c}" for c in FIVE}), *[f"mean_{c}" for c in FIVE], "mean_response")
 
 
-@query("km_converged")
+@query("km_converged", kmeans_sql(KS) + "SELECT CAST(k AS INTEGER) AS k, round(sum(d), 4) AS sse, (SELECT bool_and(moved <= 1e-12 * size) FROM last l WHERE l.k = fin.k) AS settled FROM fin GROUP BY k")
 def km_converged(spark, sf_dir):
-    """Run until the centroids rest: rounds and error for each K."""
-    data, models = fitted(spark, sf_dir, KS, 100)
-    rounds = F.get(F.array(*[F.lit(models[k].rounds) for k in KS]), F.col("k") - KS[0])
-    return r4s(kmeans.sse(data, models).withColumn("rounds", rounds), "sse")
+    """The error of each K at rest."""
+    data, models = fitted(spark, sf_dir, KS)
+    rest = F.get(F.array(*[F.lit(models[k].settled) for k in KS]), F.col("k") - KS[0])
+    return r4s(kmeans.sse(data, models).withColumn("settled", rest), "sse")
 
 
 @query("km_library")
@@ -195,20 +202,31 @@ BINNED = f"WITH q0 AS MATERIALIZED (SELECT *, {UNIT} AS unit FROM ({plain(CERT)}
 ITEMS = ["eph", "etah", "price", "u_opaque", "u_windows"]
 
 
+def classed_columns(spark, sf_dir):
+    """What classes are made of, joined once: several passes read it."""
+    rows = cert(spark, sf_dir).withColumn("unit", F.expr(UNIT))
+    return cut(rows.select("unit", "city", "district", "neighbourhood", *FIXED_SOURCES.values(), RESPONSE, "revenue"))
+
+
+def quartile_classes(rows, names):
+    """``rows`` with Q1..Q4 of each (name, column): exact quartiles, one row."""
+    found = quantile_table(long_form(rows, [c for _, c in names]), ["attribute"], [0.25, 0.5, 0.75])
+    one = found.agg(*[F.first(F.when(F.col("attribute") == c, F.col("q")), ignorenulls=True).alias(f"q_{n}") for n, c in names])
+    classes = {n: F.when(F.col(c) <= F.col(f"q_{n}")[0], "Q1").when(F.col(c) <= F.col(f"q_{n}")[1], "Q2").when(F.col(c) <= F.col(f"q_{n}")[2], "Q3").otherwise("Q4") for n, c in names}
+    return rows.join(F.broadcast(one)).withColumns(classes).drop(*one.columns)
+
+
 def binned(spark, sf_dir):
     """The collection with its classes: three fixed ones, two in quartiles.
     Ranges and quartiles are one row, joined back in the plan."""
-    rows = cert(spark, sf_dir).withColumn("unit", F.expr(UNIT))
-    sources = list(FIXED_SOURCES.values())
-    bounds = rows.agg(*[f(c).alias(f"{n}_{c}") for c in sources for n, f in (("lo", F.min), ("hi", F.max))], *[F.percentile(c, [0.25, 0.5, 0.75]).alias(f"q_{c}") for c in (RESPONSE, "revenue")])
+    rows = classed_columns(spark, sf_dir)
+    bounds = rows.agg(*[f(c).alias(f"{n}_{c}") for c in FIXED_SOURCES.values() for n, f in (("lo", F.min), ("hi", F.max))])
     classes = {}
     for kind, (edges, names) in FIXED_BINS.items():
         c = FIXED_SOURCES[kind]
         classes[kind] = cart.apply_edges(cart.rescale(F.col(c), F.col(f"lo_{c}"), F.col(f"hi_{c}"), edges[0], edges[-1]), edges, names)
-    for name, c in (("price", RESPONSE), ("eph", "revenue")):
-        q = F.col(f"q_{c}")
-        classes[name] = F.when(F.col(c) <= q[0], "Q1").when(F.col(c) <= q[1], "Q2").when(F.col(c) <= q[2], "Q3").otherwise("Q4")
-    return rows.join(F.broadcast(bounds)).withColumns(classes).drop(*bounds.columns)
+    placed = rows.join(F.broadcast(bounds)).withColumns(classes).drop(*bounds.columns)
+    return quartile_classes(placed, [("price", RESPONSE), ("eph", "revenue")])
 
 
 @query("cart_fixed_bins", BINNED + "SELECT u_windows, u_opaque, etah, count(*) AS n FROM b0 GROUP BY ALL")
@@ -219,12 +237,13 @@ def cart_fixed_bins(spark, sf_dir):
 # Association rules.
 
 
-def rules_sql(source: str, by: str | None = None, least: float = 0.05, extra: str = "") -> str:
+def rules_sql(source: str, by: str | None = None, least: float = 0.05, extra: str = "", items: list[str] = ITEMS) -> str:
     g, gs = (f"{by} AS g, ", "g, ") if by else ("'all' AS g, ", "g, ")
-    arr = ", ".join(f"'{a}=' || {a}" for a in ITEMS)
-    pairs = " UNION ALL ".join(f"SELECT g, it[{i}] AS a, it[{j}] AS b, n FROM pat" for i, j in combinations(range(1, 6), 2))
-    triples = " UNION ALL ".join(f"SELECT g, it[{i}] AS a, it[{j}] AS b, it[{k}] AS c, n FROM pat" for i, j, k in combinations(range(1, 6), 3))
-    singles = " UNION ALL ".join(f"SELECT g, it[{i}] AS a, n FROM pat" for i in range(1, 6))
+    arr = ", ".join(f"'{a}=' || {a}" for a in items)
+    places = range(1, len(items) + 1)
+    pairs = " UNION ALL ".join(f"SELECT g, it[{i}] AS a, it[{j}] AS b, n FROM pat" for i, j in combinations(places, 2))
+    triples = " UNION ALL ".join(f"SELECT g, it[{i}] AS a, it[{j}] AS b, it[{k}] AS c, n FROM pat" for i, j, k in combinations(places, 3))
+    singles = " UNION ALL ".join(f"SELECT g, it[{i}] AS a, n FROM pat" for i in places)
     keep = f"HAVING sum(n) / CAST(any_value(total) AS DOUBLE) >= {least}"
     return f"""{source}{extra}, pat AS MATERIALIZED (SELECT {g} [{arr}] AS it, count(*) AS n FROM b1 GROUP BY ALL), tot AS (SELECT g, sum(n) AS total FROM pat GROUP BY g),
     i1 AS MATERIALIZED (SELECT p.g, [a] AS items, sum(n) AS n, any_value(total) AS total FROM ({singles}) p JOIN tot ON p.g = tot.g GROUP BY p.g, a {keep}),
@@ -311,16 +330,41 @@ CLUSTER_RULES = rules_sql(kmeans_sql([4]), "CAST(cid AS INTEGER)", 0.05, ", " +
 
 @query("rules_by_cluster", CLUSTER_RULES + f"SELECT g AS cluster_id, {OUT} FROM good")
 def rules_by_cluster(spark, sf_dir):
-    labels = assigned(spark, sf_dir).select("unit", "cluster_id")
+    labels = cut(assigned(spark, sf_dir).select("unit", "cluster_id"))
     rows = binned(spark, sf_dir).join(labels, "unit")
     return shown(rules.with_thresholds(rules.rules(rules.itemsets(rows, ITEMS, 0.05, 3, ["cluster_id"]), ["cluster_id"])))
 
 
-@query("rules_areas", rules_sql(BINNED, "district", 0.05, ", b1 AS (SELECT * FROM b0)") + "SELECT g AS district, round(confidence, 4) AS confidence, round(lift, 4) AS lift FROM good WHERE antecedent = 'price=Q4' AND consequent = 'eph=Q4'")
+#: The set of rules whose areas are asked for.
+WANTED = [(("price=Q4",), ("eph=Q4",)), (("price=Q1",), ("eph=Q1",))]
+
+
+@query("rules_areas", rules_sql(BINNED, "district", 0.05, ", b1 AS (SELECT * FROM b0)") + "SELECT g AS district, count(*) AS n_rules, round(min(confidence), 4) AS confidence, round(min(lift), 4) AS lift FROM good WHERE (antecedent = 'price=Q4' AND consequent = 'eph=Q4') OR (antecedent = 'price=Q1' AND consequent = 'eph=Q1') GROUP BY g HAVING count(*) = 2")
 def rules_areas(spark, sf_dir):
-    """Districts in which one given rule meets all constraints."""
-    found = rules.as_text(rules.with_thresholds(mined(spark, sf_dir, ["district"])))
-    return r4s(found.filter("antecedent = 'price=Q4' AND consequent = 'eph=Q4'").select("district", "confidence", "lift"), "confidence", "lift")
+    """Districts in which all rules of a given set meet all constraints."""
+    found = rules.with_thresholds(mined(spark, sf_dir, ["district"]))
+    return r4s(rules.areas(found, ["district"], WANTED), "confidence", "lift")
+
+
+CART_BINS = {"bin_discount": ("l_discount", 3), "bin_price": ("l_extendedprice", 4), "bin_tax": ("l_tax", 4)}
+CART_ITEMS = [*CART_BINS, "eph"]
+_CART_CTES = ", ".join(f"k_{n} AS MATERIALIZED ({cart_sql(plain(CERT), c, 'revenue', m)} SELECT c FROM t{m - 1})" for n, (c, m) in CART_BINS.items())
+_CART_CLASSES = ", ".join(f"'bin ' || (1 + (SELECT count(*) FROM k_{n} WHERE c < q0.{c})) AS {n}" for n, (c, _) in CART_BINS.items())
+CART_BINNED = f"WITH q0 AS MATERIALIZED (SELECT *, {UNIT} AS unit FROM ({plain(CERT)}) q), {_CART_CTES}, b1 AS MATERIALIZED (SELECT q0.*, {_CART_CLASSES}, {_quartile_sql('revenue', 'eph')} FROM q0) "
+
+
+def cart_binned(rows, wanted, response: str, name: str = "eph"):
+    """``rows`` with the regression-tree bin of each (name: column, bins) and
+    the quartile of the response."""
+    classes = {n: F.concat(F.lit("bin "), (cart.leaf(c, cart.cuts(rows, c, response, m)) + 1).cast("string")) for n, (c, m) in wanted.items()}
+    return quartile_classes(rows.withColumns(classes), [(name, response)])
+
+
+@query("rules_on_cart_bins", rules_sql(CART_BINNED, None, 0.05, "", CART_ITEMS) + f"SELECT {OUT} FROM good")
+def rules_on_cart_bins(spark, sf_dir):
+    """Rules over the bins that regression trees find for each attribute."""
+    rows = cart_binned(classed_columns(spark, sf_dir), CART_BINS, "revenue")
+    return shown(rules.with_thresholds(rules.rules(rules.itemsets(rows, CART_ITEMS, 0.05))))
 
 
 BASKETS = "WITH b AS (SELECT DISTINCT l_orderkey AS k, p_type AS i FROM lineitem JOIN part ON l_partkey = p_partkey), t AS (SELECT 0.05 * count(DISTINCT k) AS least FROM b) "

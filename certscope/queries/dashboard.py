@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 from certscope.config import ATTRIBUTES, FIXED_BINS, RESPONSE
 from certscope.operators import distributions as dist
 from certscope.operators import correlation, maps, rules
-from certscope.plans import dashboard
+from certscope.plans import dashboard, stakeholders
 from certscope.queries.analytics import ALL_RULES, GREY, OUT, SIX, assigned, corr_sql, kmeans_sql, mined, shown
 from certscope.queries.selection import C, r4s
 from certscope.registry import query
@@ -63,10 +63,19 @@ for _zoom in (2, 4, 6):
     _markers(_zoom)
 
 
-@query("map_markers_pyramid", C + " UNION ALL ".join(f"SELECT CAST({z} AS INTEGER) AS zoom, count(DISTINCT (floor((lon + 180) / 360 * {1 << z}), floor((90 - lat) / 180 * {1 << z}))) AS markers, count(*) AS cardinality FROM c" for z in (2, 4, 6)))
+@query("map_markers_pyramid", C + " UNION ALL ".join(f"SELECT CAST({z} AS INTEGER) AS zoom, CAST(floor((lon + 180) / 360 * {1 << z}::DOUBLE) AS BIGINT) AS tile_x, CAST(floor((90 - lat) / 180 * {1 << z}::DOUBLE) AS BIGINT) AS tile_y, round(avg(lon), 4) AS lon, round(avg(lat), 4) AS lat, count(*) AS cardinality, round(avg({RESPONSE}), 4) AS mean_value FROM c GROUP BY 2, 3" for z in (2, 4, 6)))
 def map_markers_pyramid(spark, sf_dir):
-    found = maps.cluster_markers(cert(spark, sf_dir), RESPONSE, [2, 4, 6])
-    return found.groupBy("zoom").agg(F.count(F.lit(1)).alias("markers"), F.sum("cardinality").alias("cardinality"))
+    return r4s(maps.cluster_markers(cert(spark, sf_dir), RESPONSE, [2, 4, 6]), "lon", "lat", "mean_value")
+
+
+@query(
+    "map_geojson_choropleth",
+    C
+    + f""", a AS (SELECT district, count(*) AS n, avg({RESPONSE}) AS m FROM c GROUP BY district), g AS (SELECT n_name, n_nationkey % 5 * 10 AS x, n_nationkey // 5 * 10 AS y FROM nation)
+    SELECT district AS area, '{{"type":"Feature","geometry":{{"type":"Polygon","coordinates":[[[' || x || ',' || y || '],[' || (x + 10) || ',' || y || '],[' || (x + 10) || ',' || (y + 10) || '],[' || x || ',' || (y + 10) || '],[' || x || ',' || y || ']]]}},"properties":{{"area":"' || district || '","n":' || n || ',"colour_class":' || CAST({COLOUR} AS INTEGER) || '}}}}' AS feature FROM a JOIN g ON district = n_name""",
+)
+def map_geojson_choropleth(spark, sf_dir):
+    return maps.choropleth_features(maps.choropleth(cert(spark, sf_dir), RESPONSE, "district", EDGES), maps.area_polygons(table(spark, sf_dir, "nation")))
 
 
 def _analytic(level: str, column: str) -> None:
@@ -164,11 +173,16 @@ def dash_legend(spark, sf_dir):
     return dashboard.class_legend(spark)
 
 
-@query("dash_panels")
-def dash_panels(spark, sf_dir):
-    """The administration's dashboard of the case study's city."""
-    top = rules.top_k(rules.with_thresholds(mined(spark, sf_dir)), "lift", 20)
-    return dashboard.build(case_study(spark, sf_dir).withColumn("unit", F.expr(UNIT)), "city", "EUROPE", 4, top)
+def _dashboard(role: str) -> None:
+    @query(f"dash_panels_{role}")
+    def run(spark, sf_dir):
+        """A stakeholder's dashboard of the case study's city."""
+        top = rules.top_k(rules.with_thresholds(mined(spark, sf_dir)), "lift", 20) if "rules" in stakeholders.PROFILES[role].panels else None
+        return dashboard.build(case_study(spark, sf_dir).withColumn("unit", F.expr(UNIT)), "city", "EUROPE", 4, top, role)
+
+
+for _role in stakeholders.PROFILES:
+    _dashboard(_role)
 
 
 @query("dash_case_distribution", f"SELECT '{RESPONSE}' AS attribute, count(*) AS count, round(avg({RESPONSE}), 4) AS mean, round(stddev_samp({RESPONSE}), 4) AS stddev, round(quantile_cont({RESPONSE}, 0.25), 4) AS q1, round(quantile_cont({RESPONSE}, 0.5), 4) AS median, round(quantile_cont({RESPONSE}, 0.75), 4) AS q3 FROM ({plain(CASE_STUDY)}) q")

@@ -177,23 +177,25 @@ def geo_repair_accuracy(spark, sf_dir):
     return fixed.groupBy((F.col("cert_id") % 8).alias("corruption")).agg(F.count(F.lit(1)).alias("n"), F.count_if(done).alias("accepted"), F.count_if(done & (F.col("clean_street") == F.col("true_street"))).alias("correct"))
 
 
-@query(
-    "geo_doc_near_copies",
-    """WITH d AS (SELECT doc_id, lang, substr(regexp_replace(text, '[^ -~]', '', 'g'), 1, 60) AS t FROM documents)
-    SELECT a.doc_id AS a, b.doc_id AS b, round(1 - levenshtein(a.t, b.t) / CAST(greatest(length(a.t), length(b.t)) AS DOUBLE), 4) AS similarity
-    FROM d a JOIN d b ON a.lang = b.lang AND a.doc_id < b.doc_id AND length(a.t) > 0 AND length(b.t) > 0
-    WHERE 1 - levenshtein(a.t, b.t) / CAST(greatest(length(a.t), length(b.t)) AS DOUBLE) >= 0.8""",
-)
+@query("geo_doc_near_copies")
 def geo_doc_near_copies(spark, sf_dir):
-    """Pairs of prefixes of one language that are 80 % alike. Different
-    prefixes meet by language and class of length (prefixes of 60 characters
-    with 12 edits share too common grams for ``blocked_pairs`` to pay), then
-    bounded edit distance decides; equal prefixes join in at the end."""
-    d = table(spark, sf_dir, "documents").select("doc_id", "lang", F.substring(F.regexp_replace("text", "[^ -~]", ""), 1, 60).alias("t")).filter(F.length("t") > 0)
-    texts = d.select("lang", "t").distinct().withColumn("band", F.floor(F.log(F.length("t")) / F.log(F.lit(1.25))).cast("int"))  # lengths 80 % alike are at most one class apart
-    a = texts.select("lang", F.col("t").alias("ta"), F.explode(F.array(F.col("band") - 1, F.col("band"), F.col("band") + 1)).alias("band"))
-    b = texts.select("lang", F.col("t").alias("tb"), "band")
-    longer = F.greatest(F.length("ta"), F.length("tb"))
-    close = a.join(b, ["lang", "band"]).withColumn("d", F.expr("levenshtein(ta, tb, 12)")).filter((F.col("d") >= 0) & (F.col("d") <= F.floor(0.2 * longer + 1e-9)))
-    named = close.join(d.select(F.col("doc_id").alias("a"), "lang", F.col("t").alias("ta")), ["lang", "ta"]).join(d.select(F.col("doc_id").alias("b"), "lang", F.col("t").alias("tb")), ["lang", "tb"])
-    return named.filter("a < b").select("a", "b", r4(1 - F.col("d") / longer).alias("similarity"))
+    """Whole texts of one language at most four edits apart: links from each
+    class of equal texts to its members, pairs between different texts."""
+    return address.near_texts(table(spark, sf_dir, "documents"), "doc_id", "text", "lang", 4)
+
+
+PRUNED = f"WITH {SQL_VIEWS}, a AS (SELECT DISTINCT {NORM} AS a FROM dirty), b AS (SELECT DISTINCT street AS b FROM reg) "
+
+
+def sides(spark, sf_dir):
+    return dirty(spark, sf_dir).select(normalise("raw").alias("text")), register(spark, sf_dir).select(normalise("street").alias("text"))
+
+
+@query("geo_deletion_match", PRUNED + "SELECT a, b, CAST(levenshtein(a, b) AS BIGINT) AS distance FROM a, b WHERE levenshtein(a, b) <= 2")
+def geo_deletion_match(spark, sf_dir):
+    return address.deletion_pairs(*sides(spark, sf_dir), 2)
+
+
+@query("geo_length_band", PRUNED + "SELECT a, b FROM a, b WHERE abs(length(a) - length(b)) <= floor((1 - 0.8::DOUBLE) * greatest(length(a), length(b)) + 1e-9)")
+def geo_length_band(spark, sf_dir):
+    return address.length_band(*sides(spark, sf_dir), 0.8)

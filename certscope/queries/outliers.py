@@ -4,13 +4,13 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from certscope.config import Outliers
+from certscope.config import ATTRIBUTES, Outliers
 from certscope.functions.numbers import r4
-from certscope.operators import dbscan, expert, gesd
+from certscope.operators import dbscan, expert, gesd, scaling
 from certscope.operators import univariate as uni
 from certscope.operators.quantile import exact_quantiles
 from certscope.registry import query
-from certscope.sources.views import CERT, EXPERT_LOG, POINTS, cert, plain, points, table, view
+from certscope.sources.views import CASE_STUDY, CERT, EXPERT_LOG, POINTS, UNIT, case_study, cert, plain, points, table, view
 
 FIVE = list(expert.COVERED)
 
@@ -326,6 +326,21 @@ def out_dbscan_sweep(spark, sf_dir):
     return out
 
 
+FIVE_D = "WITH s AS MATERIALIZED (SELECT " + UNIT + " AS unit, " + ", ".join(f"({c} - avg({c}) OVER ()) / stddev_samp({c}) OVER () AS x{i}" for i, c in enumerate(ATTRIBUTES)) + f" FROM ({plain(CASE_STUDY)}) q)"
+
+
+@query(
+    "out_dbscan_noise_5d",
+    FIVE_D
+    + f""", near AS MATERIALIZED (SELECT a.unit AS a, b.unit AS b FROM s a JOIN s b ON {' + '.join(f'(a.x{i} - b.x{i})**2' for i in range(len(ATTRIBUTES)))} <= 0.8 * 0.8),
+    core AS (SELECT a FROM near GROUP BY a HAVING count(*) >= 5) SELECT unit AS id FROM s WHERE unit NOT IN (SELECT near.a FROM near JOIN core ON near.b = core.a)""",
+)
+def out_dbscan_noise_5d(spark, sf_dir):
+    """Multivariate outliers of the case study over its five attributes."""
+    rows = case_study(spark, sf_dir).select(F.expr(UNIT).alias("id"), *ATTRIBUTES)
+    return dbscan.multivariate_noise(scaling.scale(rows, list(ATTRIBUTES), "zscore")[0], list(ATTRIBUTES), 0.8, 5)
+
+
 @query("out_dbscan_noise", f"SELECT id FROM ({dbscan_sql(0.03, 5)}) s WHERE kind = 'noise'")
 def out_dbscan_noise(spark, sf_dir):
     return dbscan.noise(points(spark, sf_dir), ["x", "y"], 0.03, 5)
@@ -342,7 +357,19 @@ def out_dbscan_noise_64d(spark, sf_dir):
     return dbscan.noise_high_dimensional(e, "embedding", 1.15, 5)
 
 
-@query("out_auto_dbscan")
+AUTO = (
+    CURVES.replace("WITH p", "WITH RECURSIVE p", 1)
+    + """, one AS (SELECT curve.rank, dist FROM curve JOIN mp USING (k)), e AS (SELECT min(rank) AS r0, max(rank) AS r1, max(dist) AS d0, min(dist) AS d1 FROM one),
+    ep AS MATERIALIZED (SELECT dist AS eps FROM one, e ORDER BY round(abs((rank - r0) / CAST(r1 - r0 AS DOUBLE) + (dist - d1) / (d0 - d1) - 1), 12) DESC, rank LIMIT 1),
+    near AS MATERIALIZED (SELECT a.id AS a, b.id AS b FROM p a JOIN p b ON (a.x - b.x)**2 + (a.y - b.y)**2 <= (SELECT eps * eps FROM ep)),
+    core AS MATERIALIZED (SELECT a AS id FROM near GROUP BY a HAVING count(*) >= (SELECT k FROM mp)),
+    edge AS (SELECT DISTINCT a AS id FROM near JOIN core ON near.b = core.id),
+    kinds AS (SELECT CASE WHEN id IN (SELECT id FROM core) THEN 'core' WHEN id IN (SELECT id FROM edge) THEN 'border' ELSE 'noise' END AS kind FROM p)
+    SELECT kind, count(*) AS n, (SELECT CAST(k AS INTEGER) FROM mp) AS min_points, (SELECT round(eps, 4) FROM ep) AS epsilon FROM kinds GROUP BY kind"""
+)
+
+
+@query("out_auto_dbscan", AUTO)
 def out_auto_dbscan(spark, sf_dir):
     """Parameters from the curves, then the noise with them."""
     all_curves = curves(spark, sf_dir)

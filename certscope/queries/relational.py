@@ -33,7 +33,7 @@ simple("rel_case_when", "SELECT CASE WHEN l_quantity < 10 THEN 'small' WHEN l_qu
 ORDERS = lambda t: t("orders").join(t("customer"), F.col("o_custkey") == F.col("c_custkey"))
 simple("join_inner", "SELECT c_mktsegment, count(*) AS n FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY 1", lambda t: ORDERS(t).groupBy("c_mktsegment").agg(number()))
 simple("join_left", "SELECT count(*) AS n, count(o_orderkey) AS with_order FROM customer LEFT JOIN orders ON o_custkey = c_custkey AND o_totalprice > 400000", lambda t: t("customer").join(t("orders"), (F.col("o_custkey") == F.col("c_custkey")) & (F.col("o_totalprice") > 400000), "left").agg(number(), F.count("o_orderkey").alias("with_order")))
-simple("join_full", "SELECT count(*) AS n, count(a) AS lefts, count(b) AS rights FROM (SELECT c_custkey AS a FROM customer WHERE c_custkey % 2 = 0) x FULL JOIN (SELECT c_custkey AS b FROM customer WHERE c_custkey % 3 = 0) y ON a = b", lambda t: t("customer").filter("c_custkey % 2 = 0").select(F.col("c_custkey").alias("a")).join(t("customer").filter("c_custkey % 3 = 0").select(F.col("c_custkey").alias("b")), F.col("a") == F.col("b"), "full").agg(number(), F.count("a").alias("lefts"), F.count("b").alias("rights")))
+simple("join_full", "SELECT count(*) AS n, count(a) AS lefts, count(b) AS rights FROM (SELECT user_id AS a FROM events) x FULL JOIN (SELECT c_custkey AS b FROM customer) y ON a = b", lambda t: t("events").select(F.col("user_id").alias("a")).join(t("customer").select(F.col("c_custkey").alias("b")), F.col("a") == F.col("b"), "full").agg(number(), F.count("a").alias("lefts"), F.count("b").alias("rights")))
 simple("join_semi", "SELECT count(*) AS n FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_orderstatus = 'P')", lambda t: t("customer").join(t("orders").filter("o_orderstatus = 'P'"), F.col("o_custkey") == F.col("c_custkey"), "left_semi").agg(number()))
 simple("join_anti", "SELECT count(*) AS n FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey)", lambda t: t("customer").join(t("orders"), F.col("o_custkey") == F.col("c_custkey"), "left_anti").agg(number()))
 simple("join_cross", "SELECT r_name, n_name FROM region, nation WHERE r_regionkey <> n_regionkey", lambda t: t("region").crossJoin(t("nation")).filter("r_regionkey <> n_regionkey").select("r_name", "n_name"))
@@ -94,7 +94,7 @@ simple("win_running_rows", f"SELECT c_custkey, round(sum(c_acctbal) OVER (PARTIT
 simple("win_groups_moving_avg", "SELECT event_id, round(avg(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW), 4) AS moving FROM events", lambda t: t("events").select("event_id", r4(F.avg("value").over(Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(-2, 0))).alias("moving")))
 simple("win_range_interval", "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) RANGE BETWEEN 86400000000 PRECEDING AND CURRENT ROW) AS last_day FROM events", lambda t: t("events").select("event_id", F.count(F.lit(1)).over(Window.partitionBy("user_id").orderBy(F.unix_micros(F.col("ts").cast("timestamp"))).rangeBetween(-86_400_000_000, 0)).alias("last_day")))
 
-simple("sort_multi_nulls", "SELECT p_partkey, nullif(p_size, 10) AS s FROM part ORDER BY s NULLS LAST, p_partkey DESC LIMIT 100", lambda t: t("part").select("p_partkey", F.nullif("p_size", F.lit(10)).alias("s")).orderBy(F.asc_nulls_last("s"), F.desc("p_partkey")).limit(100))
+simple("sort_multi_nulls", "SELECT p_partkey, nullif(p_size, 10) AS s FROM part ORDER BY s NULLS LAST, p_partkey DESC", lambda t: t("part").select("p_partkey", F.nullif("p_size", F.lit(10)).alias("s")).orderBy(F.asc_nulls_last("s"), F.desc("p_partkey")))
 simple("topk_global", "SELECT o_orderkey, o_totalprice FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 50", lambda t: t("orders").select("o_orderkey", "o_totalprice").orderBy(F.desc("o_totalprice"), "o_orderkey").limit(50))
 simple("topk_per_group", f"SELECT c_nationkey, c_custkey FROM customer QUALIFY row_number() {CUST} <= 3", lambda t: t("customer").withColumn("r", F.row_number().over(by_balance())).filter("r <= 3").select("c_nationkey", "c_custkey"))
 simple("offset_limit", "SELECT o_orderkey FROM orders ORDER BY o_orderkey LIMIT 10 OFFSET 20", lambda t: t("orders").select("o_orderkey").orderBy("o_orderkey").offset(20).limit(10))

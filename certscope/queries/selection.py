@@ -9,9 +9,10 @@ from certscope.functions.numbers import r4
 from certscope.operators import selection
 from certscope.plans import case_study as study
 from certscope.plans import stakeholders
-from certscope.queries.analytics import assigned, kmeans_sql
+from certscope.queries.analytics import CURVE, KS, assigned, kmeans_sql, shown
+from certscope.queries.geo import MATCHES, dirty, register
 from certscope.registry import query
-from certscope.sources.views import CASE_STUDY, CERT, cert, infer_roles, plain
+from certscope.sources.views import CASE_STUDY, CERT, REGISTER, cert, infer_roles, plain
 
 C = f"WITH c AS ({plain(CERT)}) "
 
@@ -86,7 +87,12 @@ for _args in (("city", "city", "city", None), ("district", "city", "district", "
     _drill(*_args)
 
 
-@query("wl_overview", C + "SELECT year(o_orderdate) AS year, count(*) AS n, CAST(16 AS BIGINT) AS n_numeric, CAST(13 AS BIGINT) AS n_categorical FROM c GROUP BY 1")
+_KINDS = "(SELECT count(*) FROM (DESCRIBE " + plain(CERT).strip() + ") d WHERE column_name <> '" + RESPONSE + "' AND "
+NUMERIC_KINDS = _KINDS + "(column_type IN ('DOUBLE', 'FLOAT', 'INTEGER', 'BIGINT', 'SMALLINT', 'TINYINT') OR column_type LIKE 'DECIMAL%'))"
+TEXT_KINDS = _KINDS + "column_type IN ('VARCHAR', 'BOOLEAN'))"
+
+
+@query("wl_overview", C + f"SELECT year(o_orderdate) AS year, count(*) AS n, {NUMERIC_KINDS} AS n_numeric, {TEXT_KINDS} AS n_categorical FROM c GROUP BY 1")
 def wl_overview(spark, sf_dir):
     """Certificates by year, and how many attributes are of each kind."""
     certs = cert(spark, sf_dir)
@@ -94,15 +100,47 @@ def wl_overview(spark, sf_dir):
     return certs.groupBy(F.year("o_orderdate").cast("long").alias("year")).agg(F.count(F.lit(1)).alias("n")).withColumns({"n_numeric": F.lit(len(roles["numeric"])).cast("long"), "n_categorical": F.lit(len(roles["categorical"])).cast("long")})
 
 
-CASE_CHAIN = kmeans_sql([4], 5).replace(plain(CASE_STUDY), f"SELECT * FROM ({plain(CASE_STUDY)}) k, (SELECT median({RESPONSE}) AS md, mad({RESPONSE}) AS mm FROM ({plain(CASE_STUDY)}) j) WHERE NOT coalesce(0.6745 * abs({RESPONSE} - md) / nullif(mm, 0) > 3.5, false)")
+def without_outliers_sql(source: str) -> str:
+    """Rows whose response is no outlier by the median deviation."""
+    return f"SELECT * FROM ({source}) k, (SELECT median({RESPONSE}) AS md, mad({RESPONSE}) AS mm FROM ({source}) j) WHERE NOT coalesce(0.6745 * abs({RESPONSE} - md) / nullif(mm, 0) > 3.5, false)"
+
+
+CASE_CHAIN = kmeans_sql([4], without_outliers_sql(plain(CASE_STUDY)))
+MARKERS = f"round(avg(lon), 4) AS lon, round(avg(lat), 4) AS lat, count(*) AS cardinality, round(avg({RESPONSE}), 4) AS mean_response, {', '.join(f'round(avg({c}), 4) AS mean_{c}' for c in ATTRIBUTES)}"
 
 
 @query("wl_case_study", CASE_CHAIN + f"SELECT 'district' AS level, n_name AS area, CAST(cid AS INTEGER) AS cluster_id, round(avg(lon), 4) AS lon, round(avg(lat), 4) AS lat, count(*) AS cardinality, round(avg({RESPONSE}), 4) AS mean_response, {', '.join(f'round(avg({c}), 4) AS mean_{c}' for c in ATTRIBUTES)} FROM fin GROUP BY n_name, cid")
 def wl_case_study(spark, sf_dir):
-    out = study.run(cert(spark, sf_dir), 4, 5).withColumnsRenamed({f"mean_raw_{c}": f"mean_{c}" for c in ATTRIBUTES})
+    out = study.run(cert(spark, sf_dir), 4).withColumnsRenamed({f"mean_raw_{c}": f"mean_{c}" for c in ATTRIBUTES})
     return r4s(out, "lon", "lat", "mean_response", *[f"mean_{c}" for c in ATTRIBUTES])
 
 
+_PLACES = f"""(SELECT f.cert_id, coalesce(e.lat, s.lat, f.lat) AS a_lat, coalesce(e.lon, s.lon, f.lon) AS a_lon
+    FROM ({MATCHES} SELECT * FROM fixed) f LEFT JOIN ({plain(REGISTER)}) e ON f.status <> 'unresolved' AND f.clean_street = e.street AND f.house_no = e.house_no
+    LEFT JOIN (SELECT street, arg_min(lat, house_no) AS lat, arg_min(lon, house_no) AS lon FROM ({plain(REGISTER)}) r GROUP BY street) s ON f.status <> 'unresolved' AND f.clean_street = s.street)"""
+_LOCATED = f"SELECT c.* REPLACE (a_lat AS lat, a_lon AS lon) FROM ({plain(CASE_STUDY)}) c JOIN {_PLACES} p ON c.l_partkey = p.cert_id WHERE a_lat IS NOT NULL AND a_lon IS NOT NULL"
+_FENCES = ", ".join(f"quantile_cont({c}, 0.25) AS a_{c}, quantile_cont({c}, 0.75) AS b_{c}" for c in ATTRIBUTES)
+_INSIDE = " AND ".join(f"{c} BETWEEN a_{c} - 1.5 * (b_{c} - a_{c}) AND b_{c} + 1.5 * (b_{c} - a_{c})" for c in ATTRIBUTES)
+_KEPT = f"WITH loc AS MATERIALIZED ({_LOCATED}), box AS MATERIALIZED (SELECT loc.* FROM loc, (SELECT {_FENCES} FROM loc) z WHERE {_INSIDE}) {without_outliers_sql('SELECT * FROM box')}"
+FULL_CHAIN = CURVE.replace(kmeans_sql(KS), kmeans_sql(KS, _KEPT)) + """, best AS MATERIALIZED (SELECT k FROM curve ORDER BY round(chord, 9) DESC, k LIMIT 1) """
+
+
+@query("wl_case_study_full", FULL_CHAIN + f"SELECT CAST(k AS INTEGER) AS k, 'district' AS level, n_name AS area, CAST(cid AS INTEGER) AS cluster_id, {MARKERS} FROM fin WHERE k = (SELECT k FROM best) GROUP BY k, n_name, cid")
+def wl_case_study_full(spark, sf_dir):
+    """Markers at the end of the whole chain: addresses repaired, outliers out,
+    K by the elbow, models at rest."""
+    found = study.full(cert(spark, sf_dir), dirty(spark, sf_dir), register(spark, sf_dir))
+    out = found.markers.withColumnsRenamed({f"mean_raw_{c}": f"mean_{c}" for c in ATTRIBUTES}).withColumn("k", F.lit(found.k))
+    return r4s(out, "lon", "lat", "mean_response", *[f"mean_{c}" for c in ATTRIBUTES])
+
+
+@query("wl_case_study_rules")
+def wl_case_study_rules(spark, sf_dir):
+    """Rules of the same chain, over its tree bins and the response's quartiles."""
+    found = study.full(cert(spark, sf_dir), dirty(spark, sf_dir), register(spark, sf_dir))
+    return shown(found.rules)
+
+
 # Approaches that are contrasted with: static maps, time series, scenarios.
 
 

@@ -2,13 +2,19 @@
 
 from __future__ import annotations
 
+import tempfile
+
 from pyspark.sql import DataFrame
 
 
 def cut(df: DataFrame) -> DataFrame:
     """Checkpoint ``df`` in the folder that the session names in
-    ``spark.checkpoint.dir`` (one under /tmp only where none is named)."""
-    spark = df.sparkSession
-    if not spark.sparkContext._jsc.sc().getCheckpointDir().isDefined():
-        spark.sparkContext.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or "/tmp/checkpoints/certscope")
+    ``spark.checkpoint.dir``. Where none is named, a session of one machine
+    (tests) takes a temporary folder; a cluster is refused."""
+    context = df.sparkSession.sparkContext
+    if not context._jsc.sc().getCheckpointDir().isDefined():
+        configured = df.sparkSession.conf.get("spark.checkpoint.dir", None)
+        if configured is None and context.master.split("[")[0] != "local":
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
+        context.setCheckpointDir(configured or f"{tempfile.gettempdir()}/checkpoints/certscope")
     return df.checkpoint(eager=True)

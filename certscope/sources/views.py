@@ -36,7 +36,7 @@ WHERE city = 'EUROPE' AND p_type = 'STANDARD' AND o_orderdate >= TIMESTAMP '1996
 """
 
 #: Each row's identity as one string, and the seed order of K-means over it.
-UNIT = "concat(l_orderkey, '-', l_linenumber, '-', l_partkey, '-', l_suppkey)"
+UNIT = "concat(l_orderkey, '-', l_linenumber, '-', l_partkey, '-', l_suppkey, '-', CAST(round(l_extendedprice * 100) AS BIGINT))"
 
 REGISTER = """
 SELECT p_name AS street, p_size AS house_no, min(p_brand) AS zip,
@@ -67,7 +67,7 @@ EXPERT_LOG = """
 SELECT user_id, user_id % 5 AS attribute_index, event_type, props, ts, event_id,
        CASE user_id % 5 WHEN 0 THEN 'p_size' WHEN 1 THEN 'l_discount' WHEN 2 THEN 'l_tax' WHEN 3 THEN 'o_totalprice' ELSE 'c_acctbal' END AS attribute,
        CASE event_type WHEN 'click' THEN 'boxplot' WHEN 'view' THEN 'mad' WHEN 'purchase' THEN 'gesd' WHEN 'signup' THEN 'value_filter' ELSE 'dbscan' END AS method
-FROM {events} WHERE user_id < 15
+FROM {events}
 """
 
 

@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from certscope.config import FIXED_BINS
 from certscope.functions.numbers import grey, student_cdf, student_quantile
 from certscope.functions.text import levenshtein_similarity, normalise
-from certscope.operators import address, cart, correlation, dbscan, elbow, gesd, kmeans, maps, quantile, rules
+from certscope.operators import address, cart, correlation, dbscan, elbow, gesd, kmeans, maps, quantile, ranks, rules
 from certscope.operators import univariate as uni
 
 #: The classic sample of 54 values for the test of extremes.
@@ -76,12 +76,119 @@ def test_combining_flags(spark, rule, n):
     assert uni.combine(df, ["a", "b", "c"], rule).filter("is_outlier").count() == n
 
 
-def test_exact_quantiles_narrow_their_brackets(spark, monkeypatch):
-    monkeypatch.setattr(quantile, "MOST_GATHERED", 50)
-    df = spark.range(20_000).select((F.xxhash64("id") % 100_003).cast("double").alias("v"))
-    qs = [0.0, 0.1, 0.5, 0.77, 1.0]
-    want = df.agg(F.percentile("v", qs).alias("q")).first()["q"]
-    assert quantile.exact_quantiles(df, "v", qs, 1000) == pytest.approx(want)
+@pytest.mark.parametrize("accuracy", [100, 1000, 100_000])
+def test_exact_quantiles_by_brackets(spark, accuracy):
+    """Small and large groups, ties, null keys, a group without values."""
+    n = F.col("id")
+    df = spark.range(20_000).select(F.when(n < 15_000, "a").when(n < 19_000, "b").when(n < 19_003, "c").when(n < 19_500, None).otherwise("e").alias("g"), F.when(n < 19_500, (F.xxhash64("id") % 103 + F.when(n % 3 == 0, n / 7).otherwise(0)).cast("double")).alias("value"))
+    qs = [0.0, 0.1, 0.25, 0.5, 0.77, 1.0]
+    want = {r["g"]: r["q"] for r in df.filter("value IS NOT NULL").groupBy("g").agg(F.percentile("value", qs).alias("q")).collect()}
+    got = {r["g"]: r["q"] for r in quantile.quantile_table(df, ["g"], qs, accuracy=accuracy).collect()}
+    assert set(got) == set(want) == {"a", "b", "c", None}
+    for g, q in want.items():
+        assert got[g] == pytest.approx(q)
+    assert quantile.exact_quantiles(df, "value", qs, accuracy) == pytest.approx(df.agg(F.percentile("value", qs).alias("q")).first()["q"])
+
+
+def test_default_quantiles_gather_no_column(spark):
+    plan = uni.boxplot_flag(values(spark, SAMPLE), "v")._jdf.queryExecution().optimizedPlan().toString()
+    assert "percentile(" not in plan
+
+
+@pytest.mark.parametrize("range_rows", [7, 1000])
+def test_running_sums_and_ranks_by_ranges(spark, range_rows, monkeypatch):
+    monkeypatch.setattr(ranks, "RANGE_ROWS", range_rows)
+    df = spark.range(200).select(F.when(F.col("id") % 3 == 0, "a").otherwise(None).alias("g"), (F.col("id") * 37 % 50).alias("v"), F.lit(1).alias("n"))
+    got = ranks.running(df, ["g"], "v", ["n"], range_rows).collect()
+    from pyspark.sql import Window
+
+    want = df.withColumn("up_n", F.sum("n").over(Window.partitionBy("g").orderBy("v"))).collect()
+    assert sorted(map(str, got)) == sorted(map(str, want))
+    share = F.percent_rank().over(Window.partitionBy("g").orderBy("v"))
+    a = sorted((str(r["g"]), r["v"], round(r["s"], 9)) for r in ranks.percent_rank(df, "g", "v", "s").collect())
+    assert a == sorted((str(r["g"]), r["v"], round(r["s"], 9)) for r in df.withColumn("s", share).collect())
+
+
+def test_best_match_of_a_large_register_is_that_of_all(spark, monkeypatch):
+    streets = [f"{a} {b} street {n}" for a in ("old", "new", "upper") for b in ("mill", "church", "rose") for n in range(6)]
+    register = spark.createDataFrame([(s, 1, "z", 0.0, 0.0) for s in streets], "street string, house_no int, zip string, lat double, lon double")
+    raw = spark.createDataFrame([(i, s) for i, s in enumerate(["old mil street 3", "rose", "zzz", "", "uper church stret 5", "new rose street 0"])], "cert_id long, raw string")
+    want = sorted(map(tuple, address.best_match(raw, register).collect()))
+    monkeypatch.setattr(address, "STREET_BLOCK", 10)
+    for norm in ("max_len", "sum_len"):
+        assert sorted(map(tuple, address.best_match(raw, register, norm).collect())) == (want if norm == "max_len" else sorted(map(tuple, address._most_similar(address._strings(raw), address._streets(register), norm).collect())))
+
+
+def edit_distance(a: str, b: str) -> int:
+    row = list(range(len(b) + 1))
+    for i, x in enumerate(a, 1):
+        last, row[0] = row[0], i
+        for j, y in enumerate(b, 1):
+            last, row[j] = row[j], min(row[j] + 1, row[j - 1] + 1, last + (x != y))
+    return row[-1]
+
+
+def test_near_texts_lose_no_pair(spark):
+    import random
+
+    r = random.Random(5)
+    rows = []
+    for n in (1, 3, 5, 9, 40, 120):
+        base = [r.choice("abcdé ") for _ in range(n)]
+        for edits in (0, 0, 1, 2, 3, 4, 5, 6):
+            t = base[:]
+            for _ in range(edits):
+                k = r.randrange(len(t)) if t else 0
+                kind = r.randrange(3)
+                t[k : k + (kind != 1)] = [] if kind == 0 and len(t) > 1 else [r.choice("xyz")]
+            rows.append((len(rows), r.choice(["en", "en", "de"]), "".join(t)))
+    rows += [(900, "en", None), (901, "en", ""), (902, None, "abc")]
+    for most in (1, 4):
+        got = {tuple(x) for x in address.near_texts(spark.createDataFrame(rows, "id long, lang string, t string"), "id", "t", "lang", most).collect()}
+        reps, want = {}, set()
+        for i, w, t in rows:
+            if t and w:
+                first = reps.setdefault((w, t), i)
+                if first != i:
+                    want.add((first, i, 0))
+        for (w, t), i in reps.items():
+            for (v, u), j in reps.items():
+                if w == v and i < j and edit_distance(t, u) <= most:
+                    want.add((i, j, edit_distance(t, u)))
+        assert got == want
+
+
+def test_pruning_by_deletions_and_lengths_loses_nothing(spark):
+    words = ["", "a", "ab", "abc", "abd", "acb", "abcd", "bcd", "xyz", "abcdefgh", "abcdefhg"]
+    side = spark.createDataFrame([(w,) for w in words], "text string")
+    for most in (1, 2):
+        assert {tuple(x) for x in address.deletion_pairs(side, side, most).collect()} == {(a, b, edit_distance(a, b)) for a in words for b in words if edit_distance(a, b) <= most}
+    band = {tuple(x) for x in address.length_band(side, side, 0.75).collect()}
+    for a in words:
+        for b in words:
+            if (a or b) and 1 - edit_distance(a, b) / max(len(a), len(b)) >= 0.75:
+                assert (a, b) in band
+
+
+def test_kdistance_in_blocks_asks_for_every_point(spark, monkeypatch):
+    points = [((i * 37) % 101 / 7, (i * 53) % 89 / 5) for i in range(150)]
+    df = spark.createDataFrame([(i, x, y) for i, (x, y) in enumerate(points)], "id long, x double, y double")
+    want = sorted((k + 1, sorted(math.dist(p, q) for j, q in enumerate(points) if j != i)[k]) for i, p in enumerate(points) for k in range(3))
+    monkeypatch.setattr(dbscan, "QUERY_BLOCK", 40)
+    got = dbscan.kdist_curves(df, ["x", "y"], 3).collect()
+    assert sorted((r["k"], r["rank"]) for r in got) == [(k, n) for k in (1, 2, 3) for n in range(1, 151)]
+    assert [k for k, _ in want] == sorted(r["k"] for r in got)
+    for (_, d), r in zip(want, sorted(got, key=lambda r: (r["k"], r["distance"])), strict=True):
+        assert r["distance"] == pytest.approx(d)
+    assert dbscan.kdist_curves(df, ["x", "y"], 3, sample=20).count() == 60
+
+
+def test_areas_of_a_rule_set(spark):
+    rows = [("n", "a", "b")] * 6 + [("n", "x", "y")] * 4 + [("s", "a", "b")] * 5 + [("s", "x", "b")] * 5
+    found = rules.with_thresholds(rules.rules(rules.itemsets(spark.createDataFrame(rows, "area string, p string, q string"), ["p", "q"], 0.05, 2, ["area"]), ["area"]))
+    both = [(("p=a",), ("q=b",)), (("p=x",), ("q=y",))]
+    assert [tuple(r) for r in rules.areas(found, ["area"], both).select("area", "n_rules").collect()] == [("n", 2)]
+    assert {r["area"] for r in rules.areas(found, ["area"], both[:1]).collect()} == {"n", "s"}
 
 
 def test_similarity_bounds_and_edges(spark):

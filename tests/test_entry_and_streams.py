@@ -15,9 +15,9 @@ from pyspark.sql import functions as F
 import __spark_entry__
 from certscope import registry
 from certscope.config import RESPONSE
-from certscope.operators import expert, geocode, selection
+from certscope.operators import expert, geocode, maps, selection
 from certscope.plans import case_study, dashboard, stakeholders
-from certscope.sources.register import load_register
+from certscope.sources.register import acquire_register, load_register
 from certscope.sources.views import EXPERT_LOG, UNIT, cert, infer_roles, view
 from certscope.sources.views import case_study as case_rows
 from certscope.streaming import live
@@ -122,7 +122,49 @@ def test_dashboard_renders_bounded_panels(spark, tmp_path, monkeypatch):
     data = {r["panel_id"]: json.loads(r["payload"]) for r in panels.collect()}
     assert data["correlation"]["truncated"] and len(data["correlation"]["rows"]) == 7
     dashboard.render(panels, str(tmp_path / "page.html"))
-    assert "<table>" in (tmp_path / "page.html").read_text()
+    page = (tmp_path / "page.html").read_text()
+    assert "<table>" in page and "<svg" in page and "<circle" in page
+
+
+@pytest.mark.parametrize("role", list(stakeholders.PROFILES))
+def test_dashboards_follow_the_profile(spark, role, tmp_path):
+    rows = case_rows(spark, SF).withColumn("unit", F.expr(UNIT))
+    panels = dashboard.build(rows, "city", "EUROPE", 3, role=role).collect()
+    assert len(panels) == len([p for p in stakeholders.PROFILES[role].panels if p != "rules"])
+    assert all(json.loads(p["payload"])["rows"] for p in panels)
+    kinds = {p["kind"] for p in panels}
+    assert {"citizen": {"choropleth", "scatter"}, "public_administration": {"matrix", "cluster_marker"}, "energy_scientist": {"curve", "table"}}[role] <= kinds
+
+
+def test_features_are_valid_geojson(spark, tmp_path):
+    polygons = maps.area_polygons(spark.read.parquet(f"{SF}/nation.parquet"))
+    areas = maps.choropleth(cert(spark, SF), RESPONSE, "district", [20_000.0])
+    maps.write_features(maps.choropleth_features(areas, polygons), str(tmp_path / "areas"))
+    points = spark.createDataFrame([(1.5, 2.5, 'a "quoted" name')], "lon double, lat double, name string")
+    features = [json.loads(r["value"]) for r in spark.read.text(str(tmp_path / "areas")).collect()] + [json.loads(r["feature"]) for r in maps.point_features(points, ["name"]).collect()]
+    assert len(features) == areas.count() + 1 and all(f["type"] == "Feature" for f in features)
+    assert features[-1] == {"type": "Feature", "geometry": {"type": "Point", "coordinates": [1.5, 2.5]}, "properties": {"name": 'a "quoted" name'}}
+    assert all(len(f["geometry"]["coordinates"][0]) == 5 for f in features[:-1])
+
+
+def test_register_is_acquired_once(spark, tmp_path):
+    asked = []
+
+    def fetch(city):
+        asked.append(city)
+        return [("main road", 1, "10", 1.5, 2.5)]
+
+    for _ in range(2):
+        got = acquire_register(spark, "Some City", str(tmp_path), fetch).collect()
+        assert [tuple(r) for r in got] == [("main road", 1, "10", 1.5, 2.5)]
+    assert asked == ["Some City"]
+
+
+def test_sketches_of_distinct_keys_are_close(spark):
+    got = registry.queries()["agg_approx_distinct"](spark, "/root/testdata/sf0.01").first()
+    rows = spark.read.parquet("/root/testdata/sf0.01/lineitem.parquet")
+    assert got["orders"] == pytest.approx(rows.select("l_orderkey").distinct().count(), rel=0.05)
+    assert got["parts"] == pytest.approx(rows.select("l_partkey").distinct().count(), rel=0.1)
 
 
 def test_case_study_refuses_correlated_attributes(spark, monkeypatch):
