@@ -133,7 +133,15 @@ MOST_BROADCAST_IDS = 500_000
 def small_or_plain(ids: DataFrame) -> DataFrame:
     """A checkpointed table of identifiers, marked for broadcast where its
     size was checked to be small; a larger one is joined by shuffling."""
-    return F.broadcast(ids) if ids.limit(MOST_BROADCAST_IDS + 1).count() <= MOST_BROADCAST_IDS else ids
+    return F.broadcast(ids) if ids.count() <= MOST_BROADCAST_IDS else ids
+
+
+def release(spark: SparkSession) -> None:
+    """Let the driver drop what nothing refers to any more. Checkpoint files
+    and broadcasts go only after the driver's garbage collector has seen
+    their owners go, and a driver with little to do may never run it."""
+    gc.collect()
+    spark._jvm.System.gc()
 
 
 def numbered(docs: DataFrame) -> tuple[DataFrame, str, bool]:

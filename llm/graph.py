@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from llm.common import cut
 
 
-def components(edges: DataFrame) -> DataFrame:
+def components(edges: DataFrame, rounds: int | None = None) -> DataFrame:
     """(node, root) for every node of ``edges`` (a, b); root is the smallest
     node of its component.
 
@@ -16,11 +16,15 @@ def components(edges: DataFrame) -> DataFrame:
     the smallest parent among its neighbours, then halves the paths, so rounds
     grow with the logarithm of the longest path. All tables a join reads were
     cut before, so Spark may split a key that many rows share. An empty edge
-    table gives an empty result."""
+    table gives an empty result.
+
+    After ``rounds`` rounds, where given, it stops: nodes of one root then are
+    of one component still, but a component may have several roots. One round
+    is enough for stars."""
     both = cut(edges.select("a", "b").unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).filter("a <> b").distinct())
     labels = cut(both.groupBy(F.col("a").alias("node")).agg(F.least(F.col("node"), F.min("b")).alias("root")))
     total = F.sum(F.col("root").cast("decimal(38,0)")).alias("total")
-    before = labels.agg(total).first()["total"]
+    before = labels.agg(total).first()["total"] if rounds is None else 0
     while before is not None:  # roots only shrink, so the rounds come to an end
         own = labels.select(F.col("node").alias("a"), F.col("root").alias("own"))
         other = labels.select(F.col("node").alias("b"), F.col("root").alias("near"))
@@ -29,6 +33,11 @@ def components(edges: DataFrame) -> DataFrame:
         hooked = cut(hooks.unionByName(labels).groupBy("node").agg(F.min("root").alias("root")))
         up = hooked.select(F.col("node").alias("root"), F.col("root").alias("above"))
         labels = cut(hooked.join(up, "root").select("node", F.col("above").alias("root")))
+        if rounds is not None:
+            rounds -= 1
+            if rounds <= 0:
+                return labels
+            continue
         after = labels.agg(total).first()["total"]
         if after == before:
             return labels
