@@ -14,9 +14,10 @@ def components(edges: DataFrame, rounds: int | None = None) -> DataFrame:
 
     Parents only ever shrink. A round hooks each node, and its parent, under
     the smallest parent among its neighbours, then halves the paths, so rounds
-    grow with the logarithm of the longest path. All tables a join reads were
-    cut before, so Spark may split a key that many rows share. An empty edge
-    table gives an empty result.
+    grow with the logarithm of the longest path. The smallest parent is found
+    before anything is hooked, so a round hooks two rows a node, however many
+    edges it has. The edges and labels that meet were cut before, so Spark may
+    split a key that many edges share. An empty edge table gives an empty result.
 
     After ``rounds`` rounds, where given, it stops: nodes of one root then are
     of one component still, but a component may have several roots. One round
@@ -26,10 +27,9 @@ def components(edges: DataFrame, rounds: int | None = None) -> DataFrame:
     total = F.sum(F.col("root").cast("decimal(38,0)")).alias("total")
     before = labels.agg(total).first()["total"] if rounds is None else 0
     while before is not None:  # roots only shrink, so the rounds come to an end
-        own = labels.select(F.col("node").alias("a"), F.col("root").alias("own"))
         other = labels.select(F.col("node").alias("b"), F.col("root").alias("near"))
-        seen = both.join(own, "a").join(other, "b")
-        hooks = seen.select(F.explode(F.array("a", "own")).alias("node"), F.col("near").alias("root"))
+        near = both.join(other, "b").groupBy(F.col("a").alias("node")).agg(F.min("near").alias("near"))
+        hooks = near.join(labels, "node").select(F.explode(F.array("node", "root")).alias("node"), F.col("near").alias("root"))
         hooked = cut(hooks.unionByName(labels).groupBy("node").agg(F.min("root").alias("root")))
         up = hooked.select(F.col("node").alias("root"), F.col("root").alias("above"))
         labels = cut(hooked.join(up, "root").select("node", F.col("above").alias("root")))
