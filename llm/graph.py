@@ -27,9 +27,10 @@ def components(edges: DataFrame, rounds: int | None = None) -> DataFrame:
     total = F.sum(F.col("root").cast("decimal(38,0)")).alias("total")
     before = labels.agg(total).first()["total"] if rounds is None else 0
     while before is not None:  # roots only shrink, so the rounds come to an end
+        own = labels.select(F.col("node").alias("a"), F.col("root").alias("own"))
         other = labels.select(F.col("node").alias("b"), F.col("root").alias("near"))
-        near = both.join(other, "b").groupBy(F.col("a").alias("node")).agg(F.min("near").alias("near"))
-        hooks = near.join(labels, "node").select(F.explode(F.array("node", "root")).alias("node"), F.col("near").alias("root"))
+        seen = both.join(own, "a").join(other, "b").groupBy("a", "own").agg(F.min("near").alias("near"))
+        hooks = seen.select(F.explode(F.array("a", "own")).alias("node"), F.col("near").alias("root"))
         hooked = cut(hooks.unionByName(labels).groupBy("node").agg(F.min("root").alias("root")))
         up = hooked.select(F.col("node").alias("root"), F.col("root").alias("above"))
         labels = cut(hooked.join(up, "root").select("node", F.col("above").alias("root")))
