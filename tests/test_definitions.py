@@ -277,6 +277,24 @@ def test_kmeans_invariants(spark):
     assert kmeans.fit_library(df, ["x", "y"], 3)[1] == pytest.approx(7144.5, rel=0.05)
 
 
+def test_kmeans_rests_in_tasks_and_by_rounds_alike(spark, monkeypatch):
+    """Equal points are one; few of them rest without a job a round, as by rounds."""
+    twice = blobs(spark, FOUR).select("id", "x", "y", F.explode(F.array(F.lit(0), F.lit(1))).alias("copy"))
+    fit = lambda: kmeans.fit_many(twice, ["x", "y"], F.concat_ws("-", "id", "copy"), [1, 3, 6], 2)
+    monkeypatch.setattr(kmeans, "MOST_IN_TASK", 0)
+    by_rounds = fit()
+    monkeypatch.undo()
+
+    def refuse(*_):
+        raise AssertionError("a job a round")
+
+    monkeypatch.setattr(kmeans, "_round", refuse)
+    for k, model in fit().items():
+        assert model.settled and model.rounds == by_rounds[k].rounds
+        for a, b in zip(model.centroids, by_rounds[k].centroids, strict=True):
+            assert a == pytest.approx(b)
+
+
 def test_more_clusters_than_rows(spark):
     df = spark.createDataFrame([(1, 0.0, 0.0), (2, 1.0, 1.0)], "id long, x double, y double")
     assert len(kmeans.fit_many(df, ["x", "y"], F.col("id").cast("string"), [5], 1)[5].centroids) == 2
