@@ -82,7 +82,8 @@ def full(certs: DataFrame, dirty: DataFrame, register: DataFrame, level: str = "
     """Selection, address repair, outliers, correlation, K by the elbow of
     models at rest, tree bins, rules with the response's quartiles, markers."""
     addresses = cut(address.reconstruct(address.repair_address(dirty, address.best_match(dirty, register)), register))
-    units = cut(without_outliers(located(choose(certs), addresses)).withColumn("unit", F.expr(UNIT)))
+    chosen = cut(located(choose(certs), addresses))  # joined once: the fences and deviations read it
+    units = cut(without_outliers(chosen).withColumn("unit", F.expr(UNIT)))
     five = list(ATTRIBUTES)
     data = cut(scaled(checked(units)))
     ks = list(range(Clustering.k_range[0], Clustering.k_range[1] + 1))

@@ -10,6 +10,7 @@ from certscope.operators import dbscan, expert, gesd, scaling
 from certscope.operators import univariate as uni
 from certscope.operators.quantile import exact_quantiles
 from certscope.registry import query
+from certscope.session import cut
 from certscope.sources.views import CASE_STUDY, CERT, EXPERT_LOG, POINTS, UNIT, case_study, cert, plain, points, table, view
 
 FIVE = list(expert.COVERED)
@@ -337,7 +338,7 @@ FIVE_D = "WITH s AS MATERIALIZED (SELECT " + UNIT + " AS unit, " + ", ".join(f"(
 )
 def out_dbscan_noise_5d(spark, sf_dir):
     """Multivariate outliers of the case study over its five attributes."""
-    rows = case_study(spark, sf_dir).select(F.expr(UNIT).alias("id"), *ATTRIBUTES)
+    rows = cut(case_study(spark, sf_dir).select(F.expr(UNIT).alias("id"), *ATTRIBUTES))
     return dbscan.multivariate_noise(scaling.scale(rows, list(ATTRIBUTES), "zscore")[0], list(ATTRIBUTES), 0.8, 5)
 
 

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import math
+import random
 
 import pytest
 from hypothesis import given, settings
@@ -183,6 +184,33 @@ def test_kdistance_in_blocks_asks_for_every_point(spark, monkeypatch):
     assert dbscan.kdist_curves(df, ["x", "y"], 3, sample=20).count() == 60
 
 
+def test_kdistance_meets_equal_points_once(spark, monkeypatch):
+    points = [(float(i % 7), float(i % 5)) for i in range(300)] + [(90.0, 90.0)]
+    df = spark.createDataFrame([(i, x, y) for i, (x, y) in enumerate(points)], "id long, x double, y double")
+    seen = []
+    nearest = dbscan._nearest
+    monkeypatch.setattr(dbscan, "_nearest", lambda a, b, *rest: (seen.append((a.count(), b.count())), nearest(a, b, *rest))[1])
+    got = dbscan.kdist_curves(df, ["x", "y"], 10).collect()
+    assert seen == [(36, 36)]
+    for k in range(1, 11):
+        want = sorted((sorted(math.dist(p, q) for j, q in enumerate(points) if j != i)[k - 1] for i, p in enumerate(points)), reverse=True)
+        assert [r["distance"] for r in sorted((r for r in got if r["k"] == k), key=lambda r: r["rank"])] == pytest.approx(want)
+
+
+def test_noise_in_many_dimensions_with_copies(spark, monkeypatch):
+    """Points with copies are never compared as such; the rest by brute force."""
+    r = random.Random(3)
+    vectors = [[r.gauss(0, 1) for _ in range(6)] for _ in range(300)]
+    rows = [v for i, v in enumerate(vectors) for _ in range(1 + 6 * (i % 50 == 0))] + [None, [1.0, None], [0.5], [0.6]]
+    near = {i: [j for j, w in enumerate(rows) if v and w and len(v) == len(w) and None not in v and None not in w and math.dist(v, w) <= 1.4] for i, v in enumerate(rows)}
+    core = {i for i, n in near.items() if len(n) >= 5}
+    asked, sums = [], dbscan._sums_within
+    monkeypatch.setattr(dbscan, "_sums_within", lambda queries, *rest: (asked.append(queries.count()), sums(queries, *rest))[1])
+    got = dbscan.noise_high_dimensional(spark.createDataFrame(list(enumerate(rows)), "id long, v array<double>"), "v", 1.4, 5).collect()
+    assert sorted(x["id"] for x in got) == sorted(i for i in near if not core & set(near[i]))
+    assert 294 in asked and max(asked) < 300
+
+
 def test_areas_of_a_rule_set(spark):
     rows = [("n", "a", "b")] * 6 + [("n", "x", "y")] * 4 + [("s", "a", "b")] * 5 + [("s", "x", "b")] * 5
     found = rules.with_thresholds(rules.rules(rules.itemsets(spark.createDataFrame(rows, "area string, p string, q string"), ["p", "q"], 0.05, 2, ["area"]), ["area"]))
