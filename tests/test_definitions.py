@@ -10,6 +10,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
+from certscope import registry
 from certscope.config import FIXED_BINS
 from certscope.functions.numbers import grey, student_cdf, student_quantile
 from certscope.functions.text import levenshtein_similarity, normalise
@@ -452,3 +453,17 @@ def test_readings_that_are_switches_differ(spark):
     pair = spark.createDataFrame([("abc", "abd")], "a string, b string")
     assert pair.select(levenshtein_similarity("a", "b")).first()[0] != pair.select(levenshtein_similarity("a", "b", "sum_len")).first()[0]
     assert uni.mad_flag(values(spark, [1, 2, 3, 4, 5, 9]), "v").filter("is_outlier").count() != uni.mad_flag(values(spark, [1, 2, 3, 4, 5, 9]), "v", scale=1.0).filter("is_outlier").count()
+
+
+@pytest.mark.parametrize(("name", "rows", "total"), [("dash_legend", 10, None), ("map_view_for_zoom", 19, "unit"), ("sel_propose_reports", 44, None)])
+def test_legends_and_proposals_count_what_the_tables_hold(spark, name, rows, total):
+    folder = "/root/testdata/sf0.001"
+    lines = spark.read.parquet(f"{folder}/lineitem.parquet").count()
+    frame = registry.queries()[name](spark, folder)
+    assert any(path.endswith("lineitem.parquet") for path in frame.inputFiles())
+    got = frame.collect()
+    assert len(got) == rows
+    if name == "dash_legend":
+        assert all(sum(r["n"] for r in got if r["attribute"] == kind) == lines for kind in ("u_windows", "u_opaque"))
+    if total:
+        assert {r["n_areas"] for r in got if r["level"] == total} == {lines}
