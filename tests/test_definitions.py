@@ -467,3 +467,10 @@ def test_legends_and_proposals_count_what_the_tables_hold(spark, name, rows, tot
         assert all(sum(r["n"] for r in got if r["attribute"] == kind) == lines for kind in ("u_windows", "u_opaque"))
     if total:
         assert {r["n_areas"] for r in got if r["level"] == total} == {lines}
+
+
+def test_rules_of_all_keep_no_keys(spark):
+    """What is mined as a whole is cut without names of units and areas."""
+    from certscope.queries import analytics
+
+    assert set(analytics.binned(spark, "/root/testdata/sf0.001", ()).columns) == {*analytics.ITEMS, *analytics.FIXED_SOURCES.values(), analytics.RESPONSE, "revenue"}
