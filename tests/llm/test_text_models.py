@@ -263,6 +263,18 @@ def test_rows_of_one_id_are_dealt_to_many_blocks(spark):
     assert got.select("score").distinct().count() == 2  # words are there 57 or 58 times
 
 
+def test_texts_travel_to_their_blocks_compressed(spark, monkeypatch):
+    """What is dealt to blocks holds every row, in less than half its bytes;
+    row by row, texts were dealt as they stood."""
+    docs = table(spark, "/root/testdata/sf0.01", "documents")
+    exchange, dealt = ngram.exchange, []
+    monkeypatch.setattr(ngram, "exchange", lambda rows, plan: (dealt.append(rows.toArrow()), exchange(rows, plan))[1])
+    assert ngram.score_texts(docs).count() == docs.count()
+    want = docs.select("doc_id", "text").toArrow()
+    assert 2 * dealt[0].nbytes < want.nbytes
+    assert sorted(ngram._unbundled(dealt[0]).select(["doc_id", "text"]).to_pylist(), key=str) == sorted(want.to_pylist(), key=str)
+
+
 def test_long_training_word_takes_bounded_memory(small):
     """Ways forward and back in blocks of places give the same sums."""
     import tracemalloc
