@@ -44,3 +44,15 @@ def components(edges: DataFrame, rounds: int | None = None) -> DataFrame:
             return labels
         before = after
     return labels
+
+
+def apart(pairs: DataFrame, edges: DataFrame) -> DataFrame:
+    """The rows of ``pairs`` (root_a, root_b and what else they have) whose ends
+    the edges (a, b) leave in different components, and the roots of these (low,
+    high)."""
+    roots = components(edges)
+    low = roots.select(F.col("node").alias("root_a"), F.col("root").alias("low"))
+    high = roots.select(F.col("node").alias("root_b"), F.col("root").alias("high"))
+    both = pairs.join(low, "root_a", "left").join(high, "root_b", "left")
+    ends = both.withColumns({"low": F.coalesce("low", "root_a"), "high": F.coalesce("high", "root_b")})
+    return ends.filter("low <> high").select(*pairs.columns, "low", "high")
