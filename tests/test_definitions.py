@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import math
+import os
 import random
 
 import pytest
@@ -474,3 +475,42 @@ def test_rules_of_all_keep_no_keys(spark):
     from certscope.queries import analytics
 
     assert set(analytics.binned(spark, "/root/testdata/sf0.001", ()).columns) == {*analytics.ITEMS, *analytics.FIXED_SOURCES.values(), analytics.RESPONSE, "revenue"}
+
+
+def test_classes_round_a_mapped_value_once_and_keep_their_edges(spark):
+    from certscope.queries.analytics import binned
+
+    plan = binned(spark, "/root/testdata/sf0.001")._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("round(") <= 3
+    edges, names = FIXED_BINS["u_windows"]
+    values = [e + d for e in edges for d in (-1e-3, -2e-9, -4e-10, -1e-12, 0.0, 1e-12, 4e-10, 2e-9, 1e-3)]
+    rows = spark.createDataFrame([(v,) for v in values], "v double")
+    lo, hi = F.lit(edges[0]), F.lit(edges[-1])
+    at = cart.mapped(F.col("v"), lo, hi, edges[0], edges[-1])
+    plain = cart.apply_edges(cart.rescale(F.col("v"), lo, hi, edges[0], edges[-1]), edges, names)
+    inner = rows.filter((F.col("v") >= lo) & (F.col("v") <= hi)).select(plain.alias("plain"), cart.apply_edges(cart.rounded_at(at, edges), edges, names).alias("once"))
+    assert all(r["plain"] == r["once"] is not None for r in inner.collect())
+
+
+def test_brackets_of_few_groups_travel_to_rows_that_stay_where_they_are(spark):
+    data = [("a", float(i * i % 977)) for i in range(3000)] + [("b", 5.0)] * 2000 + [(None, -float(i)) for i in range(9)]
+    rows = spark.createDataFrame(data, "attribute string, value double").repartition(5)
+    qs = [0.0, 0.25, 0.5, 0.5001, 0.75, 1.0]
+    for accuracy in (100, 10_000):
+        for keys in ([], ["attribute"]):
+            want = {r[0]: r["q"] for r in rows.groupBy(*keys).agg(F.percentile("value", F.array(*map(F.lit, qs))).alias("q")).select(*keys or [F.lit(0)], "q").collect()}
+            for few in (False, True):
+                got = {r[0]: r["q"] for r in quantile.quantile_table(rows, keys, qs, accuracy=accuracy, few=few).select(*keys or [F.lit(0)], "q").collect()}
+                assert got.keys() == want.keys()
+                assert all(abs(x - y) < 1e-9 for k in want for x, y in zip(got[k], want[k], strict=True))
+    plan = quantile.quantile_table(rows, ["attribute"], qs, few=True)._jdf.queryExecution().executedPlan().toString()
+    assert "BroadcastHashJoin [coalesce(attribute" in plan
+
+
+def test_a_stored_table_lasts_as_long_as_its_block(spark):
+    from certscope.session import stored
+
+    with stored(spark.range(5)) as rows:
+        path = rows.inputFiles()[0]
+        assert sorted(r["id"] for r in rows.collect()) == list(range(5))
+    assert not os.path.exists(path.removeprefix("file://"))
